@@ -84,6 +84,36 @@ class Words:
         return np.repeat(np.arange(self.rows), np.diff(self.first))
 
 
+def word_key(word: str) -> int:
+    """The 64-bit key that a lower-cased word has in the vectorised passes."""
+    raw = np.frombuffer(word.encode(), np.uint8)
+    return int(mix64(np.array([(_BYTE_LOWER[raw] * powers(len(raw))[: len(raw)]).sum(dtype=np.uint64)]))[0])
+
+
+_MARK = np.zeros(256, bool)
+_MARK[list(b"!\"'(),.:;?*-")] = True
+
+
+def trimmed_spans(words: Words) -> tuple[np.ndarray, np.ndarray]:
+    """Word spans without punctuation, up to three characters of it at either end."""
+    a, b, raw = words.starts.copy(), words.ends.copy(), words.raw
+    for _ in range(3):
+        b -= (b - a > 1) & _MARK[raw[b - 1]]
+        a += (b - a > 1) & _MARK[raw[a]]
+    return a, b
+
+
+def span_keys(raw: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Keys of the byte spans, lower-cased."""
+    if not len(a):
+        return np.zeros(0, np.uint64)
+    size = b - a
+    first = np.cumsum(size) - size
+    place = np.arange(size.sum()) - np.repeat(first, size)
+    value = _BYTE_LOWER[raw[np.repeat(a, size) + place]] * powers(int(size.max()))[place]
+    return mix64(np.add.reduceat(value, first))
+
+
 def windows_hash(hashes: np.ndarray, width: int) -> np.ndarray:
     """Order-sensitive hash of every run of `width` consecutive word hashes, across row borders too."""
     n = len(hashes) - width + 1
@@ -108,6 +138,7 @@ def byte_slices(batch: pa.RecordBatch, text: str = "text", limit: int = SLICE_BY
 def small_batches(spark: SparkSession, rows: int = 2000) -> None:
     """Bound the rows of an Arrow batch: texts can be long."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(32 << 20))
 
 
 def fresh_prefix(df: DataFrame, want: str = "_x") -> str:

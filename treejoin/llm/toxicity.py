@@ -22,8 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, byte_slices, id_remainder, mix64, powers, small_batches
-from .common import _BYTE_LOWER
+from .common import Words, byte_slices, id_remainder, small_batches, span_keys, trimmed_spans, word_key
 
 # Insults and second-person words of four languages.
 INSULTS = "idiot stupid moron loser pathetic disgusting scum trash worthless clown idiotisch dumm blöd abschaum versager stupide débile ordure estúpido idiota basura imbécil".split()
@@ -32,12 +31,6 @@ FEATURES = ("words", "fixed_hits", "fixed_density", "term_hits", "term_density",
 PREFIX = 5
 
 
-def key_of(word: str) -> int:
-    """The 64-bit key that a lower-cased word has in the vectorised pass."""
-    raw = np.frombuffer(word.encode(), np.uint8)
-    return int(mix64(np.array([(_BYTE_LOWER[raw] * powers(len(raw))[: len(raw)]).sum(dtype=np.uint64)]))[0])
-
-
 @dataclass
 class Lexicon:
     """Sorted keys of words and of word beginnings, each with its log odds."""
@@ -48,28 +41,6 @@ class Lexicon:
     head_odds: np.ndarray
 
 
-def _trimmed(words: Words) -> tuple[np.ndarray, np.ndarray]:
-    """Word spans without punctuation at either end."""
-    a, b, raw = words.starts.copy(), words.ends.copy(), words.raw
-    mark = np.zeros(256, bool)
-    mark[[33, 34, 39, 40, 41, 44, 46, 58, 59, 63, 42, 45]] = True
-    for _ in range(3):
-        b -= (b - a > 1) & mark[raw[b - 1]]
-        a += (b - a > 1) & mark[raw[a]]
-    return a, b
-
-
-def _keys(raw: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Keys of the byte spans, lower-cased."""
-    if not len(a):
-        return np.zeros(0, np.uint64)
-    size = b - a
-    first = np.cumsum(size) - size
-    place = np.arange(size.sum()) - np.repeat(first, size)
-    value = _BYTE_LOWER[raw[np.repeat(a, size) + place]] * powers(int(size.max()))[place]
-    return mix64(np.add.reduceat(value, first))
-
-
 def _head_end(raw: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """The end of each span's first PREFIX bytes, moved to a character border; the span's start if it is too short."""
     e = np.minimum(a + PREFIX, b)
@@ -85,21 +56,21 @@ def _weights(keys: np.ndarray, table: np.ndarray, odds: np.ndarray) -> np.ndarra
     return np.where(table[at] == keys, odds[at], 0.0)
 
 
-_FIXED = np.sort(np.array([key_of(w) for w in INSULTS], np.uint64))
-_SECOND = np.sort(np.array([key_of(w) for w in SECOND_PERSON], np.uint64))
+_FIXED = np.sort(np.array([word_key(w) for w in INSULTS], np.uint64))
+_SECOND = np.sort(np.array([word_key(w) for w in SECOND_PERSON], np.uint64))
 
 
 def features(column: pa.Array, lexicon: Lexicon) -> np.ndarray:
     """One row of FEATURES for each text."""
     w = Words(column)
     raw, rows = w.raw, w.rows
-    a, b = _trimmed(w)
+    a, b = trimmed_spans(w)
     row = w.row_of_word()
-    keys = _keys(raw, a, b)
+    keys = span_keys(raw, a, b)
     head_to = _head_end(raw, a, b)
     has_head = head_to > a
     head_odds = np.zeros(len(a))
-    head_odds[has_head] = _weights(_keys(raw, a[has_head], head_to[has_head]), lexicon.heads, lexicon.head_odds)
+    head_odds[has_head] = _weights(span_keys(raw, a[has_head], head_to[has_head]), lexicon.heads, lexicon.head_odds)
     odds = np.maximum(_weights(keys, lexicon.words, lexicon.word_odds), head_odds)
     fixed = np.isin(keys, _FIXED)
     second = np.isin(keys, _SECOND)
@@ -264,9 +235,9 @@ def fit_lexicon(sample: DataFrame, terms: int = 2000, least: int = 4, odds: floa
         raw, e = word.encode(), PREFIX
         while e < len(raw) and raw[e] & 0xC0 == 0x80:
             e += 1
-        return key_of(raw[:e].decode())
+        return word_key(raw[:e].decode())
 
-    return Lexicon(*top(per_doc, key_of), *top(heads.where(F.col("p") >= least), head_key))
+    return Lexicon(*top(per_doc, word_key), *top(heads.where(F.col("p") >= least), head_key))
 
 
 def fit(docs: DataFrame, labels: DataFrame, held_out: int = 2, folds: int = 4, max_sample: int = 12000) -> tuple[Lexicon, Trees]:
