@@ -144,7 +144,7 @@ def _signature_rows(texts: DataFrame, k: int, percent: int, table: np.ndarray) -
                     sig, common, large = signatures(flat[a:b], counts, percent)
                     if not len(sig) and not len(common):
                         continue
-                    me = int.from_bytes(hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest()[:8], "little", signed=True)
+                    me = int.from_bytes(hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest()[:8], "big", signed=True)
                     for x, t in ((sig, 0), (common, 2 if large else 1)):
                         out.append(x)
                         node.append(np.full(len(x), me))
@@ -281,8 +281,8 @@ def classes(docs: DataFrame, k: int = 3, percent: int = 90, chunk_sets: int = 15
 
 
 def _node(column: str):
-    """The first eight bytes of a digest as a number, little-endian."""
-    return F.conv(F.hex(F.reverse(F.substring(column, 1, 8))), 16, -10).cast("long")
+    """The first eight bytes of a digest as a number."""
+    return F.conv(F.hex(F.substring(column, 1, 8)), 16, -10).cast("long")
 
 
 def _several(by_id: DataFrame, usable: DataFrame) -> DataFrame:
