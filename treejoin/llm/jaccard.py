@@ -1,10 +1,12 @@
 """N-gram Jaccard join by token-combination prefixes.
 
-Tokens are a document's distinct k-word shingles as 64-bit hashes. All tokens are ordered by (corpus frequency in a hashed
-count table, hash), rare first; the table has a fixed number of cells, so it is bounded whatever the corpus. Of a set of n
-tokens that needs an overlap of o = ceil(t n), the first n - o + 2 form its extended prefix, and two similar sets share at
-least two tokens of it. Hence signatures are the single rare tokens of the prefix and all pairs of its frequent tokens; a
-set whose prefix has more than MANY frequent tokens indexes these singly, and meets every set that has one of them.
+Tokens are a document's distinct k-word shingles as 64-bit hashes. Sets are compared within size classes (a set also enters
+the next class if it may be similar to a set there), and a class knows the largest symmetric difference D that two similar
+sets of it can have. The prefix is extended to the whole set and cut into more than D groups by token hash: two similar
+sets agree in some group entirely, so each group's tokens are indexed as one combination of k tokens. That makes frequent
+tokens harmless, as none is indexed alone. A set of which too many groups are empty, so that the groups it agrees in might
+be the empty ones, is also indexed by the single tokens of its plain prefix, rarest first by a corpus-wide count table of
+fixed size; a similar set then has as many empty groups and does the same. No similar pair is lost.
 
 1. A pass over the texts makes set sizes, 128-bit set digests and the count table. Equal sets are represented once.
 2. A second pass makes signatures. In each signature's block every set is linked to one centre, so candidate rows grow with
@@ -28,13 +30,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, byte_slices, checkpoint, fresh_prefix, mix64, small_batches
+from .common import Words, byte_slices, checkpoint, fresh_prefix, mix64, shared_folder, small_batches
 from .components import components
 
 CELLS = 1 << 18
 CHUNKS = 64
-FREQUENT = 512
-MANY = 40
+GROWTH = 1.5
 
 
 def shingles(column: pa.Array, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -111,57 +112,79 @@ def _count_table(profile: DataFrame) -> np.ndarray:
     return np.minimum(out.reshape(-1), np.iinfo(np.int32).max).astype(np.int32)
 
 
-def signatures(tokens: np.ndarray, table: np.ndarray, percent: int, frequent: int = FREQUENT, many: int = MANY) -> tuple[np.ndarray, np.ndarray, bool]:
-    """(signatures, single frequent tokens, whether the set has many frequent tokens) of one set of distinct tokens."""
-    n = len(tokens)
-    none = np.zeros(0, np.uint64)
-    if 100 * n < percent * (n + 1):  # no other set can be similar
-        return none, none, False
-    count = table[(tokens >> np.uint64(46)).astype(np.int64)]
-    size = min(n, n - int(needed(np.int64(n), percent)) + 2)
-    order = np.lexsort((tokens, count))[:size]
-    tokens, often = tokens[order], count[order] >= frequent
-    rare, common = tokens[~often], tokens[often]
-    if size < 2 or needed(np.int64(n), percent) < 2:
-        return tokens, none, False
-    if len(common) > many:
-        return rare, common, True
-    i, j = np.triu_indices(len(common), 1)
-    return np.concatenate([rare, mix64(common[i] * np.uint64(0x9E3779B97F4A7C15) + common[j] + np.uint64(1))]), common, False
+def size_classes(top: int) -> np.ndarray:
+    """Lower bounds of the size classes up to a size of top, and one more."""
+    out = [1]
+    while out[-1] <= top:
+        out.append(max(out[-1] + 1, int(out[-1] * GROWTH)))
+    return np.array([*out, max(out[-1] + 1, int(out[-1] * GROWTH)), int(out[-1] * GROWTH**2) + 2])
+
+
+def groups_of(largest: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """For classes with sets of at most `largest` tokens: the number of groups, and the empty ones that are harmless."""
+    differ = 2 * largest * (100 - percent) // (100 + percent)
+    spare = 3 + differ // 8
+    return differ + 1 + spare, spare
+
+
+def signatures(flat: np.ndarray, at: np.ndarray, table: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """All signatures of the sets (ascending tokens flat[at[i]:at[i+1]]) and the set of each."""
+    n = np.diff(at)
+    bounds = size_classes(int(n.max()) if len(n) else 1)
+    own = np.searchsorted(bounds, n, "right") - 1
+    usable = 100 * n >= percent * (n + 1)  # else no other set can be similar
+    sigs, sets = [], []
+    for up in (0, 1):
+        cls = own + up
+        rows = np.flatnonzero(usable & (100 * n >= percent * bounds[cls])) if up else np.flatnonzero(usable)
+        if not len(rows):
+            continue
+        count, spare = groups_of(bounds[cls[rows] + 1] - 1, percent)
+        size = n[rows]
+        first = np.cumsum(size) - size
+        tokens = flat[np.repeat(at[rows] - first, size) + np.arange(size.sum())]
+        spread = mix64(tokens ^ np.uint64(0x5851F42D4C957F2D))
+        group = (tokens >> np.uint64(32)) * np.repeat(count, size).astype(np.uint64) >> np.uint64(32)  # ascends with the token
+        owner = np.repeat(np.arange(len(rows)), size)
+        new = np.ones(len(tokens), bool)
+        new[1:] = (group[1:] != group[:-1]) | (owner[1:] != owner[:-1])
+        start = np.flatnonzero(new)
+        salt = cls[rows][owner[start]].astype(np.uint64) << np.uint64(40) | group[start]
+        sigs.append(mix64(np.add.reduceat(spread, start) + mix64(salt)))
+        sets.append(rows[owner[start]])
+        for i in np.flatnonzero(count - np.bincount(owner[start], minlength=len(rows)) > spare).tolist():
+            mine = tokens[first[i] : first[i] + size[i]]
+            order = np.lexsort((mine, table[(mine >> np.uint64(46)).astype(np.int64)]))
+            prefix = mine[order[: int(size[i] - needed(size[i], percent)) + 1]]
+            sigs.append(mix64(prefix + mix64(np.array([cls[rows[i]]], np.uint64) + np.uint64(1 << 60))))
+            sets.append(np.full(len(prefix), rows[i]))
+    none = np.zeros(0, np.int64)
+    return (np.concatenate(sigs), np.concatenate(sets)) if sigs else (none.view(np.uint64), none)
 
 
 def _signature_rows(texts: DataFrame, k: int, percent: int, table: np.ndarray) -> DataFrame:
-    """(sig, node, kind): kind 0 a signature, 1 a single frequent token, 2 the same of a set that has many."""
-    shared = texts.sparkSession.sparkContext.broadcast(table)
+    """(sig, node) of every set, written once to the shared folder."""
+    spark = texts.sparkSession
+    shared = spark.sparkContext.broadcast(table)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = shared.value
         for whole in batches:
             for batch in byte_slices(whole):
                 flat, at = shingles(batch.column("text"), k)
-                out, node, kind = [], [], []
-                for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
-                    sig, common, large = signatures(flat[a:b], counts, percent)
-                    if not len(sig) and not len(common):
-                        continue
-                    me = int.from_bytes(hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest()[:8], "big", signed=True)
-                    for x, t in ((sig, 0), (common, 2 if large else 1)):
-                        out.append(x)
-                        node.append(np.full(len(x), me))
-                        kind.append(np.full(len(x), t, np.int8))
-                if out:
-                    yield pa.RecordBatch.from_pydict({"sig": pa.array(np.concatenate(out).view(np.int64)), "node": pa.array(np.concatenate(node)), "kind": pa.array(np.concatenate(kind))})
-
-    return texts.mapInArrow(run, "sig long, node long, kind byte")
+                sig, row = signatures(flat, at, counts, percent)
+                node = np.array([int.from_bytes(hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest()[:8], "big", signed=True) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], np.int64)
+                yield pa.RecordBatch.from_pydict({"sig": pa.array(sig.view(np.int64)), "node": pa.array(node[row])})
+
+    folder = shared_folder(spark)
+    texts.select("text").mapInArrow(run, "sig long, node long").write.parquet(folder)
+    return spark.read.schema("sig long, node long").parquet(folder)
 
 
 def _candidates(rows: DataFrame) -> DataFrame:
-    """Edges (a, b) that join the sets of each block to its centre; one row a block member."""
-    single = F.col("kind") > 0
-    keyed = rows.select(F.when(single, F.xxhash64("sig")).otherwise(F.col("sig")).alias("sig"), "node", (F.col("kind") == 2).alias("large"), single.alias("single"))
-    blocks = keyed.groupBy("sig", "single").agg(F.min("node").alias("lo"), F.max("node").alias("hi"), F.min(F.when(F.col("large"), F.col("node"))).alias("big"))
-    blocks = blocks.where((F.col("lo") < F.col("hi")) & (~F.col("single") | F.col("big").isNotNull())).select("sig", "single", F.coalesce("big", "lo").alias("a"))
-    return keyed.join(blocks, ["sig", "single"]).select("a", F.col("node").alias("b")).where(F.col("a") != F.col("b")).distinct()
+    """Edges (a, b) that join the sets of each block to its smallest; one row a block member."""
+    blocks = rows.groupBy("sig").agg(F.min("node").alias("a"), F.max("node").alias("z")).where(F.col("a") < F.col("z")).select("sig", "a")
+    return rows.join(blocks, "sig").select("a", F.col("node").alias("b")).where(F.col("a") != F.col("b")).distinct()
 
 
 def _sets(texts: DataFrame, k: int) -> DataFrame:
