@@ -5,8 +5,10 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import decontaminate, jaccard, pieces, quality, secrets, substring, token_store, toxicity
+from . import decontaminate, jaccard, language_model, pieces, quality, secrets, shard_store, substring, token_store, toxicity
+from .common import shared_folder
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,6 +34,15 @@ def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.classes(table(spark, sf_dir, "documents"))
 
 
+def op4_compacted_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    store = shard_store.compacted_copy(table(spark, sf_dir, "documents"), shared_folder(spark))
+    return store.read().select("doc_id", "lang", "source", "n_chars", F.md5(F.col("text").cast("binary")).alias("text_md5"))
+
+
+def op5_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_model.score_documents(table(spark, sf_dir, "documents"))
+
+
 def op6_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.encode_and_read(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
 
@@ -41,7 +52,7 @@ def op7_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame
 
 
 def op8_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return substring.remove_repeats(table(spark, sf_dir, "documents"))
+    return substring.digest_repeats(table(spark, sf_dir, "documents"))
 
 
 def op9_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -54,7 +65,9 @@ def op10_sampled_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_toxicity, op2_quality_rules, op3_ngram_jaccard_join, op6_token_store, op7_benchmark_decontamination, op8_substring_dedup, op9_secret_scans, op10_sampled_pieces)
+    for f in (op1_toxicity, op2_quality_rules, op3_ngram_jaccard_join, op4_compacted_shards, op5_language_model, op6_token_store, op7_benchmark_decontamination, op8_substring_dedup, op9_secret_scans, op10_sampled_pieces)
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op4_compacted_shards": "SELECT doc_id, lang, source, n_chars, md5(text) AS text_md5 FROM documents",
+}

@@ -150,7 +150,7 @@ class FMIndex:
 
 
 def _profile(docs: DataFrame, width: int, gram: int) -> DataFrame:
-    """doc_id, th, n_words, digest and grams (minimizers, runs of one collapsed) of each row."""
+    """doc_id, th, n_words, sha (of the words joined by one space), digest and grams (minimizers, runs of one collapsed)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -162,10 +162,12 @@ def _profile(docs: DataFrame, width: int, gram: int) -> DataFrame:
                 new[1:] = (least[1:] != least[:-1]) | (row[at[1:]] != row[at[:-1]])
                 edges = np.searchsorted(row[at[new]], np.arange(w.rows + 1))
                 digest = [hashlib.blake2b(w.hash[a:b].tobytes(), digest_size=16).digest() for a, b in zip(w.first[:-1].tolist(), w.first[1:].tolist(), strict=True)]
+                raw = w.raw.tobytes()
+                sha = [hashlib.sha256(b" ".join(raw[a:b].split())).hexdigest() for a, b in zip(w.offsets[:-1].tolist(), w.offsets[1:].tolist(), strict=True)]
                 grams = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(least[new].view(np.int64)))
-                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "th": batch.column("th"), "n_words": pa.array(np.diff(w.first)), "digest": pa.array(digest, pa.binary()), "grams": grams})
+                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "th": batch.column("th"), "n_words": pa.array(np.diff(w.first)), "sha": pa.array(sha, pa.string()), "digest": pa.array(digest, pa.binary()), "grams": grams})
 
-    return docs.mapInArrow(run, "doc_id long, th long, n_words long, digest binary, grams array<bigint>")
+    return docs.mapInArrow(run, "doc_id long, th long, n_words long, sha string, digest binary, grams array<bigint>")
 
 
 def _runs(texts: DataFrame, width: int, gram: int) -> DataFrame:
@@ -253,11 +255,16 @@ def _hot_windows(texts: DataFrame, width: int, gram: int) -> DataFrame:
     return texts.where(F.size("hot") > 0).select("doc_id", "th", "text", "hot").mapInArrow(run, "w1 long, w2 long, doc_id long, th long, start long")
 
 
-def find_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int = HOT) -> tuple[DataFrame, DataFrame]:
-    """(texts, marks): docs as (doc_id, th, text), and for each (doc_id, th) the word intervals to remove; `every` for all."""
+def find_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int = HOT) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """(texts, profile, chosen, marks).
+
+    texts: docs as (doc_id, th, text). profile: (doc_id, th, n_words, sha) of every row. chosen: the texts that may lose
+    words, but for copies. marks: for each (doc_id, th) the word intervals to remove; `every` for all.
+    """
     small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
-    profile = checkpoint(_profile(texts, width, gram)).where(F.col("doc_id").isNotNull() & (F.col("n_words") >= width))
+    every = checkpoint(_profile(texts, width, gram))
+    profile = every.where(F.col("doc_id").isNotNull() & (F.col("n_words") >= width))
     reps = profile.groupBy("digest").agg(F.min("doc_id").alias("rep"))
     named = profile.join(reps, "digest")
     copies = named.where(F.col("doc_id") > F.col("rep")).select("doc_id", "th")
@@ -272,13 +279,11 @@ def find_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int
     marks = marks.union(late.select("doc_id", "th", F.array(F.struct(F.col("start").alias("s"), (F.col("start") + width).alias("e"))).alias("spans")))
     by_doc = marks.groupBy("doc_id", "th").agg(F.flatten(F.collect_list("spans")).alias("spans"), F.lit(False).alias("every"))
     none = F.array().cast("array<struct<s:bigint,e:bigint>>")
-    return texts, by_doc.unionByName(copies.distinct().select("doc_id", "th", none.alias("spans"), F.lit(True).alias("every")))
+    return texts, every.select("doc_id", "th", "n_words", "sha"), chosen.select("doc_id", "th", "text"), by_doc.unionByName(copies.distinct().select("doc_id", "th", none.alias("spans"), F.lit(True).alias("every")))
 
 
-def remove_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int = HOT, with_text: bool = False) -> DataFrame:
-    """doc_id, n_words, n_removed and kept_sha256 of each row; with_text adds the kept words, joined by one space."""
-    texts, marks = find_repeats(docs, width, gram, hot)
-    joined = texts.join(marks.hint("shuffle_hash"), ["doc_id", "th"], "left").select("doc_id", "text", "spans", F.coalesce("every", F.lit(False)).alias("every"))
+def _cut(joined: DataFrame, with_text: bool) -> DataFrame:
+    """(doc_id, th, n_words, n_removed, kept_sha256[, text]) of rows (doc_id, th, text, spans, every)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -297,7 +302,26 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: i
                 body = b" ".join(kept)
                 sha.append(hashlib.sha256(body).hexdigest())
                 kept_texts.append(body.decode() if with_text else None)
-            out = {"doc_id": batch.column("doc_id"), "n_words": pa.array(n_words, pa.int64()), "n_removed": pa.array(n_removed, pa.int64()), "kept_sha256": pa.array(sha, pa.string())}
+            out = {"doc_id": batch.column("doc_id"), "th": batch.column("th"), "n_words": pa.array(n_words, pa.int64()), "n_removed": pa.array(n_removed, pa.int64()), "kept_sha256": pa.array(sha, pa.string())}
             yield pa.RecordBatch.from_pydict(out | ({"text": pa.array(kept_texts, pa.string())} if with_text else {}))
 
-    return joined.mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", text string" * with_text)
+    return joined.mapInArrow(run, "doc_id long, th long, n_words long, n_removed long, kept_sha256 string" + ", text string" * with_text)
+
+
+def remove_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_sha256 and text (the kept words, joined by one space) of each row."""
+    texts, _, _, marks = find_repeats(docs, width, gram, hot)
+    joined = texts.join(marks.hint("shuffle_hash"), ["doc_id", "th"], "left").select("doc_id", "th", "text", "spans", F.coalesce("every", F.lit(False)).alias("every"))
+    return _cut(joined, True).drop("th")
+
+
+def digest_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
+    """As remove_repeats, but without texts: only those of rows that lose some of their words are read again."""
+    _, profile, chosen, marks = find_repeats(docs, width, gram, hot)
+    marks = checkpoint(marks)
+    some = chosen.dropDuplicates(["doc_id", "th"]).join(marks.where(~F.col("every")).hint("shuffle_hash"), ["doc_id", "th"])
+    cut = _cut(some, False).select("doc_id", "th", "n_removed", "kept_sha256")
+    whole = marks.where(F.col("every")).select("doc_id", "th", F.lit(None).cast("long").alias("n_removed"), F.sha2(F.lit(""), 256).alias("kept_sha256"))
+    out = profile.join(cut.unionByName(whole), ["doc_id", "th"], "left")
+    n = F.when(F.col("kept_sha256").isNull(), F.lit(0)).otherwise(F.coalesce("n_removed", "n_words")).cast("long")
+    return out.select("doc_id", "n_words", n.alias("n_removed"), F.coalesce("kept_sha256", "sha").alias("kept_sha256"))
