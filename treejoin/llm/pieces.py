@@ -328,3 +328,20 @@ def round_trip(docs: DataFrame, model: str, seed: int = 17, alpha: float = 1.0,
 
     source = docs.select(F.col(key).alias("key"), F.col(text).cast("string").alias("text"))
     return source.mapInArrow(check, f"`{key}` {docs.schema[key].dataType.simpleString()}, n_pieces long, pieces_crc32 long, lossless boolean")
+
+
+def encode_table(docs: DataFrame, model: str, seed: int = 17, alpha: float = 1.0) -> DataFrame:
+    """doc_id, n_pieces, ids and lossless (whether the ids decode to the text) of every row."""
+    small_batches(docs.sparkSession)
+    kind = docs.schema["doc_id"].dataType.simpleString()
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sampler = lattice(model, alpha)
+        for whole in batches:
+            for batch in byte_slices(whole, limit=1 << 20):
+                ids, at = sampler.sample(batch.column("text"), row_seeds(batch.column("key"), seed))
+                text = batch.column("text").cast(pa.large_string()).fill_null("")
+                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("key"), "n_pieces": pa.array(np.diff(at)), "ids": pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(ids, pa.int32())), "lossless": pc.equal(sampler.decode(ids, at), text)})
+
+    source = docs.select(F.col("doc_id").alias("key"), F.col("text").cast("string").alias("text"))
+    return source.mapInArrow(encode, f"doc_id {kind}, n_pieces long, ids array<int>, lossless boolean")
