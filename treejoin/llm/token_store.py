@@ -11,7 +11,9 @@ empty table writes no shard and returns no row. Other columns are not read.
 
 from __future__ import annotations
 
+import json
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -26,17 +28,44 @@ from .common import byte_slices, shared_folder, small_batches
 from .wavelet import WaveletMatrix
 
 END_ID = 2
-CACHE_WORDS = 400_000
+CACHE_WORDS = 900_000
+_PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?]*)")
+
+
+#: The normaliser and splitter for which the plain way holds: NFC, blanks, lower case; contractions, letters, digits, marks.
+_SPLITTER = json.dumps(
+    [
+        {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]},
+        {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]},
+    ],
+    sort_keys=True,
+)
 
 
 class WordEncoder:
-    """Ids of words by a tokenizer file, kept for words seen before; the memory is emptied when it is full."""
+    """Ids of words by a tokenizer file, kept for words seen before; the memory is emptied when it is full.
+
+    Words of Latin-1 letters, with closing marks at most, need no normalisation but lower case and split in one known way.
+    Where the file's normaliser and splitter are those that this holds for, such words go to the library in long lines, by
+    a second tokenizer with the same model that splits at spaces only; tokens that end a word part the ids again.
+    """
 
     def __init__(self, path: str, end_id: int = END_ID):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
+        from tokenizers import normalizers, pre_tokenizers
+
         self.tokenizer, self.end_id = Tokenizer.from_file(path), end_id
+        self.lines, self.closes = None, np.zeros(0, bool)
+        plan = json.loads(self.tokenizer.to_str())
+        suffix = plan["model"].get("end_of_word_suffix")
+        if suffix and json.dumps([plan["normalizer"], plan["pre_tokenizer"]], sort_keys=True) == _SPLITTER:
+            self.lines = Tokenizer.from_file(path)
+            self.lines.normalizer = normalizers.Sequence([])
+            self.lines.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+            self.closes = np.zeros(self.tokenizer.get_vocab_size(), bool)
+            self.closes[[i for piece, i in self.tokenizer.get_vocab().items() if piece.endswith(suffix)]] = True
         self.forget()
 
     def forget(self) -> None:
@@ -45,22 +74,47 @@ class WordEncoder:
         self.at = np.zeros(1 << 16, np.int64)
         self.used = 0
 
+    def _keep(self, words: list[str], flat: np.ndarray, sizes: np.ndarray) -> None:
+        """Remember the ids of new words."""
+        k, n, used = len(self.place), len(words), self.used + len(flat)
+        if used > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros(max(len(self.flat), len(flat)), np.uint32)])
+        if k + n + 1 > len(self.at):
+            self.at = np.concatenate([self.at, np.zeros(max(len(self.at), n), np.int64)])
+        self.flat[self.used : used] = flat
+        self.at[k + 1 : k + n + 1] = self.used + np.cumsum(sizes)
+        self.used = used
+        self.place.update(zip(words, range(k, k + n), strict=True))
+
+    def _learn(self, words: list[str]) -> None:
+        plain, lines, ends, other = [], [], [], []
+        for w in words:
+            m = _PLAIN.fullmatch(w) if self.lines else None
+            if m:
+                plain.append(w)
+                lines.append(f"{m[1]} {m[2]}" if m[2] else m[1])
+                ends.append(2 if m[2] else 1)
+            else:
+                other.append(w)
+        if plain:
+            texts = [" ".join(lines[i : i + 64]).lower() for i in range(0, len(lines), 64)]
+            flat = np.concatenate([np.array(e.ids, np.uint32) for e in self.lines.encode_batch_fast(texts, add_special_tokens=False)])
+            last = np.flatnonzero(self.closes[flat])[np.cumsum(ends) - 1]
+            self._keep(plain, flat, np.diff(np.append(-1, last)))
+        for i in range(0, len(other), 4096):
+            part = other[i : i + 4096]
+            ids = [e.ids for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]
+            self._keep(part, np.array([x for y in ids for x in y], np.uint32), np.array([len(y) for y in ids], np.int64))
+
     def _places(self, words: list[str]) -> np.ndarray:
         if len(self.place) + len(words) > max(CACHE_WORDS, len(words)):
             self.forget()
-        new = [w for w in words if w not in self.place]
-        for i in range(0, len(new), 4096):
-            for word, got in zip(new[i : i + 4096], self.tokenizer.encode_batch_fast(new[i : i + 4096], add_special_tokens=False), strict=True):
-                ids, k = got.ids, len(self.place)
-                if self.used + len(ids) > len(self.flat):
-                    self.flat = np.concatenate([self.flat, np.zeros(max(len(self.flat), len(ids)), np.uint32)])
-                if k + 2 > len(self.at):
-                    self.at = np.concatenate([self.at, np.zeros(len(self.at), np.int64)])
-                self.flat[self.used : self.used + len(ids)] = ids
-                self.place[word] = k
-                self.used += len(ids)
-                self.at[k + 1] = self.used
-        return np.fromiter(map(self.place.__getitem__, words), np.int64, len(words))
+        found = list(map(self.place.get, words))
+        new = [w for w, at in zip(words, found, strict=True) if at is None]
+        if new:
+            self._learn(new)
+            found = list(map(self.place.__getitem__, words))
+        return np.array(found, np.int64)
 
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the rows, each row ended by the end id, and the n+1 offsets of the rows."""
@@ -112,7 +166,7 @@ def write_shards(docs: DataFrame, tokenizer: str, folder: str, end_id: int = END
             return pa.RecordBatch.from_pydict(row)
 
         for whole in batches:
-            for batch in byte_slices(whole, limit=1 << 20):
+            for batch in byte_slices(whole, limit=3 << 20):
                 flat, offsets = coder.encode(batch.column("text"))
                 ids.append(flat)
                 names.append(batch.column("doc_id"))
