@@ -13,7 +13,6 @@ from __future__ import annotations
 
 import json
 import os
-import re
 import zlib
 from collections.abc import Iterator
 
@@ -29,7 +28,8 @@ from .wavelet import WaveletMatrix
 
 END_ID = 2
 CACHE_WORDS = 900_000
-_PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?]*)")
+_PLAIN = r"^[a-zß-öø-ÿ]+$"  # as Latin-1's lower-case letters, which NFC and lower case leave alone
+_CLOSED = r"([A-Za-z0-9ß-öø-ÿ])([.,;:!?]+)([\x20\x09-\x0D]|$)"  # marks that end a word are a token run of their own
 
 
 #: The normaliser and splitter for which the plain way holds: NFC, blanks, lower case; contractions, letters, digits, marks.
@@ -45,9 +45,9 @@ _SPLITTER = json.dumps(
 class WordEncoder:
     """Ids of words by a tokenizer file, kept for words seen before; the memory is emptied when it is full.
 
-    Words of Latin-1 letters, with closing marks at most, need no normalisation but lower case and split in one known way.
-    Where the file's normaliser and splitter are those that this holds for, such words go to the library in long lines, by
-    a second tokenizer with the same model that splits at spaces only; tokens that end a word part the ids again.
+    Where the file's normaliser and splitter are the ones that this holds for, ASCII letters are lower-cased and closing marks
+    parted from words at once, and words of plain letters, which the splitter leaves whole, go to the library in long lines
+    by a second tokenizer with the same model that splits at spaces only; tokens that end a word part the ids again.
     """
 
     def __init__(self, path: str, end_id: int = END_ID):
@@ -86,44 +86,40 @@ class WordEncoder:
         self.used = used
         self.place.update(zip(words, range(k, k + n), strict=True))
 
-    def _learn(self, words: list[str]) -> None:
-        plain, lines, ends, other = [], [], [], []
-        for w in words:
-            m = _PLAIN.fullmatch(w) if self.lines else None
-            if m:
-                plain.append(w)
-                lines.append(f"{m[1]} {m[2]}" if m[2] else m[1])
-                ends.append(2 if m[2] else 1)
-            else:
-                other.append(w)
+    def _learn(self, words: pa.Array) -> None:
+        easy = pc.match_substring_regex(words, _PLAIN) if self.lines else pa.array(np.zeros(len(words), bool))
+        plain, other = words.filter(easy).to_pylist(), words.filter(pc.invert(easy)).to_pylist()
         if plain:
-            texts = [" ".join(lines[i : i + 64]).lower() for i in range(0, len(lines), 64)]
-            flat = np.concatenate([np.array(e.ids, np.uint32) for e in self.lines.encode_batch_fast(texts, add_special_tokens=False)])
-            last = np.flatnonzero(self.closes[flat])[np.cumsum(ends) - 1]
-            self._keep(plain, flat, np.diff(np.append(-1, last)))
+            lines = [" ".join(plain[i : i + 64]) for i in range(0, len(plain), 64)]
+            flat = np.concatenate([np.array(e.ids, np.uint32) for e in self.lines.encode_batch_fast(lines, add_special_tokens=False)])
+            self._keep(plain, flat, np.diff(np.append(-1, np.flatnonzero(self.closes[flat]))))
         for i in range(0, len(other), 4096):
             part = other[i : i + 4096]
             ids = [e.ids for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)]
             self._keep(part, np.array([x for y in ids for x in y], np.uint32), np.array([len(y) for y in ids], np.int64))
 
-    def _places(self, words: list[str]) -> np.ndarray:
+    def _places(self, coded: pa.Array) -> np.ndarray:
+        words = coded.to_pylist()
         if len(self.place) + len(words) > max(CACHE_WORDS, len(words)):
             self.forget()
-        found = list(map(self.place.get, words))
-        new = [w for w, at in zip(words, found, strict=True) if at is None]
-        if new:
-            self._learn(new)
-            found = list(map(self.place.__getitem__, words))
-        return np.array(found, np.int64)
+        found = np.array([-1 if at is None else at for at in map(self.place.get, words)], np.int64)
+        new = np.flatnonzero(found < 0)
+        if len(new):
+            self._learn(coded.take(pa.array(new)))
+            found[new] = [self.place[words[i]] for i in new.tolist()]
+        return found
 
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the rows, each row ended by the end id, and the n+1 offsets of the rows."""
-        lists = pc.ascii_split_whitespace(column.cast(pa.large_string()).fill_null(""))
+        column = column.cast(pa.large_string()).fill_null("")
+        if self.lines and not pc.any(pc.match_substring(column, "<|")).as_py():  # special tokens are written so
+            column = pc.ascii_lower(pc.replace_substring_regex(column, _CLOSED, r"\1 \2\3"))  # in this order: ascii_lower misreads slices
+        lists = pc.ascii_split_whitespace(column)
         flat = lists.flatten()
         full = pc.greater(pc.binary_length(flat), 0).to_numpy(zero_copy_only=False)
         row = np.repeat(np.arange(len(column)), np.diff(lists.offsets.to_numpy()))[full]
         coded = flat.filter(pa.array(full)).dictionary_encode()
-        places = self._places(coded.dictionary.to_pylist())[coded.indices.to_numpy()] if len(coded) else np.zeros(0, np.int64)
+        places = self._places(coded.dictionary)[coded.indices.to_numpy()] if len(coded) else np.zeros(0, np.int64)
         size = self.at[places + 1] - self.at[places]
         per_row = np.bincount(row, size, len(column)).astype(np.int64) + 1
         offsets = np.concatenate([[0], np.cumsum(per_row)])
@@ -166,7 +162,7 @@ def write_shards(docs: DataFrame, tokenizer: str, folder: str, end_id: int = END
             return pa.RecordBatch.from_pydict(row)
 
         for whole in batches:
-            for batch in byte_slices(whole, limit=3 << 20):
+            for batch in byte_slices(whole, limit=10 << 20):
                 flat, offsets = coder.encode(batch.column("text"))
                 ids.append(flat)
                 names.append(batch.column("doc_id"))
