@@ -37,7 +37,8 @@ CLASSES, MEMBERS = 32, 64
 SLOTS = CLASSES * MEMBERS
 PAIRS, CELLS = 8192, 8192
 END = mix64(np.array([0xE0D], np.uint64))
-BLOCK_BYTES = 24 << 20
+BLOCK_BYTES = 12 << 20
+CHUNKS = 8
 LN10 = np.log(10.0)
 
 
@@ -192,7 +193,7 @@ def _blocks(docs: DataFrame, parts: int, fold: int, folder: str) -> None:
 
 
 def _count(blocks: DataFrame) -> DataFrame:
-    """(part, block, counts) with global training counts, and with a null block (slots) the totals of each slot."""
+    """(part, block, counts) with global training counts, and with a null block the totals of a chunk (part) of the slots."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
@@ -203,11 +204,11 @@ def _count(blocks: DataFrame) -> DataFrame:
             c = np.bincount(inverse, np.concatenate([np.frombuffer(r[3], np.uint32) for r in held]), len(u)).astype(np.int64)
             at = np.cumsum([0, *(len(r[2]) // 8 for r in held)])
             for r, a, b in zip(held, at, at[1:], strict=False):
-                yield pa.RecordBatch.from_pydict({"part": pa.array([r[0]], pa.int32()), "block": pa.array([r[1]], pa.int64()), "counts": pa.array([c[inverse[a:b]].tobytes()], pa.binary()), "slots": pa.nulls(1, pa.list_(pa.struct({"slot": pa.int32(), "n": pa.int64(), "v": pa.int64()})))})
+                yield pa.RecordBatch.from_pydict({"part": pa.array([r[0]], pa.int32()), "block": pa.array([r[1]], pa.int64()), "counts": pa.array([c[inverse[a:b]].tobytes()], pa.binary())})
             s = slot_of(u)
-            n, v = np.bincount(s, c, SLOTS).astype(np.int64), np.bincount(s, c > 0, SLOTS).astype(np.int64)
-            rows = [{"slot": i, "n": int(n[i]), "v": int(v[i])} for i in np.flatnonzero(v).tolist()]
-            yield pa.RecordBatch.from_pydict({"part": pa.array([held[0][0]], pa.int32()), "block": pa.nulls(1, pa.int64()), "counts": pa.nulls(1, pa.binary()), "slots": pa.array([rows], pa.list_(pa.struct({"slot": pa.int32(), "n": pa.int64(), "v": pa.int64()})))})
+            totals = np.stack([np.bincount(s, c, SLOTS), np.bincount(s, c > 0, SLOTS)]).astype(np.int64)
+            for k, cells in enumerate(np.split(totals, CHUNKS, axis=1)):
+                yield pa.RecordBatch.from_pydict({"part": pa.array([k], pa.int32()), "block": pa.nulls(1, pa.int64()), "counts": pa.array([cells.tobytes()], pa.binary())})
 
         for batch in batches:
             for row in zip(*(batch.column(c).to_pylist() for c in ("part", "block", "words", "counts")), strict=True):
@@ -219,7 +220,25 @@ def _count(blocks: DataFrame) -> DataFrame:
             yield from close()
 
     source = blocks.where(F.col("kind") == 0).select("part", "block", "words", "counts")
-    return source.repartition("part").sortWithinPartitions("part").mapInArrow(run, "part int, block long, counts binary, slots array<struct<slot:int,n:bigint,v:bigint>>")
+    return source.repartition("part").sortWithinPartitions("part").mapInArrow(run, "part int, block long, counts binary")
+
+
+def _slot_totals(counts: DataFrame) -> np.ndarray:
+    """Training tokens and distinct training words of each slot: 2 x SLOTS numbers, summed on the executors."""
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for k, b in zip(batch.column("part").to_pylist(), batch.column("counts").to_pylist(), strict=True):
+                sums[k] = sums.get(k, 0) + np.frombuffer(b, np.int64)
+        if sums:
+            yield pa.RecordBatch.from_pydict({"part": pa.array(list(sums), pa.int32()), "counts": pa.array([x.tobytes() for x in sums.values()], pa.binary())})
+
+    out = np.zeros((2, CHUNKS, SLOTS // CHUNKS), np.int64)
+    rows = counts.where(F.col("block").isNull()).select("part", "counts").repartition("part").mapInArrow(add, "part int, counts binary")
+    for r in rows.collect():
+        out[:, r["part"]] += np.frombuffer(r["counts"], np.int64).reshape(2, -1)
+    return out.reshape(2, SLOTS).astype(np.float64)
 
 
 def _arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -287,11 +306,8 @@ def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int
     _blocks(source, parts, fold, f"{folder}/blocks")
     blocks = spark.read.schema(BLOCK.format(kind)).parquet(f"{folder}/blocks")
     _count(blocks).write.option("compression", "zstd").parquet(f"{folder}/counts")
-    counts = spark.read.schema("part int, block long, counts binary, slots array<struct<slot:int,n:bigint,v:bigint>>").parquet(f"{folder}/counts")
-    totals = counts.where(F.col("block").isNull()).select(F.explode("slots").alias("x")).groupBy("x.slot").agg(F.sum("x.n").alias("n"), F.sum("x.v").alias("v")).collect()
-    slot_n, slot_v = np.zeros(SLOTS), np.zeros(SLOTS)
-    for r in totals:
-        slot_n[r["slot"]], slot_v[r["slot"]] = r["n"], r["v"]
+    counts = spark.read.schema("part int, block long, counts binary").parquet(f"{folder}/counts")
+    slot_n, slot_v = _slot_totals(counts)
     model = Model.start(slot_n)
     for k in range(rounds if slot_n.any() else 0):
         model = _round(blocks, model, fold, k, stride, rate / (1 + k))
