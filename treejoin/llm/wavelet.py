@@ -52,10 +52,10 @@ class WaveletMatrix:
         levels = levels or max(1, int(values.max()).bit_length() if n else 1)
         planes, zeros = [], []
         for level in range(levels - 1, -1, -1):
-            bit = ((v >> v.dtype.type(level)) & v.dtype.type(1)).astype(bool)
+            bit = (v & v.dtype.type(1 << level)) != 0
             planes.append(Plane(np.packbits(bit, bitorder="little"), n))
             zeros.append(n - int(np.count_nonzero(bit)))
-            v = np.concatenate([v[~bit], v[bit]])
+            v = np.concatenate([np.compress(~bit, v), np.compress(bit, v)])  # faster than masks
         return cls(planes, zeros, n)
 
     def access(self, at: np.ndarray) -> np.ndarray:
@@ -102,8 +102,8 @@ class WaveletMatrix:
         for k in range(self.levels - 1, -1, -1):
             bit, z = self.planes[k].bits(), self.zeros[k]
             up = np.empty_like(out)
-            up[~bit] = out[:z]
-            up[bit] = out[z:] | out.dtype.type(1 << (self.levels - 1 - k))
+            up[np.flatnonzero(~bit)] = out[:z]
+            up[np.flatnonzero(bit)] = out[z:] | out.dtype.type(1 << (self.levels - 1 - k))
             out = up
         return out
 
