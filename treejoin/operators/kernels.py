@@ -117,9 +117,12 @@ def stack_desc(a: Regions, d: Regions, child: bool = False, count: Counter | Non
             steps += 1
             if open_:
                 if child:
-                    if al[open_[-1]] + 1 == dl[j] and ae[open_[-1]] > de[j]:
-                        left.append(open_[-1])
-                        right.append(j)
+                    k = len(open_) - 1
+                    while k >= 0 and as_[open_[k]] == as_[open_[-1]]:  # rows that repeat are one node
+                        if al[open_[k]] + 1 == dl[j] and ae[open_[k]] > de[j]:
+                            left.append(open_[k])
+                            right.append(j)
+                        k -= 1
                 else:
                     left += open_
                     right += [j] * len(open_)
@@ -205,9 +208,12 @@ def stack_anc(a: Regions, d: Regions, child: bool = False, eager_bottom: bool =
                 steps += 1
             steps += 1
             seen += 1
-            for depth in range(len(open_)) if not child else (range(len(open_) - 1, len(open_))):
-                x = open_[depth][0] if open_ else None
-                if x is None or (child and not (al[x] + 1 == dl[j] and ae[x] > de[j])):
+            low = len(open_) - 1 if child else 0
+            while child and low > 0 and as_[open_[low - 1][0]] == as_[open_[-1][0]]:
+                low -= 1  # rows that repeat are one node
+            for depth in range(max(low, 0), len(open_)):
+                x = open_[depth][0]
+                if ae[x] <= de[j] or child and al[x] + 1 != dl[j]:
                     continue
                 steps += 1
                 if depth == 0 and eager_bottom:

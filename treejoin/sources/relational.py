@@ -5,6 +5,7 @@ Tag-only trees are coded from the preorder rank and the subtree size: s = 2 pre
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -109,6 +110,10 @@ def fk_forest(spark: SparkSession, sf_dir: str, root: str = "region") -> dict[st
     )
 
 
+# The order of tags among siblings.
+ORG_TAGS = ["manager", "department", "employee", "email"]
+
+
 def encode_paths(nodes: DataFrame) -> DataFrame:
     """Regions of nodes with (doc, path array<bigint>, ...): the path of sibling ranks from the root to the node."""
     level = F.size("path")
@@ -142,32 +147,68 @@ def encode_edges(edges: DataFrame, order: str, max_depth: int = 64) -> DataFrame
 ORG_TAGS = ["manager", "department", "employee", "email"]
 
 
-def org_edges(spark: SparkSession, sf_dir: str, fanout: int = 3, root_share: float = 0.4, dept_roots: float = 0.05) -> DataFrame:
-    """(tag, k, ptag, pk): nodes of the organisation forest and their parents, from the dense keys of three tables."""
-    import math
+@dataclass(frozen=True)
+class OrgShape:
+    """Table sizes and knobs that fix the organisation forest: a node's parent follows from its tag and key alone."""
+
+    n_s: int
+    n_p: int
+    roots: int
+    heads: int
+    fanout: int
+
+    @classmethod
+    def of(cls, spark: SparkSession, sf_dir: str, fanout: int, root_share: float, dept_roots: float) -> OrgShape:
+        n_s, n_p = table(spark, sf_dir, "supplier").count(), table(spark, sf_dir, "part").count()
+        return cls(n_s, n_p, math.ceil(root_share * n_s), math.ceil(dept_roots * n_p), fanout)
 
+    def depth(self) -> int:
+        """A bound on the levels: both chains shrink by the fanout, or end within their length."""
+        steps = lambda n, first: n if self.fanout < 2 else 1 + math.ceil(math.log(max(n / max(first, 1), 1), self.fanout) + 2)
+        return steps(self.n_s, self.roots) + steps(self.n_p, self.heads) + 2
+
+    def parent(self, tag: Column, k: Column) -> tuple[Column, Column]:
+        """Tag number (1 manager, 2 department, 3 employee; null for none) and key of the parent."""
+        div = lambda x, y: F.call_function("div", x, F.lit(y))
+        by_manager = F.when(tag == 1, k >= self.roots).when(tag == 2, k < self.heads).otherwise(k % 33 == 0)
+        up = F.when((tag == 1) & ~by_manager, F.lit(None)).when(by_manager, 1).otherwise(2)
+        key = F.when(tag == 1, div(k - self.roots, self.fanout))
+        key = key.when((tag == 2) & by_manager, k % self.n_s).when(tag == 2, div(k - self.heads, self.fanout))
+        key = key.when(by_manager, div(k, 33) % self.n_s).otherwise(k % self.n_p)
+        return up, F.when(up.isNotNull(), key)
+
+
+def org_edges(spark: SparkSession, sf_dir: str, fanout: int = 3, root_share: float = 0.4, dept_roots: float = 0.05, shape: OrgShape | None = None) -> DataFrame:
+    """(tag, k, ptag, pk): nodes of the organisation forest and their parents, from the dense keys of three tables."""
+    shape = shape or OrgShape.of(spark, sf_dir, fanout, root_share, dept_roots)
     s, p, c = (table(spark, sf_dir, n) for n in ("supplier", "part", "customer"))
-    n_s, n_p = s.count(), p.count()
-    roots, heads = math.ceil(root_share * n_s), math.ceil(dept_roots * n_p)
-    k = F.col("k")
-    div = lambda x, y: F.floor(x / y).cast("long")
-    managers = s.select(F.col("s_suppkey").alias("k")).select(F.lit("manager").alias("tag"), k, F.when(k >= roots, F.lit("manager")).alias("ptag"), F.when(k >= roots, div(k - roots, fanout)).alias("pk"))
-    departments = p.select(F.col("p_partkey").alias("k")).select(F.lit("department"), k, F.when(k < heads, F.lit("manager")).otherwise(F.lit("department")), F.when(k < heads, k % n_s).otherwise(div(k - heads, fanout)))
-    employees = c.select(F.col("c_custkey").alias("k")).select(F.lit("employee"), k, F.when(k % 33 == 0, F.lit("manager")).otherwise(F.lit("department")), F.when(k % 33 == 0, div(k, 33) % n_s).otherwise(k % n_p))
-    mail_e = c.where("c_mktsegment = 'BUILDING'").select(F.lit("email"), F.col("c_custkey"), F.lit("employee"), F.col("c_custkey"))
-    mail_d = p.where("p_size <= 16").select(F.lit("email"), F.col("p_partkey"), F.lit("department"), F.col("p_partkey"))
-    return managers.union(departments).union(employees).union(mail_e).union(mail_d)
+    name = lambda t: F.get(F.array(*map(F.lit, ORG_TAGS)), t - 1)
+    parts = []
+    for number, rows, key in ((1, s, "s_suppkey"), (2, p, "p_partkey"), (3, c, "c_custkey")):
+        up, pk = shape.parent(F.lit(number), F.col(key))
+        parts.append(rows.select(F.lit(ORG_TAGS[number - 1]).alias("tag"), F.col(key).cast("long").alias("k"), name(up).alias("ptag"), pk.cast("long").alias("pk")))
+    for rows, key, owner in ((c.where("c_mktsegment = 'BUILDING'"), "c_custkey", "employee"), (p.where("p_size <= 16"), "p_partkey", "department")):
+        parts.append(rows.select(F.lit("email").alias("tag"), F.col(key).cast("long").alias("k"), F.lit(owner).alias("ptag"), F.col(key).cast("long").alias("pk")))
+    return reduce(DataFrame.union, parts)
 
 
 def org_forest(spark: SparkSession, sf_dir: str, fanout: int = 3, root_share: float = 0.4, dept_roots: float = 0.05) -> DataFrame:
-    """NODE rows (doc, s, e, level, tag, k, ptag, pk) of the organisation forest; a document is a root manager."""
-    edges = org_edges(spark, sf_dir, fanout, root_share, dept_roots)
-    # ids: tag number and key; an e-mail's id also tells whose it is
-    code = lambda t: F.array_position(F.array(*map(F.lit, ORG_TAGS)), t)
-    mail_of_department = F.when((F.col("tag") == "email") & (F.col("ptag") == "department"), 5).otherwise(code(F.col("tag")))
-    ids = edges.withColumns({"rank": (code(F.col("tag")) * (1 << 40) + F.col("k")).cast("long"), "id": F.when(F.col("ptag").isNull(), F.col("k")).otherwise(mail_of_department * (1 << 40) + F.col("k")).cast("long")})
-    root = F.col("ptag").isNull()
-    up = edges.where(root).select(F.col("tag").alias("ptag"), F.col("k").alias("pk"), F.lit(True).alias("_of_root"))
-    ids = ids.join(up, ["ptag", "pk"], "left")
-    parent = F.when(F.col("_of_root"), F.col("pk")).otherwise(code(F.col("ptag")) * (1 << 40) + F.col("pk"))
-    return encode_edges(ids.withColumn("parent", F.when(~root, parent).cast("long")).drop("_of_root"), "rank").drop("path", "rank", "id", "parent")
+    """NODE rows (doc, s, e, level, tag, k, ptag, pk) of the organisation forest; a document is a root manager.
+
+    A node's path to its root is arithmetic on its key, folded in one expression: no join and no loop over levels.
+    """
+    shape = OrgShape.of(spark, sf_dir, fanout, root_share, dept_roots)
+    edges = org_edges(spark, sf_dir, shape=shape)
+    number = lambda c: F.array_position(F.array(*map(F.lit, ORG_TAGS)), c).cast("int")
+    code = lambda t, k: (t.cast("long") * (1 << 40) + k).cast("long")
+    state = lambda t, k, path: F.struct(t.cast("int").alias("t"), k.cast("long").alias("k"), path.alias("path"))
+
+    def climb(at: Column, _: Column) -> Column:
+        up, key = shape.parent(at["t"], at["k"])
+        return F.when(at["t"].isNull(), at).otherwise(state(up, key, F.concat(F.array(code(at["t"], at["k"])), at["path"])))
+
+    # the node itself first: an e-mail's parent is given, not computed; its place among siblings is by tag and key
+    start = state(number(F.col("ptag")), F.col("pk"), F.array(code(number(F.col("tag")), F.col("k"))))
+    folded = F.aggregate(F.sequence(F.lit(1), F.lit(shape.depth())), start, climb)
+    nodes = edges.withColumn("path", folded["path"]).withColumn("doc", F.get("path", F.lit(0)) % (1 << 40))
+    return encode_paths(nodes).drop("path")
