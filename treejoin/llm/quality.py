@@ -187,4 +187,6 @@ def digest(docs: DataFrame, rules: QualityRules = QualityRules(), references: di
 def filter_documents(docs: DataFrame, rules: QualityRules = QualityRules(), references: dict | None = None) -> DataFrame:
     """The rows of docs that the rules keep, with the columns of docs."""
     out, p = score_documents(docs, rules, references)
-    return out.where(F.col(p + "kept")).select(*[F.col(f"`{c}`") for c in docs.columns])
+    # Filters aren't pushed below a projection that isn't deterministic; there, each use would hold a copy of its expressions.
+    out = out.withColumn(p + "verdict", F.when(F.monotonically_increasing_id() >= 0, F.col(p + "kept")))
+    return out.where(F.col(p + "verdict")).select(*[F.col(f"`{c}`") for c in docs.columns])
