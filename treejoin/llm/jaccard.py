@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, byte_slices, checkpoint, fresh_prefix, mix64, shared_folder, small_batches
+from .common import Words, byte_slices, checkpoint, fresh_prefix, mix64, small_batches
 from .components import components
 
 CELLS = 1 << 18
@@ -163,28 +163,48 @@ def signatures(flat: np.ndarray, at: np.ndarray, table: np.ndarray, percent: int
 
 
 def _signature_rows(texts: DataFrame, k: int, percent: int, table: np.ndarray) -> DataFrame:
-    """(sig, node) of every set, written once to the shared folder."""
-    spark = texts.sparkSession
-    shared = spark.sparkContext.broadcast(table)
+    """(sig, node) of every set; copies in one batch are sent once."""
+    shared = texts.sparkSession.sparkContext.broadcast(table)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = shared.value
         for whole in batches:
             for batch in byte_slices(whole):
                 flat, at = shingles(batch.column("text"), k)
-                sig, row = signatures(flat, at, counts, percent)
                 node = np.array([int.from_bytes(hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest()[:8], "big", signed=True) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)], np.int64)
-                yield pa.RecordBatch.from_pydict({"sig": pa.array(sig.view(np.int64)), "node": pa.array(node[row])})
+                _, once = np.unique(node, return_index=True)
+                sig, row = signatures(flat, at, counts, percent)
+                keep = np.isin(row, once)
+                yield pa.RecordBatch.from_pydict({"sig": pa.array(sig[keep].view(np.int64)), "node": pa.array(node[row[keep]])})
 
-    folder = shared_folder(spark)
-    texts.select("text").mapInArrow(run, "sig long, node long").write.parquet(folder)
-    return spark.read.schema("sig long, node long").parquet(folder)
+    return texts.select("text").mapInArrow(run, "sig long, node long")
 
 
 def _candidates(rows: DataFrame) -> DataFrame:
-    """Edges (a, b) that join the sets of each block to its smallest; one row a block member."""
-    blocks = rows.groupBy("sig").agg(F.min("node").alias("a"), F.max("node").alias("z")).where(F.col("a") < F.col("z")).select("sig", "a")
-    return rows.join(blocks, "sig").select("a", F.col("node").alias("b")).where(F.col("a") != F.col("b")).distinct()
+    """Edges (a, b) that join the sets of each block to its smallest: one exchange, one external sort, one stream."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, centre = None, 0
+        for batch in batches:
+            sig, node = batch.column("sig").to_numpy(), batch.column("node").to_numpy()
+            if not len(sig):
+                continue
+            new = np.ones(len(sig), bool)
+            new[1:] = sig[1:] != sig[:-1]
+            first = np.maximum.accumulate(np.where(new, np.arange(len(sig)), 0))
+            a = node[first]
+            if sig[0] == last:
+                a[: int(np.argmax(new[1:])) + 1 if new[1:].any() else len(sig)] = centre
+            last, centre = sig[-1], a[-1]
+            hit = np.flatnonzero(a != node)
+            if len(hit):
+                order = np.lexsort((node[hit], a[hit]))
+                x, y = a[hit][order], node[hit][order]
+                keep = np.ones(len(x), bool)
+                keep[1:] = (x[1:] != x[:-1]) | (y[1:] != y[:-1])
+                yield pa.RecordBatch.from_pydict({"a": pa.array(x[keep]), "b": pa.array(y[keep])})
+
+    return rows.repartition("sig").sortWithinPartitions("sig", "node").mapInArrow(run, "a long, b long").distinct()
 
 
 def _sets(texts: DataFrame, k: int) -> DataFrame:
@@ -287,6 +307,7 @@ def classes(docs: DataFrame, k: int = 3, percent: int = 90, chunk_sets: int = 15
     usable = rows.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
     reps = usable.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("n").alias("n"), F.min_by("th", "doc_id").alias("th"))
     cand = components(_candidates(_signature_rows(texts, k, percent, table)))
+    small_batches(docs.sparkSession)
     member = reps.withColumn("node", _node("digest")).join(cand, "node").select("rep", "th", "n", F.col("component").alias("cluster"))
     large = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("t")).where(F.col("m") > 1)
     chunks = F.greatest(F.ceil(F.col("m") / chunk_sets), F.ceil(F.col("t") / chunk_tokens)).cast("int")
