@@ -11,8 +11,10 @@ fixed size; a similar set then has as many empty groups and does the same. No si
 1. A pass over the texts makes set sizes, 128-bit set digests and the count table. Equal sets are represented once.
 2. A second pass makes signatures. In each signature's block every set is linked to one centre, so candidate rows grow with
    the blocks and not with their squares; components of these links hold every similar pair.
-3. The sets of candidate components meet in tasks, large components in chunk pairs, and all overlaps are counted exactly.
-4. Verified links give the classes (alternating stars), and each set's number of links.
+3. Candidate components are refined by parity bitmaps of about two bits a token: the bits in which two bitmaps differ are a
+   lower bound of the sets' difference, so pairs above D are out. Components of the pairs left are the refined ones.
+4. The sets of refined components meet in tasks, large components in chunk pairs, and all overlaps are counted exactly.
+5. Verified links give the classes (alternating stars), and each set's number of links.
 
 Cases: null or empty text has an empty set, no links and its own class. A text with fewer than k words is one shingle. Rows
 with one doc_id count as one node of the links; a null id has a null class and no links. Ties and repeated rows are equal
@@ -75,8 +77,29 @@ def needed(n: np.ndarray, percent: int) -> np.ndarray:
     return (percent * n + 99) // 100
 
 
+def bitmap_bits(cls: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """Bits of a bitmap in a size class: a power of two, so that longer bitmaps fold to shorter ones."""
+    return 1 << np.maximum(6, np.ceil(np.log2(2.0 * bounds[cls + 1])).astype(np.int64))
+
+
+def parity_bitmaps(flat: np.ndarray, at: np.ndarray) -> list[bytes]:
+    """For each set the parities of its tokens over the bits that the class above its own needs."""
+    n = np.diff(at)
+    bounds = size_classes(int(n.max()) if len(n) else 1)
+    bits = bitmap_bits(np.searchsorted(bounds, n, "right"), bounds)
+    first = np.concatenate([[0], np.cumsum(bits)])
+    cell = np.repeat(first[:-1], n) + (mix64(flat) & np.repeat(bits - 1, n).astype(np.uint64)).astype(np.int64)
+    packed = np.packbits((np.bincount(cell, minlength=int(first[-1])) & 1).astype(bool), bitorder="little").tobytes()
+    return [packed[a // 8 : b // 8] for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
+
+
+def fold(bitmap: bytes, bits: int) -> np.ndarray:
+    """A parity bitmap over fewer bits."""
+    return np.bitwise_xor.reduce(np.frombuffer(bitmap, np.uint64).reshape(-1, bits // 64), axis=0)
+
+
 def _profile(texts: DataFrame, k: int) -> DataFrame:
-    """Rows of documents (doc_id, th, n, digest) and, with a null digest, rows of the count table (chunk, counts)."""
+    """Rows of documents (doc_id, th, n, digest, bitmap) and, with a null digest, rows of the count table (chunk, counts)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(CELLS, np.int64)
@@ -86,12 +109,12 @@ def _profile(texts: DataFrame, k: int) -> DataFrame:
                 counts += np.bincount((flat >> np.uint64(46)).astype(np.int64), minlength=CELLS)
                 digest = [hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest() for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
                 n = batch.num_rows
-                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "th": batch.column("th"), "n": pa.array(np.diff(at)), "digest": pa.array(digest, pa.binary()), "chunk": pa.nulls(n, pa.int32()), "counts": pa.nulls(n, pa.binary())})
+                yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "th": batch.column("th"), "n": pa.array(np.diff(at)), "digest": pa.array(digest, pa.binary()), "bitmap": pa.array(parity_bitmaps(flat, at), pa.binary()), "chunk": pa.nulls(n, pa.int32()), "counts": pa.nulls(n, pa.binary())})
         if counts.any():
             parts = counts.reshape(CHUNKS, -1)
-            yield pa.RecordBatch.from_pydict({"doc_id": pa.nulls(CHUNKS, pa.int64()), "th": pa.nulls(CHUNKS, pa.int64()), "n": pa.nulls(CHUNKS, pa.int64()), "digest": pa.nulls(CHUNKS, pa.binary()), "chunk": pa.array(range(CHUNKS), pa.int32()), "counts": pa.array([x.tobytes() for x in parts], pa.binary())})
+            yield pa.RecordBatch.from_pydict({"doc_id": pa.nulls(CHUNKS, pa.int64()), "th": pa.nulls(CHUNKS, pa.int64()), "n": pa.nulls(CHUNKS, pa.int64()), "digest": pa.nulls(CHUNKS, pa.binary()), "bitmap": pa.nulls(CHUNKS, pa.binary()), "chunk": pa.array(range(CHUNKS), pa.int32()), "counts": pa.array([x.tobytes() for x in parts], pa.binary())})
 
-    return texts.mapInArrow(run, "doc_id long, th long, n long, digest binary, chunk int, counts binary")
+    return texts.mapInArrow(run, "doc_id long, th long, n long, digest binary, bitmap binary, chunk int, counts binary")
 
 
 def _count_table(profile: DataFrame) -> np.ndarray:
@@ -207,6 +230,82 @@ def _candidates(rows: DataFrame) -> DataFrame:
     return rows.repartition("sig").sortWithinPartitions("sig", "node").mapInArrow(run, "a long, b long").distinct()
 
 
+def close_bitmaps(own: np.ndarray, n_own: np.ndarray, other: np.ndarray | None, n_other: np.ndarray | None, percent: int) -> list[tuple[int, int]]:
+    """Spanning pairs of rows whose bitmaps allow a similarity of `percent`: among own, or of own with other."""
+    same = other is None
+    if same:
+        other, n_other = own, n_own
+    parent = list(range(len(own) + (0 if same else len(other))))
+    shift, out = 0 if same else len(own), []
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    order = np.argsort(n_other, kind="stable")
+    sizes, sorted_ = n_other[order], other[order]
+    for i in range(len(own)):
+        lo = np.searchsorted(sizes, -(-percent * n_own[i] // 100), "left")
+        hi = np.searchsorted(sizes, 100 * n_own[i] // percent, "right")
+        differ = np.bitwise_count(sorted_[lo:hi] ^ own[i]).sum(1, dtype=np.int64)
+        for j in order[lo:hi][np.flatnonzero(differ * (100 + percent) <= (n_own[i] + sizes[lo:hi]) * (100 - percent))].tolist():
+            a, b = root(i), root(j + shift)
+            if a != b:
+                parent[b] = a
+                out.append((i, j))
+    return out
+
+
+def _refine(member: DataFrame, percent: int, chunk_sets: int = 16_000) -> DataFrame:
+    """Edges (a, b) between sets of a candidate component (rep, n, bitmap, cluster) that bitmaps can't tell apart.
+
+    Sets of a size class are compared with each other and with those of the class below that may be similar; classes of more
+    than chunk_sets sets are compared in chunk pairs.
+    """
+    bounds = size_classes(1 << 40)
+    cut = F.array(*[F.lit(int(b)) for b in bounds])
+    own = F.size(F.filter(cut, lambda b: b <= F.col("n"))) - 1
+    m = member.withColumn("cls", own).withColumn("cls_up", F.when(100 * F.col("n") >= percent * F.get(cut, F.col("cls") + 1), F.col("cls") + 1))
+    chunks = m.groupBy("cluster", "cls").agg(F.ceil(F.count(F.lit(1)) / chunk_sets).cast("int").alias("chunks"))
+    mine = m.join(chunks, ["cluster", "cls"]).withColumn("chunk", F.pmod(F.xxhash64("rep"), F.col("chunks")).cast("int"))
+    pairs = F.explode(F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda j: F.struct(F.least(j, F.col("chunk")).alias("i"), F.greatest(j, F.col("chunk")).alias("j"))))
+    mine = mine.withColumn("k", pairs).select("cluster", "cls", "k.i", "k.j", F.col("chunk").alias("side"), "rep", "n", "bitmap")
+    below = m.where("cls_up is not null").drop("cls").withColumnRenamed("cls_up", "cls").join(chunks, ["cluster", "cls"])
+    below = below.withColumn("i", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select("cluster", "cls", "i", F.col("i").alias("j"), F.lit(-1).alias("side"), "rep", "n", "bitmap")
+    key = ["cluster", "cls", "i", "j"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
+        last = None
+
+        def close() -> pa.RecordBatch:
+            _, cls, i, j = last
+            bits = int(bitmap_bits(np.array([cls]), bounds)[0])
+            part = {side: [r for r in held if r[0] == side] for side in {i, j, -1}}
+            maps = {side: np.stack([fold(r[3], bits) for r in rows]) if rows else np.zeros((0, bits // 64), np.uint64) for side, rows in part.items()}
+            size = {side: np.array([r[2] for r in rows], np.int64) for side, rows in part.items()}
+            if i == j:
+                found = [(part[i][x][1], part[i][y][1]) for x, y in close_bitmaps(maps[i], size[i], None, None, percent)]
+                found += [(part[i][x][1], part[-1][y][1]) for x, y in close_bitmaps(maps[i], size[i], maps[-1], size[-1], percent)]
+            else:
+                found = [(part[i][x][1], part[j][y][1]) for x, y in close_bitmaps(maps[i], size[i], maps[j], size[j], percent)]
+            return pa.RecordBatch.from_pydict({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
+
+        for batch in batches:
+            for *k, side, rep, n, bitmap in zip(*(batch.column(c).to_pylist() for c in (*key, "side", "rep", "n", "bitmap")), strict=True):
+                if k != last:
+                    if len(held) > 1:
+                        yield close()
+                    held, last = [], k
+                held.append((side, rep, n, bitmap))
+        if len(held) > 1:
+            yield close()
+
+    return mine.union(below).repartition(*key).sortWithinPartitions(*key).mapInArrow(run, "a long, b long")
+
+
 def _sets(texts: DataFrame, k: int) -> DataFrame:
     """doc_id, cluster, the chunk pairs it belongs to and the tokens of each row."""
 
@@ -307,8 +406,11 @@ def classes(docs: DataFrame, k: int = 3, percent: int = 90, chunk_sets: int = 15
     usable = rows.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
     reps = usable.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("n").alias("n"), F.min_by("th", "doc_id").alias("th"))
     cand = components(_candidates(_signature_rows(texts, k, percent, table)))
-    small_batches(docs.sparkSession)
-    member = reps.withColumn("node", _node("digest")).join(cand, "node").select("rep", "th", "n", F.col("component").alias("cluster"))
+    maps = profile.where(F.col("n") > 0).select(F.col("doc_id").alias("rep"), "th", "bitmap").dropDuplicates(["rep", "th"])
+    coarse = reps.withColumn("node", _node("digest")).join(cand, "node").select("rep", "th", "n", F.col("component").alias("cluster"))
+    edges = _refine(coarse.join(maps, ["rep", "th"]).select("rep", "n", "bitmap", "cluster"), percent)
+    refined = components(edges)
+    member = reps.join(refined, F.col("rep") == F.col("node")).select("rep", "th", "n", F.col("component").alias("cluster"))
     large = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("t")).where(F.col("m") > 1)
     chunks = F.greatest(F.ceil(F.col("m") / chunk_sets), F.ceil(F.col("t") / chunk_tokens)).cast("int")
     placed = member.join(large, "cluster").withColumn("chunks", chunks).withColumn("chunk", F.pmod(F.xxhash64("rep"), F.col("chunks")).cast("int"))
