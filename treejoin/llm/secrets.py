@@ -27,8 +27,8 @@ BASE_KINDS = ("assign", "access", "hex")
 _ASSIGN = re.compile(rb"""(?:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([a-z0-9+/_.=\-]+)""", re.I)
 _ACCESS = re.compile(rb"AKIA[A-Z0-9]+")
 _PAT = re.compile(rb"gh[pousr]_([0-9A-Za-z]{30})([0-9A-Za-z]{6})(?![0-9A-Za-z])")
-_CARD = re.compile(rb"(?<![0-9.])(?:[0-9]{16}|[0-9]{4}(?:[ -][0-9]{4}){3})(?![0-9])")
-_IBAN = re.compile(rb"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){2,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])")
+_CARD = re.compile(rb"(?:[0-9]{16}|[0-9]{4}(?:[ -][0-9]{4}){3})(?![0-9])")
+_IBAN = re.compile(rb"[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){2,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])")
 _KEYWORDS = {"password": "assign", "passwd": "assign", "secret": "assign", "token": "assign", "apikey": "assign", "api_key": "assign", "akia": "access", "ghp_": "pat", "gho_": "pat", "ghu_": "pat", "ghs_": "pat", "ghr_": "pat"}
 _DIGITS62 = b"0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"
 
@@ -111,18 +111,19 @@ def find_spans(column: pa.Array) -> list[list[tuple[int, str, int]]]:
                 found[row].append((start, kind, m.end()))
     for a, b in zip(*(x.tolist() for x in _runs(_HEX[raw], offsets, 24)), strict=True):
         found[row_of(a)].append((a, "hex", b))
+    # rows stand side by side, so what is before a match is looked at by hand
     digit_a, _ = _runs(_DIGIT[raw], offsets, 4)  # cards and account numbers hold four digits or more in a row
     done = {"card": 0, "iban": 0}
     for at in digit_a.tolist():
         row = row_of(at)
         lo, hi = int(offsets[row]), int(offsets[row + 1])
-        if at >= done["card"] and (m := _CARD.match(text, at, hi)) and luhn_holds(m[0]):
+        if at >= done["card"] and (at == lo or text[at - 1] not in b".0123456789") and (m := _CARD.match(text, at, hi)) and luhn_holds(m[0]):
             found[row].append((at, "card", m.end()))
             done["card"] = m.end()
     for at in _runs(_DIGIT[raw], offsets, 2)[0].tolist():
         row = row_of(at)
         lo, hi = int(offsets[row]), int(offsets[row + 1])
-        if at - 2 >= max(lo, done["iban"]) and 65 <= raw[at - 2] <= 90 and 65 <= raw[at - 1] <= 90 and (m := _IBAN.match(text, at - 2, hi)) and iban_holds(m[0]):
+        if at - 2 >= max(lo, done["iban"]) and (at - 2 == lo or not text[at - 3 : at - 2].isalnum()) and 65 <= raw[at - 2] <= 90 and 65 <= raw[at - 1] <= 90 and (m := _IBAN.match(text, at - 2, hi)) and iban_holds(m[0]):
             found[row].append((at - 2, "iban", m.end()))
             done["iban"] = m.end()
     order = {k: i for i, k in enumerate(KINDS)}
