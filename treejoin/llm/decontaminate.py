@@ -39,9 +39,10 @@ class Template:
         a, b = trimmed_spans(w)
         raw = w.raw
         self.value = span_keys(raw, a, b)
-        digits = np.concatenate([[0], np.cumsum((raw >= 48) & (raw <= 57))])
-        number = digits[b] > digits[a]
         first = raw[a] if len(a) else np.zeros(0, np.uint8)
+        second = raw[np.minimum(a + 1, b - 1)] if len(a) else first
+        digit = lambda c: (c >= 48) & (c <= 57)
+        number = digit(first) | np.isin(first, np.frombuffer(b"$+#~<>=", np.uint8)) & digit(second)
         name = ~number & (first >= 65) & (first <= 90)
         after = np.concatenate([[False], number[:-1]]) if len(a) else number
         unit = after & np.isin(self.value, _UNIT)
