@@ -115,6 +115,8 @@ class Trees:
     values: np.ndarray
 
     def margin(self, x: np.ndarray) -> np.ndarray:
+        if not self.nodes:
+            return np.full(len(x), self.start)
         bins = np.column_stack([np.searchsorted(e, x[:, j], "right") for j, e in enumerate(self.edges)]) if len(x) else np.zeros((0, len(self.edges)), int)
         out = np.full(len(x), self.start)
         for feature, cut, left, right, leaf in self.nodes:
@@ -241,19 +243,21 @@ def fit_lexicon(sample: DataFrame, terms: int = 2000, least: int = 4, odds: floa
 
 
 def fit(docs: DataFrame, labels: DataFrame, held_out: int = 2, folds: int = 4, max_sample: int = 12000) -> tuple[Lexicon, Trees]:
-    """Lexicon from one half of the sample, trees on the other, so that lexicon features aren't fitted twice."""
+    """Trees on features by the lexicon of the other half of the sample, so that no row meets terms learned from itself."""
     small_batches(docs.sparkSession)
-    sample = sample_labels(docs, labels, held_out, folds, max_sample)
     half = F.pmod(F.xxhash64("text"), F.lit(2))
-    lexicon = fit_lexicon(sample.where(half == 0))
+    sample = sample_labels(docs, labels, held_out, folds, max_sample).withColumn("half", half.cast("int"))
+    lexicons = [fit_lexicon(sample.where(F.col("half") != k)) for k in (0, 1)]
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in byte_slices(whole):
-                x = features(batch.column("text"), lexicon)
+                both = [features(batch.column("text"), x) for x in lexicons]
+                x = np.where(batch.column("half").to_numpy()[:, None] == 0, *both)
                 yield pa.RecordBatch.from_pydict({"y": batch.column("y"), "x": pa.array(list(x), pa.list_(pa.float64()))})
 
-    got = sample.where(half == 1).mapInArrow(rows, "y int, x array<double>").toPandas()
+    got = sample.mapInArrow(rows, "y int, x array<double>").toPandas()
+    lexicon = fit_lexicon(sample)
     if not len(got):
         return lexicon, fit_trees(np.zeros((0, len(FEATURES))), np.zeros(0))
     x, y = np.vstack(got.x.to_list()), got.y.to_numpy().astype(float)
