@@ -68,6 +68,29 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for f in (op1_toxicity, op2_quality_rules, op3_ngram_jaccard_join, op4_compacted_shards, op5_language_model, op6_token_store, op7_benchmark_decontamination, op8_substring_dedup, op9_secret_scans, op10_sampled_pieces)
 }
 
+_WORDS = "list_filter(regexp_split_to_array({text}, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '')"
+_LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
 ORACLE_SQL: dict[str, str] = {
+    "op3_ngram_jaccard_join": f"""WITH RECURSIVE w AS (SELECT doc_id, {_WORDS.format(text=_LOWER)} AS ws FROM documents),
+      grams AS (SELECT doc_id, ws, unnest(CASE WHEN len(ws) >= 3 THEN range(1, len(ws) - 1) WHEN len(ws) > 0 THEN [1] ELSE [] END) AS i FROM w),
+      s AS (SELECT DISTINCT doc_id, array_to_string(ws[i:i + 2], ' ') AS g FROM grams),
+      n AS (SELECT doc_id, count(*) AS n, md5(string_agg(g, chr(10) ORDER BY g)) AS same FROM s GROUP BY doc_id),
+      o AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
+      l AS (SELECT o.a, o.b FROM o JOIN n x ON x.doc_id = o.a JOIN n y ON y.doc_id = o.b WHERE 100 * c >= 90 * (x.n + y.n - c)),
+      e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+      reach AS (SELECT a, b FROM e UNION SELECT r.a, e.b FROM reach r JOIN e ON r.b = e.a),
+      part AS (SELECT a, min(b) AS least FROM reach GROUP BY a),
+      linked AS (SELECT e.a, count(DISTINCT y.same) AS k FROM e JOIN n x ON x.doc_id = e.a JOIN n y ON y.doc_id = e.b WHERE x.same <> y.same GROUP BY e.a)
+      SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, least(d.doc_id, coalesce(part.least, d.doc_id)) AS component_id, coalesce(linked.k, 0) AS n_links
+      FROM documents d LEFT JOIN n USING (doc_id) LEFT JOIN part ON part.a = d.doc_id LEFT JOIN linked ON linked.a = d.doc_id""",
     "op4_compacted_shards": "SELECT doc_id, lang, source, n_chars, md5(text) AS text_md5 FROM documents",
+    "op8_substring_dedup": f"""WITH w AS (SELECT doc_id, {_WORDS.format(text="coalesce(text, '')")} AS ws FROM documents),
+      p AS (SELECT doc_id, ws, unnest(range(1, len(ws) - 48)) AS i FROM w WHERE len(ws) >= 50),
+      h AS (SELECT doc_id, i, md5(array_to_string(ws[i:i + 49], ' ')) AS h FROM p),
+      f AS (SELECT h, min(doc_id) AS least FROM h GROUP BY h),
+      r AS (SELECT DISTINCT doc_id, unnest(range(i, i + 50)) AS j FROM h JOIN f USING (h) WHERE least < doc_id),
+      t AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS j FROM w),
+      k AS (SELECT t.doc_id, string_agg(word, ' ' ORDER BY t.j) AS kept, count(*) AS n FROM t LEFT JOIN r ON r.doc_id = t.doc_id AND r.j = t.j WHERE r.j IS NULL GROUP BY t.doc_id)
+      SELECT w.doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(len(ws) - coalesce(k.n, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM w LEFT JOIN k USING (doc_id)""",
 }
