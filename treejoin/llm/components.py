@@ -8,11 +8,16 @@ from pyspark.sql import functions as F
 from .common import checkpoint
 
 
-def _star(edges: DataFrame, larger: bool) -> DataFrame:
+EDGES_A_TASK = 50_000
+
+
+def _star(edges: DataFrame, larger: bool, tasks: int) -> DataFrame:
     """Join each node's neighbours to the smallest node around it.
 
-    larger: the neighbours above the node; else those below and the node itself.
+    larger: the neighbours above the node; else those below and the node itself. Map sides use as many tasks as the edges
+    need, as each exchange writes files for each of its map tasks.
     """
+    edges = edges.coalesce(tasks)
     if larger:
         around = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     else:
@@ -20,15 +25,15 @@ def _star(edges: DataFrame, larger: bool) -> DataFrame:
     least = around.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
     out = around.join(least, "a")
     moved = out.where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b")) if larger else out.select("b", "m").union(least).toDF("a", "b")
-    return moved.where(F.col("a") != F.col("b")).distinct()
+    return moved.where(F.col("a") != F.col("b")).coalesce(tasks).distinct()
 
 
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, component) of all nodes of edges (a, b); the component is its smallest node."""
     edges = checkpoint(edges.select("a", "b").where(F.col("a") != F.col("b")).distinct())
-    state = None
+    state, tasks = None, 1 + edges.count() // EDGES_A_TASK
     for _ in range(rounds):
-        edges = checkpoint(_star(_star(edges, True), False))
+        edges = checkpoint(_star(_star(edges, True, tasks), False, tasks).coalesce(tasks))
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if now == state:
             break

@@ -396,7 +396,7 @@ def _verify(sets: DataFrame, percent: int) -> DataFrame:
     return rows.mapInArrow(run, "a long, b long, n long")
 
 
-def classes(docs: DataFrame, k: int = 3, percent: int = 90, chunk_sets: int = 1500, chunk_tokens: int = 1_500_000) -> DataFrame:
+def classes(docs: DataFrame, k: int = 3, percent: int = 90, chunk_sets: int = 6000, chunk_tokens: int = 1_500_000) -> DataFrame:
     """One row a document: doc_id, n_shingles, component_id and n_links (other sets that its set is linked with)."""
     small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
