@@ -149,7 +149,7 @@ def isotonic(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return u, np.repeat([v for v, _, _ in blocks], [int(c) for _, _, c in blocks])
 
 
-def _grow(bins: np.ndarray, g: np.ndarray, h: np.ndarray, width: int, depth: int, rate: float, ridge: float = 1.0, least: float = 5.0):
+def _grow(bins: np.ndarray, g: np.ndarray, h: np.ndarray, width: int, depth: int, rate: float, ridge: float = 2.0, least: float = 10.0):
     feature, cut, left, right, leaf = [], [], [], [], []
 
     def add(rows: np.ndarray, d: int) -> int:
