@@ -18,6 +18,14 @@ up AS (
   UNION ALL SELECT up.tag, up.k, up.dptag, o.ptag, o.pk, hops + 1 FROM up JOIN org o ON o.tag = up.atag AND o.k = up.ak WHERE o.ptag IS NOT NULL
 )"""
 
+#: Fanouts and root shares of the generator sweep.
+SHAPES = ((2, 0.4), (3, 0.1), (5, 0.4), (10, 1.0))
+
+
+def shaped(fanout: int, root_share: float) -> str:
+    return ORG.replace("// 3", f"// {fanout}").replace("0.4 *", f"{root_share} *")
+
+
 HTML = r"""
 clean AS (
   SELECT page_id AS doc, regexp_replace(regexp_replace(regexp_replace(html, '<!--.*?-->', '', 'gs'), '<![dD][^>]*>', '', 'g'), '(<script[^>]*>|<style[^>]*>).*?(</script>|</style>)', '\1\2', 'gs') AS t FROM pages
@@ -180,6 +188,15 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
     out["session_session"] = """WITH gaps AS (SELECT user_id, event_id, ts, epoch_us(ts) - lag(epoch_us(ts)) OVER w AS gap FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
       numbered AS (SELECT user_id, sum(CASE WHEN gap IS NULL OR gap > 21600000000 THEN 1 ELSE 0 END) OVER w AS o, sum(CASE WHEN gap IS NULL OR gap > 3600000000 THEN 1 ELSE 0 END) OVER w AS i FROM gaps WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))
       SELECT DISTINCT user_id AS doc, CAST(o AS BIGINT) AS outer_no, CAST(i AS BIGINT) AS inner_no FROM numbered"""
+    out["postings"] = """WITH lines AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS t, unnest(range(1, len(string_split(text, chr(10))) + 1)) AS line FROM documents),
+      words AS (SELECT doc_id, line, unnest(list_filter(string_split(t, ' '), lambda w: w <> '')) AS word, unnest(range(1, len(list_filter(string_split(t, ' '), lambda w: w <> '')) + 1)) AS i FROM lines),
+      numbered AS (SELECT *, 2 * line + row_number() OVER (PARTITION BY doc_id ORDER BY line, i) AS s FROM words)
+      SELECT word, doc_id AS doc, count(*) AS n, CAST(min(s) AS BIGINT) AS first FROM numbered GROUP BY word, doc_id"""
+    part = "SELECT CAST({f} AS BIGINT) AS fanout, CAST({r} AS DOUBLE) AS root_share, (WITH RECURSIVE {org} SELECT count(*) FROM up WHERE atag = 'manager' AND tag = 'department') AS n"
+    out["gen_sweep"] = " UNION ALL ".join(part.format(f=f, r=r, org=shaped(f, r)) for f, r in SHAPES)
+    out["edges_forest"] = org("SELECT o.tag, o.k, 1 + count(up.hops) AS level FROM org o LEFT JOIN up ON up.tag = o.tag AND up.k = o.k WHERE o.tag IN ('manager', 'department') GROUP BY o.tag, o.k")
+    href = "regexp_extract(d.tok, 'href\\s*=\\s*[\"'']?([^\"'' >]*)', 1)"
+    out["value_join"] = html(f"SELECT {href} AS href, count(*) AS n FROM nodes d WHERE d.tag = 'a' AND EXISTS (SELECT 1 FROM nodes a WHERE a.tag = 'li' AND {_INSIDE}) GROUP BY 1 HAVING count(*) > 1")
     for n in (10, 100, 1000):
         out[f"worst_chain_{n}"], out[f"worst_star_{n}"] = _worst("chain", n), _worst("star", n)
     return out

@@ -411,9 +411,9 @@ for _n in (10, 100, 1000):
     QUERIES[f"worst_star_{_n}"] = partial(_worst, shape="star", n=_n)
 
 
-def _counters(spark: SparkSession, sf_dir: str, algorithm: str, axis: str) -> DataFrame:
+def _counters(spark: SparkSession, sf_dir: str, algorithm: str, axis: str, **options) -> DataFrame:
     a, d = _both(_html(spark, sf_dir), "b", "p")
-    rows = kernel_pairs(a, d, algorithm, axis, metrics=True)
+    rows = kernel_pairs(a, d, algorithm, axis, metrics=True, **options)
     peak = F.col("measure").isin("height", "held_peak", "first_output")
     return rows.groupBy("measure").agg(F.when(F.first(peak), F.max("value")).otherwise(F.sum("value")).alias("value"))
 
@@ -423,6 +423,47 @@ for _algorithm in ("sweep_anc", "sweep_desc", "stack_desc", "stack_anc"):
         QUERIES[f"counters_{_algorithm}_{_short}"] = partial(_counters, algorithm=_algorithm, axis=_axis)
 
 
+QUERIES["counters_sweep_anc_lookahead"] = partial(_counters, algorithm="sweep_anc", axis="descendant", lookahead=True)
+QUERIES["counters_stack_anc_lazy"] = partial(_counters, algorithm="stack_anc", axis="descendant", eager_bottom=False)
+
+
+@query
+def postings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The inverted index of the texts, as occurrences by word and document."""
+    words = text.encode_text(table(spark, sf_dir, "documents"))["word"]
+    return text.postings(words).groupBy("word", "doc").agg(F.count(F.lit(1)).alias("n"), F.min("s").alias("first"))
+
+
+@query
+def gen_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Department pairs of forests of several fanouts and root shares."""
+    out = None
+    for fanout, share in oracle.SHAPES:
+        nodes = relational.org_forest(spark, sf_dir, fanout, share)
+        n = count_descendants(*_both(nodes, "manager", "department")).agg(F.sum("n").cast("long").alias("n"))
+        one = n.select(F.lit(fanout).cast("long").alias("fanout"), F.lit(share).alias("root_share"), "n")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query
+def edges_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same forest from its parent edges alone, one join a level: levels of managers and departments."""
+    edges = relational.org_edges(spark, sf_dir).where("tag in ('manager', 'department')")
+    code = lambda t, k: F.when(t == "department", k + (1 << 40)).otherwise(k)
+    ids = edges.select("tag", "k", code(F.col("tag"), F.col("k")).alias("id"), F.when(F.col("ptag").isNotNull(), code(F.col("ptag"), F.col("pk"))).alias("parent"))
+    return relational.encode_edges(ids, "id").select("tag", "k", F.col("level").cast("long").alias("level"))
+
+
+@query
+def value_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Links of list items that point to one target, within and across pages: structure first, then a join by value."""
+    nodes = _html(spark, sf_dir)
+    links = nodes.where("tag = 'a'").select(*REGION, F.element_at("attrs", "href").alias("href"))
+    inside = structural_join(_tag(nodes, "li"), links, how="right_semi").groupBy("href").agg(F.count(F.lit(1)).alias("n"))
+    return inside.where("n > 1")
+
+
 def _visited(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nodes that navigation visits in either direction, for a child edge and a descendant edge."""
     nodes = cut(baselines.with_parents(_org(spark, sf_dir)))
