@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from .common import byte_slices, mix64, small_batches, text_bytes
 
 UNIT_BYTES = 192
-CACHE_UNITS = 250_000
+CACHE_UNITS = 120_000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _MULT = np.uint64(0xD6E8FEB86659FD93)
 
@@ -112,9 +112,9 @@ class Lattice:
         self.chars = np.zeros(0, np.int64)  # code points of each unit
         self.node = np.zeros(0, np.int64)  # the first lattice node of each unit
         self.edge = np.zeros(1, np.int64)  # the first incoming edge of each node
-        self.cum = np.zeros(0, np.float64)
-        self.back = np.zeros(0, np.int64)
-        self.piece = np.zeros(0, np.int64)
+        self.cum = np.zeros(0, np.float32)
+        self.back = np.zeros(0, np.int32)
+        self.piece = np.zeros(0, np.int32)
 
     def _add(self, units: list[str]) -> None:
         """Forward filtering of new units, all side by side."""
@@ -173,9 +173,9 @@ class Lattice:
         self.chars = np.concatenate([self.chars, sizes])
         self.node = np.concatenate([self.node, first + np.arange(len(units)) + nodes_before])
         self.edge = np.concatenate([self.edge[:-1], edge + edges_before])
-        self.cum = np.concatenate([self.cum, cum])
-        self.back = np.concatenate([self.back, to - frm])
-        self.piece = np.concatenate([self.piece, pid])
+        self.cum = np.concatenate([self.cum, cum.astype(np.float32)])
+        self.back = np.concatenate([self.back, (to - frm).astype(np.int32)])
+        self.piece = np.concatenate([self.piece, pid.astype(np.int32)])
 
     def _units(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Lattice number of every unit, and the row of each."""
