@@ -162,16 +162,14 @@ def _blocks(docs: DataFrame, parts: int, fold: int, folder: str) -> None:
             body = np.ones(len(tokens), bool)
             body[first[1:] - 1] = False
             tokens[body], tokens[~body] = np.concatenate([x[2] for x in held]), END[0]
-            order_key = mix64(tokens) % np.uint64(parts)  # words are listed by part, then by hash
             words, sequence = np.unique(tokens, return_inverse=True)
             part = (mix64(words) % np.uint64(parts)).astype(np.int64)
-            order = np.argsort(part, kind="stable")
+            order = np.argsort(part, kind="stable")  # words are listed by part, then by hash
             place = np.empty(len(order), np.int64)
             place[order] = np.arange(len(order))
             words, sequence, part = words[order], place[sequence], part[order]
             train = np.bincount(sequence, np.repeat(folds != fold, lengths), len(words)).astype(np.uint32)
             cut = np.searchsorted(part, np.arange(parts + 1))
-            del order_key
             for p in range(parts):
                 a, b = cut[p], cut[p + 1]
                 if b > a:
