@@ -22,6 +22,7 @@ from pyspark.sql import functions as F  # noqa: E402
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 RUNS = int(os.environ.get("BENCH_RUNS", "3"))
+NODES = int(os.environ.get("BENCH_NODES", "6300000"))
 ALGORITHMS = ("level_window", "dyadic", "stack_desc", "stack_anc", "sweep_anc", "sweep_desc", "theta")
 
 
@@ -92,6 +93,16 @@ def main() -> None:
     timed("qs6_counts_only", lambda: count_descendants(of(org, "manager"), of(org, "employee")))
     for name in ("fk_child_customer_orders", "fk_desc_region_lineitem", "line_word", "day_event"):
         timed(name, lambda: workloads.QUERIES[name](spark, SF_DIR), 2)  # noqa: B023
+    # the reference's size: copies of the forest with shifted document ids, 6.3 million nodes
+    copies = -(-NODES // org.count())
+    wide = org.select(*REGION, "tag").crossJoin(F.broadcast(spark.range(copies).withColumnRenamed("id", "copy")))
+    wide = wide.withColumn("doc", F.col("doc") * copies + F.col("copy")).drop("copy")
+    wide.write.partitionBy("tag").parquet(f"{folder}/wide")
+    wide = spark.read.parquet(f"{folder}/wide")
+    for name in ("qs1", "qs3", "qs4", "qs5", "qs6"):
+        a, d, axis = workloads.ORG_EDGES[name]
+        for algorithm in ("level_window", "stack_desc"):
+            timed(f"wide_{name}_{algorithm}", lambda: structural_join(of(wide, a), of(wide, d), axis=axis, algorithm=algorithm), 2)  # noqa: B023
     print(json.dumps({"metric": "structural_join_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(SF_DIR.rstrip("/"))}), flush=True)
     spark.stop()
 
