@@ -342,6 +342,32 @@ def test_decontamination_cases(spark, odd, docs):
     assert decontaminate.report(odd.limit(0), bench).count() == 0
 
 
+def test_decontamination_in_another_case(spark):
+    item = "the señor said that ñandú and straße lie beyond every green hill of our quiet little land"
+    names = "Anna Bert Carl Dora Emil Frida Gustav Heinrich Ida Julius Kaufmann Ludwig Martha Nordpol"
+    numbers = "17 4 23 99 1 5 38 12 77 61 40 3 9 15"
+    bench = spark.createDataFrame([(1, item), (2, names), (3, numbers), (4, "Only Five Capital Words Here")], "item_id long, text string")
+    noise = long_text(40, 3)
+    other = " ".join(reversed(names.split())) + " " + " ".join(reversed(numbers.split()))
+    texts = [f"{noise} {item.upper()} {noise}", f"{noise} {names} {noise}", f"{noise} {numbers} {noise}", f"{noise} {other}", f"{noise} {names.lower()}", f"ONLY five capital words HERE {noise}", f"{noise} {' '.join(item.upper().split()[:12])} {noise}"]
+    out = {r["doc_id"]: r["items"] for r in decontaminate.report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), bench).collect()}
+    assert out == {0: "1", 1: "2", 2: "3", 3: "", 4: "2", 5: "4", 6: ""}
+
+
+def test_decontamination_finds_every_folded_ngram(spark, docs, data, local):
+    bench = spark.read.parquet(f"{data}/benchmark.parquet")
+    upper = spark.createDataFrame([*zip(local.doc_id.tolist(), local.text.str.upper(), strict=True)], "doc_id long, text string")
+    bare = lambda t: [re.sub(r"^[!\"'(),.:;?*-]{0,3}(?=.)|(?<=.)[!\"'(),.:;?*-]{0,3}$", "", w) for w in words(t.upper().lower())]
+    grams = lambda ws: {tuple(ws[i : i + 13]) for i in range(len(ws) - 12)}
+    want = defaultdict(set)
+    for r in bench.collect():
+        for g in grams(bare(r["text"])):
+            want[g].add(str(r["item_id"]))
+    out = {r["doc_id"]: set(r["items"].split(",")) for r in decontaminate.report(upper, bench).collect()}
+    pairs = {(d, i) for d, t in upper.collect() for g in grams(bare(t)) for i in want.get(g, ())}
+    assert pairs and all(i in out[d] for d, i in pairs)
+
+
 # -- 8
 
 

@@ -1,9 +1,11 @@
 """Benchmark decontamination by template canonicalisation.
 
-Numbers, capitalised names and units become typed placeholders, other words are lower-cased and trimmed. Windows of
-`width` template tokens (a shorter item is one window of its own length) with enough literal tokens are joined by hash; a
-joined window counts if the slots of document and item map one to one. A document is contaminated if it holds `run`
-consecutive windows' worth of an item, or all windows of a shorter one.
+Texts are read in two ways. As a template, numbers, capitalised names and units become typed placeholders (slots) and other
+words are case-folded and trimmed. As folded text, capitals are no slots, so a copy in another case is found too. Windows of
+`width` tokens (a shorter item is one window of its own length) with enough literal tokens are joined by hash; a joined window
+counts if the slots of document and item map one to one. A folded window with fewer literal tokens, as in an item of names or
+numbers, is joined by the values themselves. A document is contaminated if it holds `run` consecutive windows' worth of an
+item, or all windows of a shorter one, among its template windows or among all windows.
 
 The document side is filtered against the benchmark's distinct window hashes where there are at most `max_sent` of them
 (counted first); beyond that all document windows are shuffled to the join instead.
@@ -19,10 +21,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, byte_slices, fresh_prefix, mix64, small_batches, span_keys, trimmed_spans, word_key
+from .common import Words, byte_slices, fresh_prefix, mix64, small_batches, span_keys, text_bytes, trimmed_spans, word_key
 
 # Units that follow a number.
 UNITS = "km m cm mm mi ft in kg g mg lb oz s ms min h hr hours hour minutes seconds days day years year % percent usd eur dollars dollar euros euro miles meters metres feet pounds grams litres liters".split()
@@ -31,66 +34,114 @@ NUMBER, NAME, UNIT = (np.uint64(x) for x in (0xA11CE5, 0xB0B5, 0xC0FFEE))
 WIDTH, LITERALS, MIN_TOKENS, RUN = 8, 4, 5, 6
 
 
+TEMPLATE, FOLDED, VALUES = 0, 1, 3  # ways of reading; VALUES only tells the hashes of windows without slots apart
+KINDS, EVERY = (TEMPLATE, FOLDED), 9  # EVERY: the windows of all kinds together
+
+
+def case_folded(column: pa.Array) -> pa.Array:
+    """The texts with upper and lower case of all scripts made equal; no white space is added or lost."""
+    if isinstance(column, pa.ChunkedArray):
+        column = column.combine_chunks()
+    try:
+        return pc.replace_substring(pc.utf8_lower(pc.utf8_upper(column)), "ß", "ss")
+    except pa.ArrowInvalid:  # bytes that aren't UTF-8
+        rows = column.cast(pa.binary()).to_pylist()
+        return pa.array([None if x is None else x.decode("utf-8", "surrogateescape").upper().casefold().encode("utf-8", "surrogateescape") for x in rows], pa.binary())
+
+
+def _folded_keys(column: pa.Array, w: Words, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Keys of the case-folded words; folding seldom moves a byte, and where it does the folded words are cut anew."""
+    folded = case_folded(column)
+    raw, offsets = text_bytes(folded)
+    if len(raw) == len(w.raw) and np.array_equal(offsets, w.offsets):
+        moved = raw != w.raw
+        if not (moved & ((raw < 128) != (w.raw < 128))).any():
+            return span_keys(raw, a, b)
+    other = Words(folded)
+    return span_keys(other.raw, *trimmed_spans(other))
+
+
+class Layout:
+    """One way of reading a column: tokens, which are slots, what stands in the text, the first token of each row and the first word of each token."""
+
+    def __init__(self, token: np.ndarray, slot: np.ndarray, value: np.ndarray, first: np.ndarray, word: np.ndarray):
+        self.token, self.slot, self.value, self.first, self.word = token, slot, value, first, word
+
+
 class Template:
-    """Template tokens of a column: their hashes, which are slots, and the hash of what stands in the text."""
+    """The layouts of a column by kind."""
 
     def __init__(self, column: pa.Array):
         w = self.words = Words(column)
         a, b = trimmed_spans(w)
         raw = w.raw
-        self.value = span_keys(raw, a, b)
+        value = _folded_keys(column, w, a, b)
         first = raw[a] if len(a) else np.zeros(0, np.uint8)
         second = raw[np.minimum(a + 1, b - 1)] if len(a) else first
         digit = lambda c: (c >= 48) & (c <= 57)
         number = digit(first) | np.isin(first, np.frombuffer(b"$+#~<>=", np.uint8)) & digit(second)
         name = ~number & (first >= 65) & (first <= 90)
         after = np.concatenate([[False], number[:-1]]) if len(a) else number
-        unit = after & np.isin(self.value, _UNIT)
-        self.slot = number | name | unit
-        self.token = np.where(number, NUMBER, np.where(name, NAME, np.where(unit, UNIT, self.value)))
-
-
-def windows(t: Template, widths: list[int]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """For each width: the first word of every window with enough literal tokens, and the window's hash."""
-    row_end = np.repeat(t.words.first[1:], np.diff(t.words.first))
+        after[w.first[:-1][np.diff(w.first) > 0]] = False  # a number at the end of another row
+        unit = after & np.isin(value, _UNIT)
+        word = np.arange(len(value))
+        amount = np.where(number, NUMBER, np.where(unit, UNIT, value))
+        self.layout = {
+            TEMPLATE: Layout(np.where(name & ~unit, NAME, amount), number | name | unit, value, w.first, word),
+            FOLDED: Layout(amount, number | unit, value, w.first, word),
+        }
+
+
+def windows(t: Layout, kind: int, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first token of every usable window of a width, and the window's hash."""
+    n = len(t.token) - width + 1
+    if n <= 0:
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    row_end = np.repeat(t.first[1:], np.diff(t.first))
     literal = np.concatenate([[0], np.cumsum(~t.slot)])
-    for width in widths:
-        n = len(t.token) - width + 1
-        if n <= 0:
-            continue
-        h = np.full(n, np.uint64(width))
+    h = np.full(n, np.uint64(width + 64 * kind))
+    for k in range(width):
+        h = h * np.uint64(0xD6E8FEB86659FD93) + t.token[k : k + n]
+    inside = np.arange(n) + width <= row_end[:n]
+    enough = literal[width:] - literal[:n] >= min(LITERALS, width - 1)
+    if kind == FOLDED:
+        few = np.flatnonzero(inside & ~enough)
+        plain = np.full(len(few), np.uint64(width + 64 * VALUES))
         for k in range(width):
-            h = h * np.uint64(0xD6E8FEB86659FD93) + t.token[k : k + n]
-        ok = (np.arange(n) + width <= row_end[:n]) & (literal[width:] - literal[:n] >= min(LITERALS, width - 1))
-        at = np.flatnonzero(ok)
-        yield width, at, mix64(h[at])
+            plain = plain * np.uint64(0xD6E8FEB86659FD93) + t.value[few + k]
+        h[few] = plain
+        enough = inside
+    at = np.flatnonzero(inside & enough)
+    return at, mix64(h[at])
 
 
-def _slots(t: Template, at: int, width: int) -> list[int]:
+def _slots(t: Layout, at: int, width: int) -> list[int]:
     return [int(v) for v in t.value[at : at + width][t.slot[at : at + width]].view(np.int64)]
 
 
-def _rows(t: Template, ids: pa.Array, widths: list[int] | None, known: np.ndarray | None) -> Iterator[pa.RecordBatch]:
-    """Rows (id, row, width, at, hash, slots) of all windows, or of those with a known hash."""
-    first = t.words.first
-    if widths is None:  # an item shorter than WIDTH is one window
-        sizes = np.diff(first)
-        groups = [(WIDTH, sizes >= WIDTH)] + [(k, sizes == k) for k in range(MIN_TOKENS, WIDTH)]
-    else:
-        groups = [(k, None) for k in widths]
-    row = t.words.row_of_word()
-    for width, chosen in groups:
-        for _, at, h in windows(t, [width]):
-            keep = np.ones(len(at), bool) if known is None else known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h if len(known) else np.zeros(len(at), bool)
-            if chosen is not None:
-                keep = keep & chosen[row[at]]
-            at, h = at[keep], h[keep]
-            if len(at):
-                slots = [_slots(t, i, width) for i in at.tolist()]
-                yield pa.RecordBatch.from_pydict({"id": ids.take(pa.array(row[at])), "width": pa.array(np.full(len(at), width, np.int32)), "at": pa.array(at - first[row[at]]), "h": pa.array(h.view(np.int64)), "slots": pa.array(slots, pa.list_(pa.int64()))})
-
-
-def _window_table(df: DataFrame, key: str, widths: list[int] | None, known: np.ndarray | None) -> DataFrame:
+def _rows(t: Template, ids: pa.Array, widths: list[tuple[int, int]] | None, known: np.ndarray | None) -> Iterator[pa.RecordBatch]:
+    """Rows (id, kind, width, at, h, slots) of all windows of an item, or of a document's windows of the given (kind, width), with a known hash."""
+    # an item shorter than WIDTH is one window
+    for kind, width in widths if widths is not None else [(k, n) for k in KINDS for n in range(MIN_TOKENS, WIDTH + 1)]:
+        part = t.layout[kind]
+        at, h = windows(part, kind, width)
+        row = np.searchsorted(part.first, at, side="right") - 1
+        keep = np.ones(len(at), bool)
+        if known is not None:
+            keep = known[np.minimum(np.searchsorted(known, h), len(known) - 1)] == h if len(known) else ~keep
+        if widths is None:
+            sizes = np.diff(part.first)[row]
+            keep &= (sizes >= WIDTH) if width == WIDTH else (sizes == width)
+        at, h, row = at[keep], h[keep], row[keep]
+        if len(at):
+            slots = [_slots(part, i, width) for i in at.tolist()]
+            yield pa.RecordBatch.from_pydict({
+                "id": ids.take(pa.array(row)), "kind": pa.array(np.full(len(at), kind, np.int32)), "width": pa.array(np.full(len(at), width, np.int32)),
+                "at": pa.array(part.word[at] - t.words.first[row]), "h": pa.array(h.view(np.int64)), "slots": pa.array(slots, pa.list_(pa.int64())),
+            })
+
+
+def _window_table(df: DataFrame, key: str, widths: list[tuple[int, int]] | None, known: np.ndarray | None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in byte_slices(whole):
@@ -98,30 +149,36 @@ def _window_table(df: DataFrame, key: str, widths: list[int] | None, known: np.n
 
     small_batches(df.sparkSession)
     source = df.select(F.col(key).alias("id"), F.col("text").cast("string").alias("text"))
-    return source.mapInArrow(run, f"id {df.schema[key].dataType.simpleString()}, width int, at long, h long, slots array<bigint>")
+    return source.mapInArrow(run, f"id {df.schema[key].dataType.simpleString()}, kind int, width int, at long, h long, slots array<bigint>")
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", item: str = "item_id", max_sent: int = 1_000_000) -> DataFrame:
-    """(key, item, at, item_at): document windows with the template of an item window and consistent slots."""
+    """(key, item, kind, at, item_at): document windows that are item windows up to their slots, with consistent slots."""
     theirs = _window_table(benchmark, item, None, None)
     n = theirs.select("h").distinct().count()
-    widths = [r["width"] for r in theirs.select("width").distinct().orderBy("width").collect()]
+    widths = [(r["kind"], r["width"]) for r in theirs.select("kind", "width").distinct().orderBy("kind", "width").collect()]
     known = np.sort(np.array([r["h"] for r in theirs.select("h").distinct().collect()], np.int64).view(np.uint64)) if n <= max_sent else None
     mine = _window_table(docs, key, widths, known)
-    t = theirs.select(F.col("id").alias("item"), F.col("h").alias("ih"), F.col("at").alias("item_at"), F.col("slots").alias("item_slots"), F.col("width").alias("iw"))
-    joined = mine.join(t, (F.col("h") == F.col("ih")) & (F.col("width") == F.col("iw")))
+    t = theirs.select(F.col("id").alias("item"), F.col("h").alias("ih"), F.col("at").alias("item_at"), F.col("slots").alias("item_slots"), F.col("width").alias("iw"), F.col("kind").alias("ik"))
+    joined = mine.join(t, (F.col("h") == F.col("ih")) & (F.col("width") == F.col("iw")) & (F.col("kind") == F.col("ik")))
     pairs = F.size(F.array_distinct(F.arrays_zip("slots", "item_slots")))
     same = (F.size("slots") == F.size("item_slots")) & (pairs == F.size(F.array_distinct("slots"))) & (pairs == F.size(F.array_distinct("item_slots")))
-    return joined.where(same).select("id", "item", "at", "item_at")
+    return joined.where(same).select("id", "item", "kind", "at", "item_at")
+
+
+def _lines() -> Column:
+    """What a window counts for: its kind's own count and that of all kinds. Folded windows stand at all places, so theirs is the latter."""
+    return F.explode(F.when(F.col("kind") == TEMPLATE, F.array(F.lit(TEMPLATE), F.lit(EVERY))).otherwise(F.array(F.lit(EVERY)))).alias("line")
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", item: str = "item_id", run: int = RUN) -> DataFrame:
     """(id, items, n_windows) of documents that hold at least `run` windows of an item on one diagonal, or all of its windows."""
-    found = matches(docs, benchmark, key, item)
-    size = _window_table(benchmark, item, None, None).groupBy(F.col("id").alias("item")).agg(F.countDistinct("at").alias("all"))
-    on = found.groupBy("id", "item", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.countDistinct("item_at").alias("n"))
-    best = on.groupBy("id", "item").agg(F.max("n").alias("n"))
-    enough = best.join(size, "item").where(F.col("n") >= F.least(F.lit(run), F.col("all")))
+    found = matches(docs, benchmark, key, item).select("id", "item", "at", "item_at", _lines())
+    items = _window_table(benchmark, item, None, None).select(F.col("id").alias("item"), "at", _lines())
+    size = items.groupBy("item", "line").agg(F.countDistinct("at").alias("all"))
+    on = found.groupBy("id", "item", "line", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.countDistinct("item_at").alias("n"))
+    best = on.groupBy("id", "item", "line").agg(F.max("n").alias("n"))
+    enough = best.join(size, ["item", "line"]).where(F.col("n") >= F.least(F.lit(run), F.col("all"))).groupBy("id", "item").agg(F.max("n").alias("n"))
     return enough.groupBy("id").agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_set("item")), lambda x: x.cast("string"))).alias("items"), F.sum("n").cast("long").alias("n_windows"))
 
 
