@@ -240,6 +240,19 @@ def test_language_model(docs, local):
     assert sum(r["score"] for r in rows) > sum(r["base_score"] for r in rows)
 
 
+def test_language_model_trains_on_every_token(spark, monkeypatch):
+    rows = [(d, " ".join(f"w{d}x{k}" for k in range(30))) for d in range(40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    models, once = [], language_model._round
+    monkeypatch.setattr(language_model, "_round", lambda *a, **b: models.append((a[1], once(*a, **b))) or models[-1][1])
+    language_model.score_documents(df).collect()
+    learned = sum(np.abs(new.by_class - old.by_class).sum(1) > 0 for old, new in models)
+    for d, text in rows:
+        if zlib.crc32(str(d).encode()) % 10:
+            prev, skip = language_model.contexts(language_model.slot_of(np.append(common.Words(pa.array([text]), lower=True).hash, language_model.END)), np.array([0, 31]))
+            assert all((learned[r] > 0).all() for r in language_model.class_rows(prev, skip))
+
+
 def test_language_model_is_normalised():
     model = language_model.Model.start(np.arange(language_model.SLOTS, dtype=float))
     rng = np.random.default_rng(0)

@@ -9,9 +9,10 @@ share of the word among the training tokens of its slot, so the whole is normali
    are written once to the shared folder.
 2. The distinct words of all blocks meet by hash, are counted over the training documents, and the counts go back to the
    blocks. Slot totals are a table of SLOTS rows.
-3. Training starts from the unigram slot shares and makes `rounds` passes over the blocks: each task runs stochastic gradient
-   steps (Adagrad) on every `stride`-th token of all its training documents, another phase each round, and the weight
-   updates of all tasks are averaged row by row. What is sent is proportional to tasks; the model's size is fixed.
+3. Training starts from the unigram slot shares and deals the tokens of all training documents into `rounds` phases, by the
+   hash of their position: in a round each task runs stochastic gradient steps (Adagrad) on all its tokens of one phase, and
+   the weight updates of all tasks are averaged row by row. So every training token is trained on once. What is sent is
+   proportional to tasks; the model's size is fixed.
 4. Blocks meet their counts and are scored in batches.
 
 Cases: null or empty text is the end token alone. Rows with equal ids or texts are scored row by row. Null ids belong to the
@@ -239,6 +240,11 @@ def _slot_totals(counts: DataFrame) -> np.ndarray:
     return out.reshape(2, SLOTS).astype(np.float64)
 
 
+def phase_of(at: np.ndarray, phases: int) -> np.ndarray:
+    """The round in which the tokens at these positions of a block are trained on."""
+    return (mix64(at.astype(np.uint64)) % np.uint64(phases)).astype(np.int64)
+
+
 def _arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     first = np.frombuffer(batch.column("first")[i].as_py(), np.int64)
     sequence = np.frombuffer(batch.column("sequence")[i].as_py(), np.uint32)
@@ -246,8 +252,8 @@ def _arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.n
     return first, sequence, words
 
 
-def _round(blocks: DataFrame, model: Model, fold: int, phase: int, stride: int, rate: float) -> Model:
-    """One pass of all tasks from the same weights; their updates averaged row by row, weighted by visits."""
+def _round(blocks: DataFrame, model: Model, fold: int, phase: int, phases: int, rate: float) -> Model:
+    """The tokens of one phase, by all tasks from the same weights; their updates averaged row by row, weighted by visits."""
     shared = blocks.sparkSession.sparkContext.broadcast((model.by_class, model.by_member))
     chunks = 16
 
@@ -262,7 +268,7 @@ def _round(blocks: DataFrame, model: Model, fold: int, phase: int, stride: int,
                 prev, skip = contexts(slots, first)
                 train = np.repeat(np.array(batch.column("fold")[i].as_py()) != fold, np.diff(first))
                 at = np.flatnonzero(train)
-                at = at[mix64(at.astype(np.uint64)) % np.uint64(stride) == np.uint64(phase % stride)]
+                at = at[phase_of(at, phases) == phase]
                 train_on(local, slots[at], prev[at], skip[at], grads, used, rate)
         for t, (new, old) in enumerate(zip((local.by_class, local.by_member), start, strict=True)):
             if used[t].any():
@@ -293,7 +299,7 @@ def _round(blocks: DataFrame, model: Model, fold: int, phase: int, stride: int,
     return out
 
 
-def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int = 2, stride: int = 12, rate: float = 0.25) -> DataFrame:
+def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int = 2, rate: float = 0.25) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row of docs."""
     spark = docs.sparkSession
     small_batches(spark)
@@ -308,7 +314,7 @@ def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int
     slot_n, slot_v = _slot_totals(counts)
     model = Model.start(slot_n)
     for k in range(rounds if slot_n.any() else 0):
-        model = _round(blocks, model, fold, k, stride, rate / (1 + k))
+        model = _round(blocks, model, fold, k, rounds, rate / (1 + k))
     n_train, base_norm = int(slot_n.sum()), np.log10(slot_n.sum() + 0.1 * (slot_v.sum() + 1))
     slot_norm = np.log10(slot_n + 0.1 * (slot_v + 1))
     shared = spark.sparkContext.broadcast((model.by_class, model.by_member))
