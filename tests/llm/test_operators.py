@@ -381,6 +381,18 @@ def test_decontamination_finds_every_folded_ngram(spark, docs, data, local):
     assert pairs and all(i in out[d] for d, i in pairs)
 
 
+def test_decontamination_of_slots_of_other_lengths(spark):
+    before, after = "one day after lunch in the old garden near town", "sat down and began to read a very long book"
+    many = "{} met {} for {} near {} while {} slept and {} sang softly"
+    fill = lambda x: many.format(*[f"{a} {x}".strip() for a in ("Ada", "Ben", "7", "Rome", "Eve", "Ian")])
+    bench = spark.createDataFrame([(1, f"{before} then Alice {after}"), (2, "they ran 5 km and then rested for a while by the sea"), (3, fill("")), (4, f"{before} said Alice {after}")], "item_id long, text string")
+    noise = long_text(40, 5)
+    texts = [f"{before} then Mary Ann {after}", "they ran 12km and then rested for a while by the sea", fill("Jo Lee").replace("7 Jo Lee", "7 days"), f"{before} said Ludwig van Beethoven {after}", f"{' '.join(before.split()[:9])} {noise} {' '.join(after.split()[:9])}"]
+    df = spark.createDataFrame([(d, f"{noise} {x} {noise}") for d, x in enumerate(texts)], "doc_id long, text string")
+    out = {r["doc_id"]: set(r["items"].split(",")) for r in decontaminate.report(df, bench).collect()}
+    assert [d for d in out if str(d + 1) in out[d]] == [0, 1, 2, 3] and out[4] == {""}
+
+
 # -- 8
 
 

@@ -1,11 +1,13 @@
 """Benchmark decontamination by template canonicalisation.
 
-Texts are read in two ways. As a template, numbers, capitalised names and units become typed placeholders (slots) and other
-words are case-folded and trimmed. As folded text, capitals are no slots, so a copy in another case is found too. Windows of
+Texts are read in three ways. As a template, numbers, capitalised names and units become typed placeholders (slots) and other
+words are case-folded and trimmed. As folded text, capitals are no slots, so a copy in another case is found too. As a
+template of runs, neighbouring names are one slot, and so are a number's tokens and its unit, so their count may differ. Windows of
 `width` tokens (a shorter item is one window of its own length) with enough literal tokens are joined by hash; a joined window
 counts if the slots of document and item map one to one. A folded window with fewer literal tokens, as in an item of names or
 numbers, is joined by the values themselves. A document is contaminated if it holds `run` consecutive windows' worth of an
-item, or all windows of a shorter one, among its template windows or among all windows.
+item, or all windows of a shorter one, in either template or in all ways together. Windows add up over shifts (place in the document
+less place in the item) that differ by `DRIFT` at most, each place once: slots may differ in length in ways that runs don't fold.
 
 The document side is filtered against the benchmark's distinct window hashes where there are at most `max_sent` of them
 (counted first); beyond that all document windows are shuffled to the join instead.
@@ -31,11 +33,11 @@ from .common import Words, byte_slices, fresh_prefix, mix64, small_batches, span
 UNITS = "km m cm mm mi ft in kg g mg lb oz s ms min h hr hours hour minutes seconds days day years year % percent usd eur dollars dollar euros euro miles meters metres feet pounds grams litres liters".split()
 _UNIT = np.sort(np.array([word_key(w) for w in UNITS], np.uint64))
 NUMBER, NAME, UNIT = (np.uint64(x) for x in (0xA11CE5, 0xB0B5, 0xC0FFEE))
-WIDTH, LITERALS, MIN_TOKENS, RUN = 8, 4, 5, 6
+WIDTH, LITERALS, MIN_TOKENS, RUN, DRIFT = 8, 4, 5, 6, 8
 
 
-TEMPLATE, FOLDED, VALUES = 0, 1, 3  # ways of reading; VALUES only tells the hashes of windows without slots apart
-KINDS, EVERY = (TEMPLATE, FOLDED), 9  # EVERY: the windows of all kinds together
+TEMPLATE, FOLDED, RUNS, VALUES = 0, 1, 2, 3  # ways of reading; VALUES only tells the hashes of windows without slots apart
+KINDS, EVERY = (TEMPLATE, FOLDED, RUNS), 9  # EVERY: the windows of all kinds together
 
 
 def case_folded(column: pa.Array) -> pa.Array:
@@ -89,9 +91,24 @@ class Template:
         self.layout = {
             TEMPLATE: Layout(np.where(name & ~unit, NAME, amount), number | name | unit, value, w.first, word),
             FOLDED: Layout(amount, number | unit, value, w.first, word),
+            RUNS: _runs(name & ~unit, number | unit, value, w.first),
         }
 
 
+def _runs(name: np.ndarray, amount: np.ndarray, value: np.ndarray, first: np.ndarray) -> Layout:
+    """Each run of names of a row, and each run of numbers and units, as one token."""
+    slot = name | amount
+    head = np.ones(len(value), bool)
+    head[1:] = ~(name[1:] & name[:-1] | amount[1:] & amount[:-1])
+    head[first[:-1][np.diff(first) > 0]] = True
+    word = np.flatnonzero(head)
+    count = np.concatenate([[0], np.cumsum(head)])
+    if len(word):
+        place = np.arange(len(value)) - word[count[1:] - 1]
+        value = np.add.reduceat(value * (2 * place + 1).astype(np.uint64), word)
+    return Layout(np.where(name[word], NAME, np.where(amount[word], NUMBER, value)), slot[word], value, count[first], word)
+
+
 def windows(t: Layout, kind: int, width: int) -> tuple[np.ndarray, np.ndarray]:
     """The first token of every usable window of a width, and the window's hash."""
     n = len(t.token) - width + 1
@@ -120,11 +137,20 @@ def _slots(t: Layout, at: int, width: int) -> list[int]:
 
 
 def _rows(t: Template, ids: pa.Array, widths: list[tuple[int, int]] | None, known: np.ndarray | None) -> Iterator[pa.RecordBatch]:
-    """Rows (id, kind, width, at, h, slots) of all windows of an item, or of a document's windows of the given (kind, width), with a known hash."""
+    """Rows (id, kind, width, at, place, h, slots) of all windows of an item, or of a document's windows of the given (kind, width), with a known hash.
+
+    at counts words and place counts tokens, which differ in runs.
+    """
+    if known is not None:
+        lead = np.zeros(1 << 20, bool)
+        lead[known >> np.uint64(44)] = True
     # an item shorter than WIDTH is one window
     for kind, width in widths if widths is not None else [(k, n) for k in KINDS for n in range(MIN_TOKENS, WIDTH + 1)]:
         part = t.layout[kind]
         at, h = windows(part, kind, width)
+        if known is not None:
+            maybe = lead[h >> np.uint64(44)]
+            at, h = at[maybe], h[maybe]
         row = np.searchsorted(part.first, at, side="right") - 1
         keep = np.ones(len(at), bool)
         if known is not None:
@@ -137,7 +163,7 @@ def _rows(t: Template, ids: pa.Array, widths: list[tuple[int, int]] | None, know
             slots = [_slots(part, i, width) for i in at.tolist()]
             yield pa.RecordBatch.from_pydict({
                 "id": ids.take(pa.array(row)), "kind": pa.array(np.full(len(at), kind, np.int32)), "width": pa.array(np.full(len(at), width, np.int32)),
-                "at": pa.array(part.word[at] - t.words.first[row]), "h": pa.array(h.view(np.int64)), "slots": pa.array(slots, pa.list_(pa.int64())),
+                "at": pa.array(part.word[at] - t.words.first[row]), "place": pa.array(at - part.first[row]), "h": pa.array(h.view(np.int64)), "slots": pa.array(slots, pa.list_(pa.int64())),
             })
 
 
@@ -149,35 +175,41 @@ def _window_table(df: DataFrame, key: str, widths: list[tuple[int, int]] | None,
 
     small_batches(df.sparkSession)
     source = df.select(F.col(key).alias("id"), F.col("text").cast("string").alias("text"))
-    return source.mapInArrow(run, f"id {df.schema[key].dataType.simpleString()}, kind int, width int, at long, h long, slots array<bigint>")
+    return source.mapInArrow(run, f"id {df.schema[key].dataType.simpleString()}, kind int, width int, at long, place long, h long, slots array<bigint>")
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", item: str = "item_id", max_sent: int = 1_000_000) -> DataFrame:
-    """(key, item, kind, at, item_at): document windows that are item windows up to their slots, with consistent slots."""
+    """(key, item, kind, at, item_at, place, item_place): document windows that are item windows up to their slots, with consistent slots."""
     theirs = _window_table(benchmark, item, None, None)
     n = theirs.select("h").distinct().count()
     widths = [(r["kind"], r["width"]) for r in theirs.select("kind", "width").distinct().orderBy("kind", "width").collect()]
     known = np.sort(np.array([r["h"] for r in theirs.select("h").distinct().collect()], np.int64).view(np.uint64)) if n <= max_sent else None
     mine = _window_table(docs, key, widths, known)
-    t = theirs.select(F.col("id").alias("item"), F.col("h").alias("ih"), F.col("at").alias("item_at"), F.col("slots").alias("item_slots"), F.col("width").alias("iw"), F.col("kind").alias("ik"))
+    t = theirs.select(F.col("id").alias("item"), F.col("h").alias("ih"), F.col("at").alias("item_at"), F.col("place").alias("item_place"), F.col("slots").alias("item_slots"), F.col("width").alias("iw"), F.col("kind").alias("ik"))
     joined = mine.join(t, (F.col("h") == F.col("ih")) & (F.col("width") == F.col("iw")) & (F.col("kind") == F.col("ik")))
     pairs = F.size(F.array_distinct(F.arrays_zip("slots", "item_slots")))
     same = (F.size("slots") == F.size("item_slots")) & (pairs == F.size(F.array_distinct("slots"))) & (pairs == F.size(F.array_distinct("item_slots")))
-    return joined.where(same).select("id", "item", "kind", "at", "item_at")
+    return joined.where(same).select("id", "item", "kind", "at", "item_at", "place", "item_place")
 
 
-def _lines() -> Column:
-    """What a window counts for: its kind's own count and that of all kinds. Folded windows stand at all places, so theirs is the latter."""
-    return F.explode(F.when(F.col("kind") == TEMPLATE, F.array(F.lit(TEMPLATE), F.lit(EVERY))).otherwise(F.array(F.lit(EVERY)))).alias("line")
+def _lines(*columns: str) -> Column:
+    """What a window counts for: its template's own count, in tokens, and that of all kinds, in words. Folded windows stand at all
+    places, so theirs is the latter."""
+    line = lambda kind, names: F.struct(kind.alias("line"), *[F.col(n).alias(n.replace("place", "at")) for n in names])
+    all_kinds, own = line(F.lit(EVERY), columns), line(F.col("kind"), [c.replace("at", "place") for c in columns])
+    return F.inline(F.when(F.col("kind") == FOLDED, F.array(all_kinds)).otherwise(F.array(all_kinds, own)))
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", item: str = "item_id", run: int = RUN) -> DataFrame:
-    """(id, items, n_windows) of documents that hold at least `run` windows of an item on one diagonal, or all of its windows."""
-    found = matches(docs, benchmark, key, item).select("id", "item", "at", "item_at", _lines())
-    items = _window_table(benchmark, item, None, None).select(F.col("id").alias("item"), "at", _lines())
+    """(id, items, n_windows) of documents that hold at least `run` windows of an item on neighbouring diagonals, or all of its windows."""
+    found = matches(docs, benchmark, key, item).select("id", "item", _lines("at", "item_at"))
+    items = _window_table(benchmark, item, None, None).select(F.col("id").alias("item"), _lines("at"))
     size = items.groupBy("item", "line").agg(F.countDistinct("at").alias("all"))
-    on = found.groupBy("id", "item", "line", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.countDistinct("item_at").alias("n"))
-    best = on.groupBy("id", "item", "line").agg(F.max("n").alias("n"))
+    on = found.groupBy("id", "item", "line", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.collect_set("item_at").alias("theirs"), F.collect_set("at").alias("mine"))
+    band = on.select("id", "item", "line", "theirs", "mine", F.explode(F.sequence(F.col("shift") - DRIFT, F.col("shift"))).alias("band"))
+    distinct = lambda c: F.size(F.array_distinct(F.flatten(F.collect_list(c))))
+    near = band.groupBy("id", "item", "line", "band").agg(F.least(distinct("theirs"), distinct("mine")).alias("n"))
+    best = near.groupBy("id", "item", "line").agg(F.max("n").alias("n"))
     enough = best.join(size, ["item", "line"]).where(F.col("n") >= F.least(F.lit(run), F.col("all"))).groupBy("id", "item").agg(F.max("n").alias("n"))
     return enough.groupBy("id").agg(F.concat_ws(",", F.transform(F.array_sort(F.collect_set("item")), lambda x: x.cast("string"))).alias("items"), F.sum("n").cast("long").alias("n_windows"))
 
