@@ -93,9 +93,12 @@ def member_rows(prev: np.ndarray, skip: np.ndarray, cls: np.ndarray) -> list[np.
     return [cls, CLASSES + a.astype(np.int64), CLASSES + CELLS + b.astype(np.int64)]
 
 
-def _log_softmax(x: np.ndarray) -> np.ndarray:
+def _softmax(x: np.ndarray) -> np.ndarray:
+    """In place."""
     x -= x.max(1, keepdims=True)
-    return x - np.log(np.exp(x).sum(1, keepdims=True))
+    np.exp(x, out=x)
+    x /= (x @ np.ones(x.shape[1], x.dtype))[:, None]
+    return x
 
 
 def slot_log10(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray, batch: int = 8192) -> np.ndarray:
@@ -118,24 +121,31 @@ def train_on(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray
     """Adagrad steps on the given tokens; grads and used hold the squared-gradient sums and the visits of each row."""
 
     def step(table: int, rows: np.ndarray, g: np.ndarray) -> None:
-        order = np.argsort(rows, kind="stable")
-        u, start = np.unique(rows[order], return_index=True)
-        total = np.add.reduceat(g[order], start, axis=0)
-        grads[table][u] += total**2
+        order = np.argsort(rows.astype(np.uint16), kind="stable")  # 16 bits, which are sorted by radix
+        sorted_rows = rows[order]
+        start = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]]))
+        u = sorted_rows[start]
+        total = np.add.reduceat(g.take(order, 0), start, axis=0)
+        seen = grads[table].take(u, 0) + total * total
+        grads[table][u] = seen
         used[table][u] += np.diff(np.append(start, len(rows)))
-        (model.by_class, model.by_member)[table][u] -= rate * total / np.sqrt(grads[table][u] + 1.0)
+        (model.by_class, model.by_member)[table][u] -= rate * total / np.sqrt(seen + np.float32(1))
 
     for i in range(0, len(slots), batch):
         s, p, k = slots[i : i + batch], prev[i : i + batch], skip[i : i + batch]
         cls, me, at = s // MEMBERS, s % MEMBERS, np.arange(len(s))
         rows = class_rows(p, k)
-        x = np.exp(_log_softmax(model.by_class[0] + sum(model.by_class.take(r, 0) for r in rows)))
+        x = _softmax(model.by_class[0] + sum(model.by_class.take(r, 0) for r in rows))
         x[at, cls] -= 1
-        step(0, np.concatenate([np.zeros(len(s), np.int64), *rows]), np.concatenate([x] * 4))
+        step(0, np.zeros(1, np.int64), x.sum(0, keepdims=True))
+        used[0][0] += len(s) - 1
+        for r in rows:  # no two features share a row
+            step(0, r, x)
         rows = member_rows(p, k, cls)
-        y = np.exp(_log_softmax(sum(model.by_member.take(r, 0) for r in rows)))
+        y = _softmax(sum(model.by_member.take(r, 0) for r in rows))
         y[at, me] -= 1
-        step(1, np.concatenate(rows), np.concatenate([y] * 3))
+        for r in rows:
+            step(1, r, y)
 
 
 BLOCK = "kind int, part int, block long, words binary, counts binary, ids array<{0}>, fold array<int>, first binary, sequence binary, slots binary"
