@@ -240,17 +240,65 @@ def test_language_model(docs, local):
     assert sum(r["score"] for r in rows) > sum(r["base_score"] for r in rows)
 
 
-def test_language_model_trains_on_every_token(spark, monkeypatch):
-    rows = [(d, " ".join(f"w{d}x{k}" for k in range(30))) for d in range(40)]
-    df = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
-    models, once = [], language_model._round
-    monkeypatch.setattr(language_model, "_round", lambda *a, **b: models.append((a[1], once(*a, **b))) or models[-1][1])
-    language_model.score_documents(df).collect()
-    learned = sum(np.abs(new.by_class - old.by_class).sum(1) > 0 for old, new in models)
-    for d, text in rows:
-        if zlib.crc32(str(d).encode()) % 10:
-            prev, skip = language_model.contexts(language_model.slot_of(np.append(common.Words(pa.array([text]), lower=True).hash, language_model.END)), np.array([0, 31]))
-            assert all((learned[r] > 0).all() for r in language_model.class_rows(prev, skip))
+def test_language_model_equals_a_plain_one(spark):
+    """Training and scoring against dense sums over single tokens, in one part and in many."""
+    rows = [(d, " ".join(f"w{(d * k) % 17}" for k in range(1, 30 + d % 5))) for d in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    outs = [{r["doc_id"]: r["score"] for r in language_model.score_documents(df.repartition(parts)).collect()} for parts in (1, 5)]
+    assert outs[0] == pytest.approx(outs[1], rel=1e-6)  # however rows are dealt
+    tokens = {d: np.append(common.Words(pa.array([t]), lower=True).hash, language_model.END) for d, t in rows}
+    held = {d: zlib.crc32(str(d).encode()) % 10 == 0 for d in tokens}
+    count = Counter(x for d, ws in tokens.items() if not held[d] for x in ws.tolist())
+    slot_n, slot_v = np.zeros(language_model.SLOTS), np.zeros(language_model.SLOTS)
+    for x, n in count.items():
+        at = language_model.slot_of(np.array([x], np.uint64))
+        slot_n[at] += n
+        slot_v[at] += 1
+    model = language_model.Model.start(slot_n, language_model.table_bits(sum(count.values())))
+    seen = []  # (slot, prev, skip, held) of every token
+    for d, ws in tokens.items():
+        s = language_model.slot_of(ws)
+        seen += [(d, *x, held[d]) for x in zip(s.tolist(), *(y.tolist() for y in language_model.contexts(s, np.array([0, len(s)]))), strict=True)]
+    one = lambda v: np.array([v])
+    soft = lambda z: np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+
+    def logits(prev, skip, c):
+        rc, rm = model.class_rows(one(prev), one(skip)), model.member_rows(one(prev), one(skip), one(c))
+        return rc, rm, model.by_class[0] + sum(model.by_class[r[0]] for r in rc), sum(model.by_member[r[0]] for r in rm)
+
+    first = {}
+    for k in range(2):
+        want = [np.zeros(x.shape) for x in (model.by_class, model.by_member)]
+        got = [np.zeros(x.shape) for x in want]
+        for _, s, prev, skip, out_of in seen:
+            if not out_of:
+                c, m = divmod(s, language_model.MEMBERS)
+                rc, rm, x, y = logits(prev, skip, c)
+                for r in rc:
+                    want[0][r[0]] += soft(x)
+                    got[0][r[0], c] += 1
+                for r in rm[1:]:
+                    want[1][r[0]] += soft(y)
+                    got[1][r[0], m] += 1
+        prior = first.setdefault("prior", [x / np.maximum(x.sum(1, keepdims=True), 1e-9) for x in want])
+        moved = []
+        for w, top, o, e, q in zip((model.by_class, model.by_member), (1, language_model.CLASSES), got, want, prior, strict=True):
+            own = q * np.exp(w)
+            own /= np.maximum(own.sum(1, keepdims=True), 1e-9)
+            up = np.log((o + 150 * q + 1e-9) / (e + 150 * own + 1e-9)) * (0.5 if k else 0.6)
+            up[:top] = 0
+            moved.append((w + up).astype(np.float32))
+        model = language_model.Model(*moved, model.bits)
+    score = Counter()
+    for (d, s, prev, skip, _), x in zip(seen, [x for ws in tokens.values() for x in ws.tolist()], strict=True):
+        c, m = divmod(s, language_model.MEMBERS)
+        _, _, x_, y_ = logits(prev, skip, c)
+        score[d] += np.log10(soft(x_)[c] * soft(y_)[m] * (count[x] + 0.1) / (slot_n[s] + 0.1 * (slot_v[s] + 1)))
+    assert outs[0] == pytest.approx(dict(score), rel=1e-4)
+
+
+def test_language_model_tables_grow():
+    assert [language_model.table_bits(n) for n in (0, 10**5, 4 * 10**6, 4 * 10**9)] == [10, 12, 13, 17]
 
 
 def test_language_model_is_normalised():

@@ -7,14 +7,19 @@ share of the word among the training tokens of its slot, so the whole is normali
 
 1. Each task turns its documents into blocks: the block's distinct words, and every token as a number in that list. Blocks
    are written once to the shared folder.
-2. The distinct words of all blocks meet by hash, are counted over the training documents, and the counts go back to the
-   blocks. Slot totals are a table of SLOTS rows.
-3. Training starts from the unigram slot shares and deals the tokens of all training documents into `rounds` phases, by the
-   hash of their position: in a round each task runs stochastic gradient steps (Adagrad) on all its tokens of one phase, and
-   the weight updates of all tasks are averaged row by row. So every training token is trained on once. What is sent is
-   proportional to tasks; the model's size is fixed.
+2. The distinct words of all blocks meet by hash, in parts of bounded input bytes, are counted over the training documents,
+   and the counts go back to the blocks. Slot totals are a table of SLOTS rows.
+3. The hashed tables grow as the cube root of the training tokens. Training is full-batch: in every round each training
+   token adds to the gradient at the same weights, which is what a feature saw less what the model expects of it; sums over
+   all tasks move each weight by a damped, regularised log ratio of the two. In the first round the weights are zero but for
+   the unigram biases, so the expectations are closed forms of the counts and need no softmax. Sums don't depend on how rows
+   are dealt to tasks (but for rounding). Equal contexts of a block are computed once.
 4. Blocks meet their counts and are scored in batches.
 
+A task of a round covers at least PER_MODEL times the model's bytes of blocks where that leaves work for all cores, so what is
+sent stays a fixed share of the input. The model itself goes through the driver as a broadcast: 6 MB for 4 million
+training tokens, 80 MB for 4 billion.
+
 Cases: null or empty text is the end token alone. Rows with equal ids or texts are scored row by row. Null ids belong to the
 held-out fold. If no row is for training, counts are 0 and N = 0. An empty table gives an empty result. Other columns aren't
 read.
@@ -36,9 +41,12 @@ from .common import Words, byte_slices, id_remainder, mix64, shared_folder, smal
 
 CLASSES, MEMBERS = 32, 64
 SLOTS = CLASSES * MEMBERS
-PAIRS, CELLS = 8192, 8192
+CELLS_PER_ROOT, LEAST_CELLS = 48, 1024
+PRIOR = 150.0
 END = mix64(np.array([0xE0D], np.uint64))
 BLOCK_BYTES = 12 << 20
+PART_BYTES = 128 << 20
+PER_MODEL = 4
 CHUNKS = 8
 LN10 = np.log(10.0)
 
@@ -47,27 +55,43 @@ def slot_of(hashes: np.ndarray) -> np.ndarray:
     return (hashes >> np.uint64(53)).astype(np.int64)
 
 
+def table_bits(tokens: int) -> int:
+    """log2 of the rows of each hashed table."""
+    return max(int(np.ceil(np.log2(max(CELLS_PER_ROOT * tokens ** (1 / 3), LEAST_CELLS)))), 1)
+
+
 @dataclass
 class Model:
-    """Class weights by feature row and member weights by (feature, class) row."""
+    """Class weights by feature row and member weights by (feature, class) row; hashed tables have 2 ** bits rows."""
 
     by_class: np.ndarray
     by_member: np.ndarray
+    bits: int
 
     @classmethod
-    def start(cls, slot_counts: np.ndarray) -> Model:
+    def start(cls, slot_counts: np.ndarray, bits: int = 13) -> Model:
         """The model that gives every slot its smoothed share."""
         share = (slot_counts + 0.5).reshape(CLASSES, MEMBERS)
-        by_class = np.zeros((1 + 2 * (SLOTS + 1) + PAIRS, CLASSES), np.float32)
+        by_class = np.zeros((1 + 2 * (SLOTS + 1) + (1 << bits), CLASSES), np.float32)
         by_class[0] = np.log(share.sum(1) / share.sum())
-        by_member = np.zeros((CLASSES + 2 * CELLS, MEMBERS), np.float32)
+        by_member = np.zeros((CLASSES + (2 << bits), MEMBERS), np.float32)
         by_member[:CLASSES] = np.log(share / share.sum(1, keepdims=True))
-        return cls(by_class, by_member)
+        return cls(by_class, by_member, bits)
+
+    def class_rows(self, prev: np.ndarray, skip: np.ndarray) -> list[np.ndarray]:
+        pair = mix64((prev * (SLOTS + 1) + skip).astype(np.uint64)) >> np.uint64(64 - self.bits)
+        return [1 + prev, 2 + SLOTS + skip, 3 + 2 * SLOTS + pair.astype(np.int64)]
+
+    def member_rows(self, prev: np.ndarray, skip: np.ndarray, cls: np.ndarray) -> list[np.ndarray]:
+        a = mix64((prev * CLASSES + cls).astype(np.uint64)) >> np.uint64(64 - self.bits)
+        b = mix64((skip * CLASSES + cls + (1 << 40)).astype(np.uint64)) >> np.uint64(64 - self.bits)
+        return [cls, CLASSES + a.astype(np.int64), CLASSES + (1 << self.bits) + b.astype(np.int64)]
+
+    def class_logits(self, prev: np.ndarray, skip: np.ndarray) -> np.ndarray:
+        return self.by_class[0] + sum(self.by_class.take(r, 0) for r in self.class_rows(prev, skip))
 
-    def save(self) -> bytes:
-        out = io.BytesIO()
-        np.savez(out, c=self.by_class, m=self.by_member)
-        return out.getvalue()
+    def member_logits(self, prev: np.ndarray, skip: np.ndarray, cls: np.ndarray) -> np.ndarray:
+        return sum(self.by_member.take(r, 0) for r in self.member_rows(prev, skip, cls))
 
 
 def contexts(slots: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -82,70 +106,103 @@ def contexts(slots: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return prev, skip
 
 
-def class_rows(prev: np.ndarray, skip: np.ndarray) -> list[np.ndarray]:
-    pair = mix64((prev * (SLOTS + 1) + skip).astype(np.uint64)) >> np.uint64(51)
-    return [1 + prev, 2 + SLOTS + skip, 3 + 2 * SLOTS + pair.astype(np.int64)]
+def _class_key(prev: np.ndarray, skip: np.ndarray) -> np.ndarray:
+    return prev * (SLOTS + 1) + skip
 
 
-def member_rows(prev: np.ndarray, skip: np.ndarray, cls: np.ndarray) -> list[np.ndarray]:
-    a = mix64((prev * CLASSES + cls).astype(np.uint64)) >> np.uint64(51)
-    b = mix64((skip * CLASSES + cls + (1 << 40)).astype(np.uint64)) >> np.uint64(51)
-    return [cls, CLASSES + a.astype(np.int64), CLASSES + CELLS + b.astype(np.int64)]
+def _member_key(prev: np.ndarray, skip: np.ndarray, cls: np.ndarray) -> np.ndarray:
+    """Ascends by the word before, then by class, so that equal rows of that feature are neighbours."""
+    return (prev * CLASSES + cls) * (SLOTS + 1) + skip
 
 
-def _softmax(x: np.ndarray) -> np.ndarray:
-    """In place."""
-    x -= x.max(1, keepdims=True)
-    np.exp(x, out=x)
-    x /= (x @ np.ones(x.shape[1], x.dtype))[:, None]
-    return x
+def _split_member(key: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    rest, skip = np.divmod(key, SLOTS + 1)
+    prev, cls = np.divmod(rest, CLASSES)
+    return prev, skip, cls
+
+
+def _norms(logits: np.ndarray) -> np.ndarray:
+    top = logits.max(1, keepdims=True)
+    logits -= top
+    return top[:, 0] + np.log(np.exp(logits, out=logits) @ np.ones(logits.shape[1], logits.dtype))
 
 
 def slot_log10(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray, batch: int = 8192) -> np.ndarray:
-    """log10 P(slot | context) of each token."""
-    out = np.empty(len(slots))
-    for i in range(0, len(slots), batch):
-        s, p, k = slots[i : i + batch], prev[i : i + batch], skip[i : i + batch]
-        cls, me = s // MEMBERS, s % MEMBERS
-        x = model.by_class[0] + sum(model.by_class.take(r, 0) for r in class_rows(p, k))
-        y = sum(model.by_member.take(r, 0) for r in member_rows(p, k, cls))
-        at = np.arange(len(s))
-        for z, t in ((x, cls), (y, me)):
-            top = z.max(1)
-            part = z[at, t] - top - np.log(np.exp(z - top[:, None]).sum(1))
-            out[i : i + batch] = part if z is x else out[i : i + batch] + part
+    """log10 P(slot | context) of each token; the normaliser of equal contexts is computed once."""
+    cls, me = slots // MEMBERS, slots % MEMBERS
+    out = np.zeros(len(slots))
+    keys, back = np.unique(_class_key(prev, skip), return_inverse=True)
+    norm = [_norms(model.class_logits(*np.divmod(keys[i : i + batch], SLOTS + 1))) for i in range(0, len(keys), batch)]
+    out -= np.concatenate(norm)[back] if norm else 0.0
+    keys, back = np.unique(_member_key(prev, skip, cls), return_inverse=True)
+    norm = [_norms(model.member_logits(*_split_member(keys[i : i + batch]))) for i in range(0, len(keys), batch)]
+    out -= np.concatenate(norm)[back] if norm else 0.0
+    out += model.by_class[0, cls]
+    for r in model.class_rows(prev, skip):
+        out += model.by_class[r, cls]
+    for r in model.member_rows(prev, skip, cls):
+        out += model.by_member[r, me]
     return out / LN10
 
 
-def train_on(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray, grads: list[np.ndarray], used: list[np.ndarray], rate: float, batch: int = 2048) -> None:
-    """Adagrad steps on the given tokens; grads and used hold the squared-gradient sums and the visits of each row."""
-
-    def step(table: int, rows: np.ndarray, g: np.ndarray) -> None:
-        order = np.argsort(rows.astype(np.uint16), kind="stable")  # 16 bits, which are sorted by radix
-        sorted_rows = rows[order]
-        start = np.flatnonzero(np.concatenate([[True], sorted_rows[1:] != sorted_rows[:-1]]))
-        u = sorted_rows[start]
-        total = np.add.reduceat(g.take(order, 0), start, axis=0)
-        seen = grads[table].take(u, 0) + total * total
-        grads[table][u] = seen
-        used[table][u] += np.diff(np.append(start, len(rows)))
-        (model.by_class, model.by_member)[table][u] -= rate * total / np.sqrt(seen + np.float32(1))
-
-    for i in range(0, len(slots), batch):
-        s, p, k = slots[i : i + batch], prev[i : i + batch], skip[i : i + batch]
-        cls, me, at = s // MEMBERS, s % MEMBERS, np.arange(len(s))
-        rows = class_rows(p, k)
-        x = _softmax(model.by_class[0] + sum(model.by_class.take(r, 0) for r in rows))
-        x[at, cls] -= 1
-        step(0, np.zeros(1, np.int64), x.sum(0, keepdims=True))
-        used[0][0] += len(s) - 1
-        for r in rows:  # no two features share a row
-            step(0, r, x)
-        rows = member_rows(p, k, cls)
-        y = _softmax(sum(model.by_member.take(r, 0) for r in rows))
-        y[at, me] -= 1
+def seen(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray, out: list[np.ndarray]) -> None:
+    """Add to out what the features of these tokens saw: by class, by member, and by (member row, class)."""
+    cls, me = slots // MEMBERS, slots % MEMBERS
+    for t, rows, column, width in ((0, model.class_rows(prev, skip), cls, CLASSES), (1, model.member_rows(prev, skip, cls)[1:], me, MEMBERS)):
         for r in rows:
-            step(1, r, y)
+            out[t] += np.bincount(r * width + column, minlength=out[t].size).reshape(out[t].shape)
+    for r in model.member_rows(prev, skip, cls)[1:]:
+        out[2] += np.bincount(r * CLASSES + cls, minlength=out[2].size).reshape(out[2].shape)
+
+
+def _runs(rows: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Neighbours of one row added up."""
+    start = np.flatnonzero(np.concatenate([[True], rows[1:] != rows[:-1]]))
+    return (rows[start], np.add.reduceat(x, start, axis=0)) if len(start) < len(rows) else (rows, x)
+
+
+def _add_rows(out: np.ndarray, rows: np.ndarray, x: np.ndarray) -> None:
+    """out[rows] += x, where rows repeat."""
+    rows, x = _runs(rows, x)
+    order = np.argsort(rows.astype(np.uint16) if len(out) <= 1 << 16 else rows, kind="stable")  # 16 bits are sorted by radix
+    rows, x = _runs(rows[order], x.take(order, 0))
+    out[rows] += x
+
+
+def expected(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray, out: list[np.ndarray], batch: int = 4096) -> None:
+    """Add to out what the model expects the features of these tokens to see, by class and by member."""
+
+    def shares(logits: np.ndarray, n: np.ndarray) -> np.ndarray:
+        logits -= logits.max(1, keepdims=True)
+        np.exp(logits, out=logits)
+        logits *= (n / (logits @ np.ones(logits.shape[1], logits.dtype)))[:, None].astype(np.float32)
+        return logits
+
+    keys, n = np.unique(_class_key(prev, skip), return_counts=True)
+    for i in range(0, len(keys), batch):
+        p, k = np.divmod(keys[i : i + batch], SLOTS + 1)
+        x = shares(model.class_logits(p, k), n[i : i + batch])
+        for r in model.class_rows(p, k):
+            _add_rows(out[0], r, x)
+    keys, n = np.unique(_member_key(prev, skip, slots // MEMBERS), return_counts=True)
+    for i in range(0, len(keys), batch):
+        p, k, c = _split_member(keys[i : i + batch])
+        y = shares(model.member_logits(p, k, c), n[i : i + batch])
+        for r in model.member_rows(p, k, c)[1:]:
+            _add_rows(out[1], r, y)
+
+
+def _moved(weights: np.ndarray, first: int, saw: np.ndarray, expects: np.ndarray, prior: np.ndarray, rate: float) -> np.ndarray:
+    """Weights moved by rate times the log ratio of what features saw to what was expected; rows before `first` are biases.
+
+    Both sides get PRIOR pseudo-observations: spread as the start model has them on one side, as the weights alone would
+    spread them on the other, which draws weights to zero.
+    """
+    own = prior * np.exp(weights)
+    own /= np.maximum(own.sum(1, keepdims=True), 1e-9)
+    up = np.log((saw + PRIOR * prior + 1e-9) / (expects + PRIOR * own + 1e-9))
+    up[:first] = 0
+    return (weights + rate * up).astype(np.float32)
 
 
 BLOCK = "kind int, part int, block long, words binary, counts binary, ids array<{0}>, fold array<int>, first binary, sequence binary, slots binary"
@@ -201,7 +258,7 @@ def _blocks(docs: DataFrame, parts: int, fold: int, folder: str) -> None:
     docs.mapInArrow(run, schema).write.option("compression", "zstd").parquet(folder)
 
 
-def _count(blocks: DataFrame) -> DataFrame:
+def _count(blocks: DataFrame, parts: int) -> DataFrame:
     """(part, block, counts) with global training counts, and with a null block the totals of a chunk (part) of the slots."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -229,7 +286,7 @@ def _count(blocks: DataFrame) -> DataFrame:
             yield from close()
 
     source = blocks.where(F.col("kind") == 0).select("part", "block", "words", "counts")
-    return source.repartition("part").sortWithinPartitions("part").mapInArrow(run, "part int, block long, counts binary")
+    return source.repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "part int, block long, counts binary")
 
 
 def _slot_totals(counts: DataFrame) -> np.ndarray:
@@ -250,11 +307,6 @@ def _slot_totals(counts: DataFrame) -> np.ndarray:
     return out.reshape(2, SLOTS).astype(np.float64)
 
 
-def phase_of(at: np.ndarray, phases: int) -> np.ndarray:
-    """The round in which the tokens at these positions of a block are trained on."""
-    return (mix64(at.astype(np.uint64)) % np.uint64(phases)).astype(np.int64)
-
-
 def _arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     first = np.frombuffer(batch.column("first")[i].as_py(), np.int64)
     sequence = np.frombuffer(batch.column("sequence")[i].as_py(), np.uint32)
@@ -262,72 +314,87 @@ def _arrays(batch: pa.RecordBatch, i: int) -> tuple[np.ndarray, np.ndarray, np.n
     return first, sequence, words
 
 
-def _round(blocks: DataFrame, model: Model, fold: int, phase: int, phases: int, rate: float) -> Model:
-    """The tokens of one phase, by all tasks from the same weights; their updates averaged row by row, weighted by visits."""
-    shared = blocks.sparkSession.sparkContext.broadcast((model.by_class, model.by_member))
-    chunks = 16
+def _summed(blocks: DataFrame, fold: int, tasks: int, shapes: list[tuple[int, int]], add) -> list[np.ndarray]:
+    """Tables of the given shapes, to which `add(tables, slots, prev, skip)` adds for the training tokens of each block."""
+    rows = [max(1, (1 << 18) // w) for _, w in shapes]  # about 1 MB of sums a row
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        start = shared.value
-        local = Model(start[0].copy(), start[1].copy())
-        grads, used = [np.zeros_like(x) for x in start], [np.zeros(len(x)) for x in start]
+        tables, some = [np.zeros(x, np.float64) for x in shapes], False
         for batch in batches:
             for i in range(batch.num_rows):
                 first, sequence, words = _arrays(batch, i)
                 slots = words[sequence]
                 prev, skip = contexts(slots, first)
-                train = np.repeat(np.array(batch.column("fold")[i].as_py()) != fold, np.diff(first))
-                at = np.flatnonzero(train)
-                at = at[phase_of(at, phases) == phase]
-                train_on(local, slots[at], prev[at], skip[at], grads, used, rate)
-        for t, (new, old) in enumerate(zip((local.by_class, local.by_member), start, strict=True)):
-            if used[t].any():
-                delta = (new - old) * used[t][:, None]
-                for c, rows in enumerate(np.array_split(np.arange(len(old)), chunks)):
-                    yield pa.RecordBatch.from_pydict({"key": pa.array([t * chunks + c], pa.int32()), "delta": pa.array([delta[rows].astype(np.float32).tobytes()], pa.binary()), "used": pa.array([used[t][rows].tobytes()], pa.binary())})
-
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums: dict[int, list] = {}
+                at = np.flatnonzero(np.repeat(np.array(batch.column("fold")[i].as_py()) != fold, np.diff(first)))
+                if len(at):
+                    some = True
+                    add(tables, slots[at], prev[at], skip[at])
+        for t, x in enumerate(tables if some else []):
+            for c in range(0, len(x), rows[t]):
+                yield pa.RecordBatch.from_pydict({"key": pa.array([t << 32 | c], pa.int64()), "sums": pa.array([x[c : c + rows[t]].astype(np.float32).tobytes()], pa.binary())})
+
+    def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
         for batch in batches:
-            for k, d, u in zip(*(batch.column(c).to_pylist() for c in ("key", "delta", "used")), strict=True):
-                old = sums.setdefault(k, [0.0, 0.0])
-                old[0] = old[0] + np.frombuffer(d, np.float32).astype(np.float64)
-                old[1] = old[1] + np.frombuffer(u, np.float64)
-        for k, (d, u) in sums.items():
-            mean = d.reshape(len(u), -1) / np.maximum(u, 1)[:, None]
-            yield pa.RecordBatch.from_pydict({"key": pa.array([k], pa.int32()), "delta": pa.array([mean.astype(np.float32).tobytes()], pa.binary())})
-
-    source = blocks.where(F.col("kind") == 1).select("fold", "first", "sequence", "slots")
-    updates = source.mapInArrow(run, "key int, delta binary, used binary").repartition(chunks, "key").mapInArrow(add, "key int, delta binary")
-    out = Model(model.by_class.copy(), model.by_member.copy())
-    for r in updates.collect():  # 2 * chunks rows that make up one model
-        t, c = divmod(r["key"], chunks)
-        table = (out.by_class, out.by_member)[t]
-        rows = np.array_split(np.arange(len(table)), chunks)[c]
-        table[rows] += np.frombuffer(r["delta"], np.float32).reshape(len(rows), -1)
-    shared.destroy()
+            for k, b in zip(batch.column("key").to_pylist(), batch.column("sums").to_pylist(), strict=True):
+                sums[k] = sums.get(k, 0) + np.frombuffer(b, np.float32).astype(np.float64)
+        for k, x in sums.items():
+            yield pa.RecordBatch.from_pydict({"key": pa.array([k], pa.int64()), "sums": pa.array([x.astype(np.float32).tobytes()], pa.binary())})
+
+    source = blocks.where(F.col("kind") == 1).select("fold", "first", "sequence", "slots").coalesce(tasks)
+    parts = source.mapInArrow(run, "key long, sums binary").repartition("key").mapInArrow(total, "key long, sums binary")
+    out = [np.zeros(x, np.float32) for x in shapes]
+    for r in parts.collect():  # the rows of one model
+        t, c = r["key"] >> 32, r["key"] & 0xFFFFFFFF
+        x = np.frombuffer(r["sums"], np.float32).reshape(-1, shapes[t][1])
+        out[t][c : c + len(x)] = x
     return out
 
 
-def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int = 2, rate: float = 0.25) -> DataFrame:
+def train(blocks: DataFrame, slot_n: np.ndarray, fold: int, rounds: int, text_bytes: int) -> Model:
+    """Full-batch gradient rounds over the training tokens of all blocks."""
+    model = Model.start(slot_n, table_bits(int(slot_n.sum())))
+    if not slot_n.any() or not rounds:
+        return model
+    size = [model.by_class.shape, model.by_member.shape]
+    context = blocks.sparkSession.sparkContext
+    tasks = max(context.defaultParallelism, text_bytes // (PER_MODEL * (model.by_class.nbytes + model.by_member.nbytes)))
+    weights = Model(np.zeros((0, CLASSES), np.float32), np.zeros((0, MEMBERS), np.float32), model.bits)  # only its hashing is used
+    saw_class, saw_member, members_of = _summed(blocks, fold, tasks, [*size, (size[1][0], CLASSES)], lambda tables, *tokens: seen(weights, *tokens, tables))
+    by_class = np.exp(model.by_class[:1].astype(np.float64))
+    prior_class = np.repeat(by_class / by_class.sum(), size[0][0], 0)
+    expects_member = members_of @ np.exp(model.by_member[:CLASSES].astype(np.float64))
+    prior_member = expects_member / np.maximum(expects_member.sum(1, keepdims=True), 1e-9)
+    expects = [saw_class.sum(1, keepdims=True) * prior_class, expects_member]
+    for k in range(rounds):
+        if k:
+            shared = context.broadcast((model.by_class, model.by_member, model.bits))
+            expects = _summed(blocks, fold, tasks, size, lambda tables, *tokens: expected(Model(*shared.value), *tokens, tables))  # noqa: B023
+            shared.destroy()
+        rate = 0.5 if k else 0.6
+        # the biases' prior rows aren't used, as biases stay
+        model = Model(_moved(model.by_class, 1, saw_class, expects[0], prior_class, rate), _moved(model.by_member, CLASSES, saw_member, expects[1], prior_member, rate), model.bits)
+    return model
+
+
+def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int = 2) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of every row of docs."""
     spark = docs.sparkSession
     small_batches(spark)
     kind = docs.schema["doc_id"].dataType.simpleString()
     folder = shared_folder(spark)
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     source = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"), id_remainder(F.col("doc_id"), folds).alias("fold"))
-    _blocks(source, parts, fold, f"{folder}/blocks")
+    size = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    shuffle = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    _blocks(source, max(shuffle, -(-size // PART_BYTES)), fold, f"{folder}/blocks")
     blocks = spark.read.schema(BLOCK.format(kind)).parquet(f"{folder}/blocks")
-    _count(blocks).write.option("compression", "zstd").parquet(f"{folder}/counts")
+    _count(blocks, max(shuffle, -(-size // PART_BYTES))).write.option("compression", "zstd").parquet(f"{folder}/counts")
     counts = spark.read.schema("part int, block long, counts binary").parquet(f"{folder}/counts")
     slot_n, slot_v = _slot_totals(counts)
-    model = Model.start(slot_n)
-    for k in range(rounds if slot_n.any() else 0):
-        model = _round(blocks, model, fold, k, rounds, rate / (1 + k))
+    model = train(blocks, slot_n, fold, rounds, size)
     n_train, base_norm = int(slot_n.sum()), np.log10(slot_n.sum() + 0.1 * (slot_v.sum() + 1))
     slot_norm = np.log10(slot_n + 0.1 * (slot_v + 1))
-    shared = spark.sparkContext.broadcast((model.by_class, model.by_member))
+    shared = spark.sparkContext.broadcast((model.by_class, model.by_member, model.bits))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         net, parts_of, last = Model(*shared.value), [], None
@@ -357,5 +424,5 @@ def score_documents(docs: DataFrame, folds: int = 10, fold: int = 0, rounds: int
     empty = F.lit(None)
     mine = counts.where(F.col("block").isNotNull()).select("block", F.lit(0).alias("kind"), "part", "counts", empty.cast(f"array<{kind}>").alias("ids"), empty.cast("array<int>").alias("fold"), *[empty.cast("binary").alias(c) for c in ("first", "sequence", "slots")])
     rest = blocks.where(F.col("kind") == 1).select("block", "kind", F.lit(0).alias("part"), "counts", "ids", "fold", "first", "sequence", "slots")
-    together = mine.unionByName(rest).repartition("block").sortWithinPartitions("block", "kind", "part")
+    together = mine.unionByName(rest).repartition(max(shuffle, -(-size // BLOCK_BYTES)), "block").sortWithinPartitions("block", "kind", "part")
     return together.mapInArrow(run, f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
