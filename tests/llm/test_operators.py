@@ -382,9 +382,34 @@ def test_decontamination(spark):
     rows = [(1, f"{noise} {item} {noise}"), (2, f"{noise} {other} {noise}"), (3, noise), (4, f"{noise} {swapped}"), (5, "tiny one"), (6, f"so exactly five small plain words {noise}"), (7, None), (8, "")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     out = {r["doc_id"]: r for r in decontaminate.report(df, bench).collect()}
-    assert [d for d in sorted(out) if out[d]["contaminated"]] == [1, 2, 6] and out[1]["items"] == "1" and out[6]["items"] == "4"
-    assert decontaminate.matches(df, bench, max_sent=0).count() == decontaminate.matches(df, bench).count()
-    assert [r["doc_id"] for r in decontaminate.drop_contaminated(df, bench).orderBy("doc_id").collect()] == [3, 4, 5, 7, 8]
+    assert [d for d in sorted(out) if out[d]["contaminated"]] == [1, 2, 5, 6] and (out[1]["items"], out[5]["items"], out[6]["items"]) == ("1", "2", "4")
+    assert [r["doc_id"] for r in decontaminate.drop_contaminated(df, bench).orderBy("doc_id").collect()] == [3, 4, 7, 8]
+
+
+def test_decontamination_binds_slots_over_the_whole_alignment(spark):
+    item = "a farmer sold 12 baskets of plums and kept 30 jars of honey because 12 baskets were far too heavy and 30 jars were already broken before noon"
+    fill = lambda *x: item.replace("12", "{}").replace("30", "{}").format(*x)
+    texts = [fill(44, 55, 44, 55), fill(44, 55, 66, 77), fill(12, 30, 12, 31), fill(44, 44, 44, 44)]
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    out = {r["doc_id"]: r["contaminated"] for r in decontaminate.report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), bench).collect()}
+    assert out == {0: True, 1: False, 2: True, 3: False}
+
+
+def test_decontamination_of_short_items_and_null_ids(spark):
+    bench = spark.createDataFrame([(1, "capital of France ?"), (2, "Yes"), (3, "Bonn 1949 Berlin 1990")], "item_id long, text string")
+    rows = [(None, "the CAPITAL of France? it is old"), (None, "clean words"), (7, "seen in Bonn 1949 Berlin 1990 as said"), (7, "clean words of a copy"), (8, "capital of Spain ? Yes Berlin 1990 Bonn 1949")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    bench2 = spark.createDataFrame([(1, "capital of France?"), (2, "Yes"), (3, "Bonn 1949 Berlin 1990")], "item_id long, text string")
+    assert sorted((r["doc_id"] or 0, r["contaminated"], r["items"]) for r in decontaminate.report(df, bench2).collect()) == [(0, False, ""), (0, True, "1"), (7, False, ""), (7, True, "3"), (8, False, "")]
+    kept = lambda b: sorted(r["text"] for r in decontaminate.drop_contaminated(df, b).collect())
+    assert kept(bench2) == sorted([rows[1][1], rows[3][1], rows[4][1]])
+    assert len(kept(bench)) == 4  # there the mark is a token of its own
+
+
+def test_bloom_table_has_no_false_negatives(spark):
+    h = common.mix64(np.arange(5000, dtype=np.uint64))
+    bloom = decontaminate.Bloom(spark.createDataFrame([(x,) for x in h.view(np.int64).tolist()], "h long"))
+    assert bloom.passes(h).tolist() == list(range(5000)) and len(bloom.passes(common.mix64(np.arange(10**6, 2 * 10**6, dtype=np.uint64)))) < 10
 
 
 def test_decontamination_finds_planted_items(spark, docs, data, local):
@@ -396,7 +421,7 @@ def test_decontamination_finds_planted_items(spark, docs, data, local):
 
 def test_decontamination_cases(spark, odd, docs):
     bench = spark.createDataFrame([(1, long_text(80, 1))], "item_id long, text string")
-    assert decontaminate.report(odd, bench).where("contaminated").count() >= 3
+    assert decontaminate.report(odd, bench).where("contaminated").count() == 4
     left = decontaminate.drop_contaminated(odd, bench)
     assert left.columns == odd.columns and left.count() == odd.count() - 4
     assert decontaminate.report(odd, bench.limit(0)).where("contaminated").count() == 0
