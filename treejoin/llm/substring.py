@@ -8,13 +8,15 @@ with a smaller id; windows are judged on the input.
 2. A minimizer that only one representative has can't lie in a shared window. The others are sent back to the documents
    that have them, which cut themselves into runs of consecutive windows with one minimizer. Equal windows have equal
    minimizers, so shards made by minimizer can be searched alone.
-3. A shard's task builds an FM-index over its distinct runs (suffix order, BWT in a wavelet matrix, and the border bits of
-   suffix classes with equal first `width` words) and streams the runs backwards through it; matching statistics capped at
-   `width` give, for each window, its class and so the smallest id that has it.
-4. Intervals go back to the documents, which drop the covered words.
+3. Equal runs are one, with their smallest id, aggregated map side first. A shard's task builds an FM-index over its distinct
+   runs (suffix order, BWT in a wavelet matrix, and the border bits of suffix classes with equal first `width` words) and
+   streams the runs backwards through it; matching statistics capped at `width` give, for each window, its class and so
+   the smallest id that has it.
+4. Intervals go back to the places of their runs, and from there to the documents, which drop the covered words.
 
-Minimizers that over `hot` representatives have (a passage of a large part of the corpus) aren't gathered in one task:
-their windows are spread by a 128-bit hash of the whole window and the smallest id is aggregated, map side first.
+A minimizer that over `hot` representatives have (a passage of a large part of the corpus) would make a large shard. It is
+split by windows: those of its windows that two documents have, by a 64-bit hash, are runs and shards of their own. They go
+the same way; only what can't match is left out before.
 
 Cases: null or empty texts have no words and keep none. Texts shorter than a window stay whole. Rows with equal ids don't
 remove each other's words; a row with a null id neither removes words nor loses any. Repeated rows are judged alike. Words
@@ -31,12 +33,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, byte_slices, checkpoint, mix64, small_batches, windows_hash
+from .common import Words, byte_slices, checkpoint, small_batches, windows_hash
 from .wavelet import WaveletMatrix
 
 WIDTH, GRAM = 50, 12
 SHARD_SYMBOLS = 600_000
-HOT = 20_000
+HOT = 2_000
 _FAR = np.iinfo(np.int64).max
 
 
@@ -170,74 +172,81 @@ def _profile(docs: DataFrame, width: int, gram: int) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, th long, n_words long, sha string, digest binary, grams array<bigint>")
 
 
-def _runs(texts: DataFrame, width: int, gram: int) -> DataFrame:
-    """Runs of consecutive windows whose minimizer is in the row's `cold` list: (g, doc_id, th, start, words)."""
+def _runs(texts: DataFrame, width: int, gram: int, with_words: bool) -> DataFrame:
+    """Runs of consecutive windows whose minimizer is in the row's `cold` list, and single windows whose hash is in its `wide` list.
+
+    (g, digest, doc_id, th, start[, words]): the minimizer or the window's hash, a digest of the words, and where they stand.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in byte_slices(whole):
                 w = Words(batch.column("text"))
                 row = w.row_of_word()
-                known = np.unique(batch.column("cold").flatten().to_numpy()).view(np.uint64)
+                cold, wide = (np.unique(batch.column(c).flatten().to_numpy()).view(np.uint64) for c in ("cold", "wide"))
                 at, least = minimizers(w.hash, w.first, width, gram)
-                keep = np.isin(least, known)
-                at, least = at[keep], least[keep]
+                keep, key = np.isin(least, cold), least
+                if len(wide):
+                    h = windows_hash(w.hash, width)[at]
+                    alone = ~keep & np.isin(h, wide)
+                    keep, key = keep | alone, np.where(alone, h, least)
+                at, key = at[keep], key[keep]
                 if not len(at):
                     continue
                 new = np.ones(len(at), bool)
-                new[1:] = (least[1:] != least[:-1]) | (np.diff(at) != 1) | (row[at[1:]] != row[at[:-1]])
+                new[1:] = (key[1:] != key[:-1]) | (np.diff(at) != 1) | (row[at[1:]] != row[at[:-1]])
                 start = np.flatnonzero(new)
                 a, b = at[start], at[np.append(start[1:], len(at)) - 1] + width
-                size = b - a
-                flat = np.repeat(a - (np.cumsum(size) - size), size) + np.arange(size.sum())
-                words = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(a), [None, pa.py_buffer(np.concatenate([[0], np.cumsum(size) * 8]).astype(np.int64)), pa.py_buffer(w.hash[flat])]).cast(pa.binary())
+                raw = w.hash.tobytes()
+                words = [raw[8 * x : 8 * y] for x, y in zip(a.tolist(), b.tolist(), strict=True)]
                 take = pa.array(row[a])
-                yield pa.RecordBatch.from_pydict({"g": pa.array(least[start].view(np.int64)), "doc_id": batch.column("doc_id").take(take), "th": batch.column("th").take(take), "start": pa.array((a - w.first[row[a]]).astype(np.int64)), "words": words})
-
-    return texts.select("doc_id", "th", "text", "cold").mapInArrow(run, "g long, doc_id long, th long, start long, words binary")
+                out = {"g": pa.array(key[start].view(np.int64)), "digest": pa.array([hashlib.blake2b(x, digest_size=16).digest() for x in words], pa.binary()), "doc_id": batch.column("doc_id").take(take)}
+                if with_words:
+                    out["words"] = pa.array(words, pa.binary())
+                else:
+                    out |= {"th": batch.column("th").take(take), "start": pa.array((a - w.first[row[a]]).astype(np.int64))}
+                yield pa.RecordBatch.from_pydict(out)
 
+    return texts.select("doc_id", "th", "text", "cold", "wide").mapInArrow(run, "g long, digest binary, doc_id long, " + ("words binary" if with_words else "th long, start long"))
 
-def _marks(flag: np.ndarray, start: int, width: int) -> list[dict]:
-    """Word intervals that flagged windows cover."""
-    edge = np.flatnonzero(np.diff(np.concatenate([[0], flag.astype(np.int8), [0]])))
-    return [{"s": start + int(a), "e": start + int(b) - 1 + width} for a, b in zip(edge[::2], edge[1::2], strict=True)]
 
-
-MARKS = "doc_id long, th long, spans array<struct<s:bigint,e:bigint>>"
+FOUND = "digest binary, found array<struct<i:bigint,j:bigint,least:bigint>>"
 
 
 def search_shards(runs: DataFrame, width: int, shard_symbols: int = SHARD_SYMBOLS) -> DataFrame:
-    """Build and search the FM-index of each shard; rows of one minimizer are never parted."""
+    """For distinct runs (g, digest, least, words) the smallest id of each window, as stretches (i, j, least) of windows.
+
+    A shard's FM-index is built in its task and searched there; runs of one g are never parted.
+    """
 
     def search(rows: list[tuple]) -> pa.RecordBatch:
-        place: dict[bytes, int] = {}
-        owner = [place.setdefault(r[3], len(place)) for r in rows]
-        least = np.full(len(place), _FAR)
-        np.minimum.at(least, owner, [r[0] for r in rows])
-        sequences = [np.frombuffer(b, np.uint64) for b in place]
-        found = FMIndex(sequences, least, width).least_ids(sequences)
-        out = [(r[0], r[1], m) for r, o in zip(rows, owner, strict=True) if (m := _marks(found[o] < r[0], r[2], width))]
-        ids, ths, spans = zip(*out, strict=True) if out else ((), (), ())
-        return pa.RecordBatch.from_pydict({"doc_id": pa.array(ids, pa.int64()), "th": pa.array(ths, pa.int64()), "spans": pa.array(spans, pa.list_(pa.struct({"s": pa.int64(), "e": pa.int64()})))})
+        sequences = [np.frombuffer(r[2], np.uint64) for r in rows]
+        found = []
+        for x in FMIndex(sequences, np.array([r[1] for r in rows], np.int64), width).least_ids(sequences):
+            edge = np.flatnonzero(np.diff(x)) + 1
+            i, j = np.concatenate([[0], edge]), np.append(edge, len(x))
+            found.append([{"i": a, "j": b, "least": v} for a, b, v in zip(i.tolist(), j.tolist(), x[i].tolist(), strict=True)])
+        kind = pa.list_(pa.struct({"i": pa.int64(), "j": pa.int64(), "least": pa.int64()}))
+        return pa.RecordBatch.from_pydict({"digest": pa.array([r[0] for r in rows], pa.binary()), "found": pa.array(found, kind)})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, symbols, last = [], 0, None
         for batch in batches:
-            for g, *row in zip(*(batch.column(c).to_pylist() for c in ("g", "doc_id", "th", "start", "words")), strict=True):
+            for g, *row in zip(*(batch.column(c).to_pylist() for c in ("g", "digest", "least", "words")), strict=True):
                 if symbols >= shard_symbols and g != last:
                     yield search(held)
                     held, symbols = [], 0
                 held.append(tuple(row))
-                symbols += len(row[3]) // 8
+                symbols += len(row[2]) // 8
                 last = g
         if held:
             yield search(held)
 
-    return runs.repartition("g").sortWithinPartitions("g").mapInArrow(run, MARKS)
+    return runs.repartition("g").sortWithinPartitions("g").mapInArrow(run, FOUND)
 
 
 def _hot_windows(texts: DataFrame, width: int, gram: int) -> DataFrame:
-    """Every window whose minimizer is in the row's `hot` list: (w1, w2, doc_id, th, start)."""
+    """Every window whose minimizer is in the row's `hot` list: (h, doc_id, th)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -248,11 +257,10 @@ def _hot_windows(texts: DataFrame, width: int, gram: int) -> DataFrame:
                 at, least = minimizers(w.hash, w.first, width, gram)
                 at = at[np.isin(least, known)]
                 if len(at):
-                    w1, w2 = windows_hash(w.hash, width)[at], windows_hash(mix64(w.hash + np.uint64(1)), width)[at]
                     take = pa.array(row[at])
-                    yield pa.RecordBatch.from_pydict({"w1": pa.array(w1.view(np.int64)), "w2": pa.array(w2.view(np.int64)), "doc_id": batch.column("doc_id").take(take), "th": batch.column("th").take(take), "start": pa.array(at - w.first[row[at]])})
+                    yield pa.RecordBatch.from_pydict({"h": pa.array(windows_hash(w.hash, width)[at].view(np.int64)), "doc_id": batch.column("doc_id").take(take), "th": batch.column("th").take(take)})
 
-    return texts.where(F.size("hot") > 0).select("doc_id", "th", "text", "hot").mapInArrow(run, "w1 long, w2 long, doc_id long, th long, start long")
+    return texts.where(F.size("hot") > 0).select("doc_id", "th", "text", "hot").mapInArrow(run, "h long, doc_id long, th long")
 
 
 def find_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int = HOT) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
@@ -272,11 +280,14 @@ def find_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int
     shared = grams.groupBy("g").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.count(F.lit(1)).alias("n")).where(F.col("a") < F.col("b"))
     wanted = grams.join(shared, "g").groupBy("doc_id", "th").agg(F.collect_list(F.when(F.col("n") <= hot, F.col("g"))).alias("cold"), F.collect_list(F.when(F.col("n") > hot, F.col("g"))).alias("hot"))
     chosen = checkpoint(texts.join(wanted.hint("shuffle_hash"), ["doc_id", "th"]).select("doc_id", "th", "text", "cold", "hot"))
-    marks = search_shards(_runs(chosen, width, gram), width)
     windows = _hot_windows(chosen, width, gram)
-    first = windows.groupBy("w1", "w2").agg(F.min("doc_id").alias("least"))
-    late = windows.join(first, ["w1", "w2"]).where(F.col("least") < F.col("doc_id"))
-    marks = marks.union(late.select("doc_id", "th", F.array(F.struct(F.col("start").alias("s"), (F.col("start") + width).alias("e"))).alias("spans")))
+    twice = windows.groupBy("h").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where(F.col("a") < F.col("b")).select("h")
+    wide = windows.join(twice, "h").groupBy("doc_id", "th").agg(F.collect_set("h").alias("wide"))
+    ready = chosen.join(wide, ["doc_id", "th"], "left").withColumn("wide", F.coalesce("wide", F.array().cast("array<bigint>")))
+    distinct = _runs(ready, width, gram, True).groupBy("g", "digest").agg(F.min("doc_id").alias("least"), F.first("words").alias("words"))
+    places = _runs(ready, width, gram, False).drop("g").join(search_shards(distinct, width), "digest")
+    late = F.filter("found", lambda x: x["least"] < F.col("doc_id"))
+    marks = places.select("doc_id", "th", F.transform(late, lambda x: F.struct((F.col("start") + x["i"]).alias("s"), (F.col("start") + x["j"] - 1 + width).alias("e"))).alias("spans")).where(F.size("spans") > 0)
     by_doc = marks.groupBy("doc_id", "th").agg(F.flatten(F.collect_list("spans")).alias("spans"), F.lit(False).alias("every"))
     none = F.array().cast("array<struct<s:bigint,e:bigint>>")
     return texts, every.select("doc_id", "th", "n_words", "sha"), chosen.select("doc_id", "th", "text"), by_doc.unionByName(copies.distinct().select("doc_id", "th", none.alias("spans"), F.lit(True).alias("every")))
