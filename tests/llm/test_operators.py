@@ -600,6 +600,23 @@ def test_sampling_follows_the_lattice():
         assert counts[p] / 20_000 == pytest.approx(w / total, abs=0.015)
 
 
+def test_long_units_are_filtered_whole(monkeypatch):
+    """A unit of 10 KB, filtered alone and side by side: the same lattice, and pieces at every place where a cut could be."""
+    rng = np.random.default_rng(4)
+    texts = ["".join(rng.choice(["the", "ing", "日本", "x", "tion", "é"], 2800)), "short words", "a" * 300]
+    assert len(texts[0].encode()) > 8000
+    found = []
+    for limit in (8, 10**6):
+        monkeypatch.setattr(pieces, "LONG_UNIT", limit)
+        lattice = pieces.Lattice(vocabulary("piece_bpe_32k.model"), alpha=0.5)
+        found.append((*lattice.sample(pa.array(texts), np.arange(3, dtype=np.uint64)), lattice.cum))
+    assert np.allclose(found[0][2], found[1][2], atol=1e-5) and (found[0][0] == found[1][0]).all() and (found[0][1] == found[1][1]).all()
+    ids, at, _ = found[0]
+    assert lattice.decode(ids, at).to_pylist() == texts
+    ends = np.cumsum(lattice.out_at[ids[: at[1]] + 1] - lattice.out_at[ids[: at[1]]])
+    assert not set(range(192, 8000, 192)) <= set(ends.tolist())  # some piece spans a multiple of 192 bytes
+
+
 # -- the pipeline
 
 

@@ -1,8 +1,9 @@
 """Sampled segmentation over the piece lattice of a SentencePiece model, and lossless decoding.
 
-Every text gets the model's dummy prefix; a unit is a run of spaces with the characters up to the next space, cut at
-`UNIT_BYTES` bytes. No piece spans two units, so each unit has a lattice of its own: forward filtering sums the weights of
-all its segmentations, backward sampling draws one. Draws depend on the row key, the unit's ordinal in its text and the
+Every text gets the model's dummy prefix; a unit is a run of spaces with the characters up to the next space, however long.
+No piece spans two units, so each unit has a lattice of its own: forward filtering sums the weights of all its segmentations,
+backward sampling draws one. Short units are filtered side by side, position by position, long ones one after another; a
+unit takes some 200 bytes of memory a character while it is worked on. Draws depend on the row key, the unit's ordinal in its text and the
 step only, so a row's result doesn't depend on partitions, batches or retries. Characters without a piece become byte
 pieces. The model's scores are merge ranks; the lattice weighs a piece by (rank + 2) ** -alpha.
 
@@ -13,6 +14,7 @@ the key and the text aren't read.
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections.abc import Iterator
 
@@ -24,8 +26,8 @@ from pyspark.sql import functions as F
 
 from .common import byte_slices, mix64, small_batches, text_bytes
 
-UNIT_BYTES = 192
-CACHE_UNITS = 120_000
+LONG_UNIT = 64
+CACHE_UNITS, CACHE_EDGES = 120_000, 8_000_000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _MULT = np.uint64(0xD6E8FEB86659FD93)
 
@@ -58,6 +60,19 @@ class _HashTable:
         return out
 
 
+def _filter_one(edge: list[int], frm: np.ndarray, weight: np.ndarray) -> list[float]:
+    """Log sums of all paths to each node of one unit; edge holds the first incoming edge of its nodes, and the end."""
+    low = edge[0]
+    origin = int(frm[low]) if edge[-1] > low else 0  # the unit's first node
+    source, w = (frm[low : edge[-1]] - origin).tolist(), weight[low : edge[-1]].tolist()
+    total = [0.0]
+    for a, b in zip(edge[1:], edge[2:], strict=False):
+        paths = [total[source[e]] + w[e] for e in range(a - low, b - low)]
+        top = max(paths)
+        total.append(top + math.log(sum([math.exp(x - top) for x in paths])))
+    return total
+
+
 class Lattice:
     """Sampler and decoder of one model file; lattices of units seen before are kept up to a bound."""
 
@@ -152,10 +167,16 @@ class Lattice:
         depth = np.arange(nodes) - np.repeat(first + np.arange(len(units)), sizes + 1)
         order = np.lexsort((frm, to))
         frm, to, pid, weight = frm[order], to[order], pid[order], weight[order]
-        by_depth = np.argsort(depth[to], kind="stable")
-        cuts = np.searchsorted(depth[to][by_depth], np.arange(depth.max() + 2))
+        edge = np.searchsorted(to, np.arange(nodes + 1))
         total = np.zeros(nodes)
-        for d in range(1, int(depth.max()) + 1):
+        for u in np.flatnonzero(sizes > LONG_UNIT).tolist():
+            a = int(first[u]) + u
+            total[a : a + sizes[u] + 1] = _filter_one(edge[a : a + sizes[u] + 2].tolist(), frm, weight)
+        side = np.flatnonzero(np.repeat(sizes <= LONG_UNIT, sizes + 1)[to])
+        by_depth = side[np.argsort(depth[to[side]], kind="stable")]
+        top_depth = int(depth[to[side]].max()) if len(side) else 0
+        cuts = np.searchsorted(depth[to][by_depth], np.arange(top_depth + 2))
+        for d in range(1, top_depth + 1):
             e = by_depth[cuts[d] : cuts[d + 1]]
             s = total[frm[e]] + weight[e]
             t, start = np.unique(to[e], return_index=True)
@@ -163,7 +184,6 @@ class Lattice:
             total[t] = top + np.log(np.add.reduceat(np.exp(s - np.repeat(top, np.diff(np.append(start, len(e))))), start))
         p = np.exp(total[frm] + weight - total[to])
         run = np.cumsum(p)
-        edge = np.searchsorted(to, np.arange(nodes + 1))
         base = np.concatenate([[0.0], run])[edge[:-1]]
         cum = run - base[to]
         cum[edge[1:][edge[1:] > edge[:-1]] - 1] = 2.0  # the last edge of a node takes what rounding leaves
@@ -187,19 +207,11 @@ class Lattice:
         start[1:] = space[1:] & ~space[:-1]
         start[offsets[:-1]] = True
         at = np.flatnonzero(start)
-        size = np.diff(np.append(at, len(raw)))
-        if len(size) and size.max() > UNIT_BYTES:
-            for a, k in zip(at[size > UNIT_BYTES].tolist(), size[size > UNIT_BYTES].tolist(), strict=True):
-                cut = a + np.arange(UNIT_BYTES, k, UNIT_BYTES)
-                for _ in range(3):
-                    cut = cut - ((raw[cut] & 0xC0) == 0x80)
-                start[cut] = True
-            at = np.flatnonzero(start)
         row = np.searchsorted(offsets, at, "right") - 1
         text = pa.LargeStringArray.from_buffers(len(at), pa.py_buffer(np.append(at, len(raw)).astype(np.int64)), pa.py_buffer(raw))
         coded = text.dictionary_encode()
         units = coded.dictionary.to_pylist()
-        if len(self.place) + len(units) > max(CACHE_UNITS, len(units)):
+        if len(self.place) + len(units) > max(CACHE_UNITS, len(units)) or len(self.cum) > CACHE_EDGES:
             self.forget()
         new = [u for u in units if u not in self.place]
         if new:
