@@ -178,6 +178,49 @@ def test_jaccard_equals_brute_force(spark, local, k, percent):
     assert chunked == got
 
 
+@pytest.mark.parametrize("kind", ["rare", "frequent", "mixed"])
+def test_similar_sets_share_a_signature(kind):
+    """Whatever the count table says, as long as rare cells bound the number of sets."""
+    rng = np.random.default_rng(11)
+    counts = {"rare": [2, 3], "frequent": [255], "mixed": [2, 8, 9, 200]}[kind]
+    table = rng.choice(np.array(counts, np.uint8), 1 << 18)
+    for percent in (90, 80):
+        for _ in range(400):
+            n = int(rng.integers(2, 120))
+            x = rng.integers(0, 1 << 63, n, dtype=np.uint64)
+            if kind == "mixed" and rng.random() < 0.5:  # sets of frequent tokens but for some
+                cells = np.flatnonzero(table > 8)
+                x = rng.choice(cells, n).astype(np.uint64) << np.uint64(46) | x >> np.uint64(18)
+            y = np.concatenate([x[: n - int(rng.integers(0, max(1, n // 8)))], rng.integers(0, 1 << 63, int(rng.integers(0, max(1, n // 8))), dtype=np.uint64)])
+            a, b = np.unique(x), np.unique(y)
+            if 100 * len(np.intersect1d(a, b)) < percent * len(np.union1d(a, b)) or np.array_equal(a, b):
+                continue
+            sig, who = jaccard.signatures(np.concatenate([a, b]), np.array([0, len(a), len(a) + len(b)]), table, percent)
+            assert set(sig[who == 0].tolist()) & set(sig[who == 1].tolist()), (len(a), len(b))
+
+
+def test_rare_blocks_over_batch_borders(spark):
+    """Pairs of blocks of odd signatures and stars of even ones, in batches of one row."""
+    rows = [(s, x) for s in (1, 2, 3, 5, 8) for x in range(s, s + 4)] + [(3, 3), (8, 8)]
+    old = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    out = []
+    try:
+        for size in ("1", "3", "10000"):
+            spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+            out.append({tuple(r) for r in jaccard._candidates(spark.createDataFrame(rows, "sig long, node long")).collect()})
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", old)
+    want = {(a, b, True) for s in (1, 3, 5) for a in range(s, s + 4) for b in range(a + 1, s + 4)} | {(s, b, False) for s in (2, 8) for b in range(s + 1, s + 4)}
+    assert out == [want] * 3
+
+
+def test_one_row_of_a_class_stays(spark):
+    same = long_text(80, 5)
+    rows = [(1, same, 1), (1, same, 1), (2, same, 2), (3, "other words", 3), (3, same + " tail", 4), (4, long_text(70, 6), 5), (None, same, 6)]
+    left = jaccard.keep_representatives(spark.createDataFrame(rows, "doc_id long, text string, n_chars long")).collect()
+    assert sorted(r["doc_id"] or 0 for r in left) == [0, 1, 4]
+
+
 def test_jaccard_cases(odd):
     out = jaccard.classes(odd).collect()
     assert len(out) == odd.count()

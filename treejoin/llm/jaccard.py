@@ -1,25 +1,34 @@
 """N-gram Jaccard join by token-combination prefixes.
 
-Tokens are a document's distinct k-word shingles as 64-bit hashes. Sets are compared within size classes (a set also enters
-the next class if it may be similar to a set there), and a class knows the largest symmetric difference D that two similar
-sets of it can have. The prefix is extended to the whole set and cut into more than D groups by token hash: two similar
-sets agree in some group entirely, so each group's tokens are indexed as one combination of k tokens. That makes frequent
-tokens harmless, as none is indexed alone. A set of which too many groups are empty, so that the groups it agrees in might
-be the empty ones, is also indexed by the single tokens of its plain prefix, rarest first by a corpus-wide count table of
-fixed size; a similar set then has as many empty groups and does the same. No similar pair is lost.
+Tokens are a document's distinct k-word shingles as 64-bit hashes. A corpus-wide count table, one byte a cell, parts them
+into two classes: a token whose cell counts at most RARE occurrences is rare, and it is in at most so many sets; all others
+are frequent. A set of n tokens can differ from a similar set in at most d of its own.
+
+* A set with more than d rare tokens is indexed by single tokens: its first d + 1 rare ones, rarest first. A token whose cell
+  counts one occurrence is in no other set and isn't sent.
+* A set with d rare tokens or fewer is indexed by all of them, and its prefix is extended over its frequent tokens, which are
+  indexed in combinations only: they are dealt by token hash into more groups than two similar sets can differ in, and each
+  group's tokens are one combination of k tokens. Groups are numbered within size classes (a set also enters the next class
+  if it may be similar to a set there). A set of which too many groups are empty, so that the groups it agrees in might be the
+  empty ones, is also indexed by the plain prefix of its frequent tokens.
+
+No similar pair is lost: if both sets have many rare tokens, the prefix principle holds for single tokens; if one has, its
+prefix meets all rare tokens of the other; if neither has, they share a rare token, or all their overlap is frequent, and
+then they agree in a group that isn't empty, or both have the plain prefix. The table has at most 2 ** TABLE_BITS cells; as
+it fills up, on inputs of some 10 GB, more and more tokens count as frequent, and combinations take over.
 
 1. A pass over the texts makes set sizes, 128-bit set digests and the count table. Equal sets are represented once.
-2. A second pass makes signatures. In each signature's block every set is linked to one centre, so candidate rows grow with
-   the blocks and not with their squares; components of these links hold every similar pair.
-3. Candidate components are refined by parity bitmaps of about two bits a token: the bits in which two bitmaps differ are a
-   lower bound of the sets' difference, so pairs above D are out. Components of the pairs left are the refined ones.
-4. The sets of refined components meet in tasks, large components in chunk pairs, and all overlaps are counted exactly.
-5. Verified links give the classes (alternating stars), and each set's number of links.
+2. A second pass makes signatures. A rare token's block has at most RARE sets, so all its pairs are candidates, and each is
+   held against parity bitmaps of about two bits a token: the bits in which two bitmaps differ are a lower bound of the sets'
+   difference. In a combination's block every set is linked to one centre, so that rows grow with the blocks and not with
+   their squares; components of these links hold every similar pair, and bitmaps refine them.
+3. The sets of refined components meet in tasks, large components in chunk pairs, and all overlaps are counted exactly.
+4. Verified links give the classes (alternating stars), and each set's number of links.
 
 Cases: null or empty text has an empty set, no links and its own class. A text with fewer than k words is one shingle. Rows
 with one doc_id count as one node of the links; a null id has a null class and no links. Ties and repeated rows are equal
 sets. Very long texts are processed whole. An empty table gives an empty result. Other columns pass through
-`keep_representatives`.
+`keep_representatives`, which never drops a row with a null id.
 """
 
 from __future__ import annotations
@@ -29,13 +38,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Words, byte_slices, checkpoint, fresh_prefix, mix64, small_batches
 from .components import components
 
-CELLS = 1 << 18
+RARE = 8
+TABLE_BITS = 24
 CHUNKS = 64
 GROWTH = 1.5
 
@@ -98,41 +108,53 @@ def fold(bitmap: bytes, bits: int) -> np.ndarray:
     return np.bitwise_xor.reduce(np.frombuffer(bitmap, np.uint64).reshape(-1, bits // 64), axis=0)
 
 
-def _profile(texts: DataFrame, k: int) -> DataFrame:
+def table_bits(text_bytes: int) -> int:
+    """log2 of the cells of the count table: one cell for eight bytes of text, as far as the table goes."""
+    return min(max((text_bytes // 8).bit_length(), 18), TABLE_BITS)
+
+
+def cell_of(tokens: np.ndarray, bits: int) -> np.ndarray:
+    return (tokens >> np.uint64(64 - bits)).astype(np.int64)
+
+
+def _profile(texts: DataFrame, k: int, bits: int) -> DataFrame:
     """Rows of documents (doc_id, th, n, digest, bitmap) and, with a null digest, rows of the count table (chunk, counts)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(CELLS, np.int64)
+        counts = np.zeros(1 << bits, np.uint8)
         for whole in batches:
             for batch in byte_slices(whole):
                 flat, at = shingles(batch.column("text"), k)
-                counts += np.bincount((flat >> np.uint64(46)).astype(np.int64), minlength=CELLS)
+                cell, n = np.unique(cell_of(flat, bits).astype(np.uint32), return_counts=True)
+                counts[cell] = np.minimum(counts[cell] + n, 255)
                 digest = [hashlib.blake2b(flat[a:b].tobytes(), digest_size=16).digest() for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
                 n = batch.num_rows
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "th": batch.column("th"), "n": pa.array(np.diff(at)), "digest": pa.array(digest, pa.binary()), "bitmap": pa.array(parity_bitmaps(flat, at), pa.binary()), "chunk": pa.nulls(n, pa.int32()), "counts": pa.nulls(n, pa.binary())})
         if counts.any():
-            parts = counts.reshape(CHUNKS, -1)
-            yield pa.RecordBatch.from_pydict({"doc_id": pa.nulls(CHUNKS, pa.int64()), "th": pa.nulls(CHUNKS, pa.int64()), "n": pa.nulls(CHUNKS, pa.int64()), "digest": pa.nulls(CHUNKS, pa.binary()), "bitmap": pa.nulls(CHUNKS, pa.binary()), "chunk": pa.array(range(CHUNKS), pa.int32()), "counts": pa.array([x.tobytes() for x in parts], pa.binary())})
+            parts = [pa.compress(x.tobytes(), "zstd", asbytes=True) for x in counts.reshape(CHUNKS, -1)]
+            yield pa.RecordBatch.from_pydict({"doc_id": pa.nulls(CHUNKS, pa.int64()), "th": pa.nulls(CHUNKS, pa.int64()), "n": pa.nulls(CHUNKS, pa.int64()), "digest": pa.nulls(CHUNKS, pa.binary()), "bitmap": pa.nulls(CHUNKS, pa.binary()), "chunk": pa.array(range(CHUNKS), pa.int32()), "counts": pa.array(parts, pa.binary())})
 
     return texts.mapInArrow(run, "doc_id long, th long, n long, digest binary, bitmap binary, chunk int, counts binary")
 
 
-def _count_table(profile: DataFrame) -> np.ndarray:
-    """The summed count table: CELLS numbers, whatever the corpus."""
+def _count_table(profile: DataFrame, bits: int) -> np.ndarray:
+    """The summed count table: at most 255 a cell, which stands for that and more."""
+    size = (1 << bits) // CHUNKS
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
             for c, b in zip(batch.column("chunk").to_pylist(), batch.column("counts").to_pylist(), strict=True):
-                sums[c] = sums.get(c, 0) + np.frombuffer(b, np.int64)
-        if sums:
-            yield pa.RecordBatch.from_pydict({"chunk": pa.array(list(sums), pa.int32()), "counts": pa.array([x.tobytes() for x in sums.values()], pa.binary())})
+                mine = np.frombuffer(pa.decompress(b, size, "zstd", asbytes=True), np.uint8)
+                sums[c] = np.minimum(sums.get(c, 0) + mine.astype(np.uint16), 255)
+        for c, x in sums.items():
+            yield pa.RecordBatch.from_pydict({"chunk": pa.array([c], pa.int32()), "counts": pa.array([x.astype(np.uint8).tobytes()], pa.binary())})
 
-    out = np.zeros((CHUNKS, CELLS // CHUNKS), np.int64)
+    out = np.zeros((CHUNKS, size), np.uint8)
     rows = profile.where(F.col("digest").isNull()).select("chunk", "counts").repartition("chunk").mapInArrow(add, "chunk int, counts binary")
     for r in rows.collect():
-        out[r["chunk"]] += np.frombuffer(r["counts"], np.int64)
-    return np.minimum(out.reshape(-1), np.iinfo(np.int32).max).astype(np.int32)
+        out[r["chunk"]] = np.frombuffer(r["counts"], np.uint8)
+    return out.reshape(-1)
 
 
 def size_classes(top: int) -> np.ndarray:
@@ -150,39 +172,60 @@ def groups_of(largest: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray
     return differ + 1 + spare, spare
 
 
+def _prefixes(tokens: np.ndarray, seen: np.ndarray, owner: np.ndarray, want: np.ndarray) -> np.ndarray:
+    """Places of the first want[i] tokens of each set i, rarest first; owner ascends."""
+    order = np.lexsort((tokens, seen, owner))
+    size = np.bincount(owner, minlength=len(want))
+    rank = np.arange(len(order)) - np.repeat(np.cumsum(size) - size, size)
+    return order[rank < want[owner[order]]]
+
+
 def signatures(flat: np.ndarray, at: np.ndarray, table: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-    """All signatures of the sets (ascending tokens flat[at[i]:at[i+1]]) and the set of each."""
+    """All signatures of the sets (ascending tokens flat[at[i]:at[i+1]]) and the set of each; those of rare tokens are odd."""
     n = np.diff(at)
     bounds = size_classes(int(n.max()) if len(n) else 1)
     own = np.searchsorted(bounds, n, "right") - 1
     usable = 100 * n >= percent * (n + 1)  # else no other set can be similar
-    sigs, sets = [], []
+    differ = n - needed(n, percent)
+    owner = np.repeat(np.arange(len(n)), n)
+    seen = table[cell_of(flat, len(table).bit_length() - 1)]
+    rare = np.flatnonzero((seen <= RARE) & usable[owner])
+    many = np.bincount(owner[rare], minlength=len(n)) > differ
+    first = _prefixes(flat[rare], seen[rare], owner[rare], np.where(many, differ + 1, n))
+    first = rare[first]
+    first = first[seen[first] > 1]  # others are in no other set
+    sigs, sets = [mix64(flat[first]) | np.uint64(1)], [owner[first]]
+    frequent = (seen > RARE) & (usable & ~many)[owner]
+    flat, owner, seen = flat[frequent], owner[frequent], seen[frequent]
+    held = np.bincount(owner, minlength=len(n))
+    start_of = np.cumsum(held) - held
     for up in (0, 1):
         cls = own + up
-        rows = np.flatnonzero(usable & (100 * n >= percent * bounds[cls])) if up else np.flatnonzero(usable)
+        rows = np.flatnonzero(usable & ~many & (held > 0) & ((100 * n >= percent * bounds[cls]) if up else True))
         if not len(rows):
             continue
         count, spare = groups_of(bounds[cls[rows] + 1] - 1, percent)
-        size = n[rows]
-        first = np.cumsum(size) - size
-        tokens = flat[np.repeat(at[rows] - first, size) + np.arange(size.sum())]
+        size = held[rows]
+        base = np.cumsum(size) - size
+        tokens = flat[np.repeat(start_of[rows] - base, size) + np.arange(size.sum())]
         spread = mix64(tokens ^ np.uint64(0x5851F42D4C957F2D))
         group = (tokens >> np.uint64(32)) * np.repeat(count, size).astype(np.uint64) >> np.uint64(32)  # ascends with the token
-        owner = np.repeat(np.arange(len(rows)), size)
+        whose = np.repeat(np.arange(len(rows)), size)
         new = np.ones(len(tokens), bool)
-        new[1:] = (group[1:] != group[:-1]) | (owner[1:] != owner[:-1])
+        new[1:] = (group[1:] != group[:-1]) | (whose[1:] != whose[:-1])
         start = np.flatnonzero(new)
-        salt = cls[rows][owner[start]].astype(np.uint64) << np.uint64(40) | group[start]
-        sigs.append(mix64(np.add.reduceat(spread, start) + mix64(salt)))
-        sets.append(rows[owner[start]])
-        for i in np.flatnonzero(count - np.bincount(owner[start], minlength=len(rows)) > spare).tolist():
-            mine = tokens[first[i] : first[i] + size[i]]
-            order = np.lexsort((mine, table[(mine >> np.uint64(46)).astype(np.int64)]))
-            prefix = mine[order[: int(size[i] - needed(size[i], percent)) + 1]]
-            sigs.append(mix64(prefix + mix64(np.array([cls[rows[i]]], np.uint64) + np.uint64(1 << 60))))
-            sets.append(np.full(len(prefix), rows[i]))
-    none = np.zeros(0, np.int64)
-    return (np.concatenate(sigs), np.concatenate(sets)) if sigs else (none.view(np.uint64), none)
+        salt = cls[rows][whose[start]].astype(np.uint64) << np.uint64(40) | group[start]
+        sigs.append(mix64(np.add.reduceat(spread, start) + mix64(salt)) & ~np.uint64(1))
+        sets.append(rows[whose[start]])
+        thin = count - np.bincount(whose[start], minlength=len(rows)) > spare
+        if thin.any():
+            pick = np.flatnonzero(thin[whose])
+            mine = rows[whose[pick]]
+            plain = _prefixes(tokens[pick], seen[np.repeat(start_of[rows] - base, size) + np.arange(size.sum())][pick], mine, np.where(held >= needed(n, percent), held - needed(n, percent) + 1, 0))
+            salt = mix64(cls[mine[plain]].astype(np.uint64) + np.uint64(1 << 60))
+            sigs.append(mix64(tokens[pick][plain] + salt) & ~np.uint64(1))
+            sets.append(mine[plain])
+    return np.concatenate(sigs), np.concatenate(sets)
 
 
 def _signature_rows(texts: DataFrame, k: int, percent: int, table: np.ndarray) -> DataFrame:
@@ -204,10 +247,14 @@ def _signature_rows(texts: DataFrame, k: int, percent: int, table: np.ndarray) -
 
 
 def _candidates(rows: DataFrame) -> DataFrame:
-    """Edges (a, b) that join the sets of each block to its smallest: one exchange, one external sort, one stream."""
+    """Edges (a, b, pair): with pair the pairs of a rare token's sets, else links of a combination's sets to the smallest.
+
+    One exchange, one external sort, one stream.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, centre = None, 0
+        tail = np.zeros((2, 0), np.int64)  # the rare token at the end of the last batch, as far as it went
         for batch in batches:
             sig, node = batch.column("sig").to_numpy(), batch.column("node").to_numpy()
             if not len(sig):
@@ -219,15 +266,49 @@ def _candidates(rows: DataFrame) -> DataFrame:
             if sig[0] == last:
                 a[: int(np.argmax(new[1:])) + 1 if new[1:].any() else len(sig)] = centre
             last, centre = sig[-1], a[-1]
-            hit = np.flatnonzero(a != node)
-            if len(hit):
-                order = np.lexsort((node[hit], a[hit]))
-                x, y = a[hit][order], node[hit][order]
-                keep = np.ones(len(x), bool)
-                keep[1:] = (x[1:] != x[:-1]) | (y[1:] != y[:-1])
-                yield pa.RecordBatch.from_pydict({"a": pa.array(x[keep]), "b": pa.array(y[keep])})
+            hit = np.flatnonzero((a != node) & (sig & 1 == 0))
+            edges = [(a[hit], node[hit], False)]
+            odd = np.concatenate([tail, np.stack([sig, node])[:, sig & 1 == 1]], axis=1)
+            once = np.ones(odd.shape[1], bool)
+            once[1:] = (np.diff(odd, axis=1) != 0).any(0)
+            old = int(once[: tail.shape[1]].sum())
+            odd = odd[:, once]
+            for j in range(1, min(RARE, odd.shape[1])):
+                same = np.flatnonzero(odd[0, j:] == odd[0, :-j])
+                same = same[same + j >= old]  # others were sent with the batch before
+                edges.append((odd[1, same], odd[1, same + j], True))
+            tail = odd[:, odd[0] == odd[0, -1]] if odd.shape[1] else tail
+            for x, y, pair in edges:
+                if len(x):
+                    order = np.lexsort((y, x))
+                    x, y = x[order], y[order]
+                    keep = np.ones(len(x), bool)
+                    keep[1:] = (x[1:] != x[:-1]) | (y[1:] != y[:-1])
+                    yield pa.RecordBatch.from_pydict({"a": pa.array(x[keep]), "b": pa.array(y[keep]), "pair": pa.array(np.full(int(keep.sum()), pair))})
+
+    return rows.repartition("sig").sortWithinPartitions("sig", "node").mapInArrow(run, "a long, b long, pair boolean").distinct()
+
+
+def may_be_similar(n_a: int, map_a: bytes, n_b: int, map_b: bytes, percent: int) -> bool:
+    """Whether sizes and parity bitmaps allow a similarity of `percent`."""
+    if 100 * min(n_a, n_b) < percent * max(n_a, n_b):
+        return False
+    bits = 8 * min(len(map_a), len(map_b))
+    differ = int(np.bitwise_count(fold(map_a, bits) ^ fold(map_b, bits)).sum())
+    return differ * (100 + percent) <= (n_a + n_b) * (100 - percent)
+
+
+def _check_pairs(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Edges (a, b) of those pairs (a, b) of nodes that bitmaps can't tell apart; sets: (node, rep, n, bitmap)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [(r[0], r[3]) for r in zip(*(batch.column(c).to_pylist() for c in ("rep", "n", "bitmap", "rep2", "n2", "bitmap2")), strict=True) if may_be_similar(*r[1:3], *r[4:], percent)]
+            yield pa.RecordBatch.from_pydict({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
 
-    return rows.repartition("sig").sortWithinPartitions("sig", "node").mapInArrow(run, "a long, b long").distinct()
+    left = pairs.join(sets.withColumnRenamed("node", "a"), "a")
+    right = sets.select(F.col("node").alias("b"), *[F.col(c).alias(c + "2") for c in ("rep", "n", "bitmap")])
+    return left.join(right, "b").select("rep", "n", "bitmap", "rep2", "n2", "bitmap2").mapInArrow(run, "a long, b long")
 
 
 def close_bitmaps(own: np.ndarray, n_own: np.ndarray, other: np.ndarray | None, n_other: np.ndarray | None, percent: int) -> list[tuple[int, int]]:
@@ -400,15 +481,19 @@ def classes(docs: DataFrame, k: int = 3, percent: int = 90, chunk_sets: int = 60
     """One row a document: doc_id, n_shingles, component_id and n_links (other sets that its set is linked with)."""
     small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
-    profile = checkpoint(_profile(texts, k))
-    table = _count_table(profile)
+    bits = table_bits(texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0)
+    profile = checkpoint(_profile(texts, k, bits))
+    table = _count_table(profile, bits)
     rows = profile.where(F.col("digest").isNotNull()).select("doc_id", "th", "n", "digest")
     usable = rows.where((F.col("n") > 0) & F.col("doc_id").isNotNull())
     reps = usable.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("n").alias("n"), F.min_by("th", "doc_id").alias("th"))
-    cand = components(_candidates(_signature_rows(texts, k, percent, table)))
+    found = checkpoint(_candidates(_signature_rows(texts, k, percent, table)))
+    cand = components(found.where(~F.col("pair")))
     maps = profile.where(F.col("n") > 0).select(F.col("doc_id").alias("rep"), "th", "bitmap").dropDuplicates(["rep", "th"])
-    coarse = reps.withColumn("node", _node("digest")).join(cand, "node").select("rep", "th", "n", F.col("component").alias("cluster"))
-    edges = _refine(coarse.join(maps, ["rep", "th"]).select("rep", "n", "bitmap", "cluster"), percent)
+    sets = reps.withColumn("node", _node("digest")).join(maps, ["rep", "th"]).select("node", "rep", "n", "bitmap")
+    coarse = sets.join(cand, "node").select("rep", "n", "bitmap", F.col("component").alias("cluster"))
+    pairs = found.where("pair").select("a", "b")
+    edges = _refine(coarse, percent).union(_check_pairs(pairs, sets, percent))
     refined = components(edges)
     member = reps.join(refined, F.col("rep") == F.col("node")).select("rep", "th", "n", F.col("component").alias("cluster"))
     large = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("m"), F.sum("n").alias("t")).where(F.col("m") > 1)
@@ -438,9 +523,19 @@ def _several(by_id: DataFrame, usable: DataFrame) -> DataFrame:
 
 
 def keep_representatives(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of docs with one row left of each class: the first by text hash of its smallest id. All columns stay."""
+    """The rows of docs with one row left of each class: the first by text hash of its smallest id. All columns stay.
+
+    Rows with a null id belong to no class, so all of them stay.
+    """
     p = fresh_prefix(docs)
-    keyed = docs.withColumn(p + "th", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
-    label = classes(docs.select("doc_id", "text"), k, percent).where(F.col("component_id") != F.col("doc_id")).select(F.col("doc_id").alias(p + "gone")).distinct()
-    out = keyed.join(label, F.col("doc_id") == F.col(p + "gone"), "left_anti")
-    return out.select(*[F.col(f"`{c}`") for c in docs.columns])
+    gone, th, nth = p + "gone", p + "th", p + "nth"
+    label = classes(docs.select("doc_id", "text"), k, percent).where(F.col("component_id") != F.col("doc_id")).select(F.col("doc_id").alias(gone)).distinct()
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    several = checkpoint(docs.where(F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").alias(gone)).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(gone))
+    if several.isEmpty():
+        return docs.join(label, F.col("doc_id") == F.col(gone), "left_anti").select(*names)
+    once = docs.join(label.union(several), F.col("doc_id") == F.col(gone), "left_anti").select(*names)
+    first = docs.join(several, F.col("doc_id") == F.col(gone), "left_semi").join(label, F.col("doc_id") == F.col(gone), "left_anti")
+    first = first.withColumn(th, F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    first = first.withColumn(nth, F.row_number().over(Window.partitionBy("doc_id").orderBy(th))).where(F.col(nth) == 1)
+    return once.union(first.select(*names))
