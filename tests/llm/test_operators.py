@@ -3,6 +3,7 @@
 import hashlib
 import os
 import re
+import unicodedata
 import zlib
 from collections import Counter, defaultdict
 
@@ -112,11 +113,43 @@ def test_quality_base_and_verdict(spark, docs, data, local):
     good = [out[d] for d, q in labels.items() if q == 1 and not out[d]["base_failed"]]
     assert np.mean([r["kept"] for r in good]) == 1.0
     bad = [out[d] for d, q in labels.items() if q == 0]
-    assert np.mean([r["kept"] for r in bad]) < 0.5
+    assert np.mean([r["kept"] for r in bad]) < 0.02
     plan = quality.digest(docs)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "Exchange" not in plan
 
 
+def plain_distances(text, lang, references):
+    """Jensen-Shannon distances of one text to its references, word by word."""
+
+    def distance(p, q):
+        half = lambda a, b: sum(x * np.log2(2 * x / (x + y)) for x, y in zip(a, b, strict=True) if x > 0)
+        return np.sqrt(max((half(p, q) + half(q, p)) / 2, 0))
+
+    n, ws = max(len(text), 1), words(text)
+    known = references.get(lang)
+    upper, digit = sum(unicodedata.category(c) == "Lu" for c in text), sum(c in "0123456789" for c in text)
+    mark, symbol, inside = sum(c in ".,;:!?'\"()-" for c in text), sum(c in "#*$%&|<>" for c in text), sum(map(len, ws))
+    chars = [upper, digit, len(text) - inside, mark, symbol, inside - upper - digit - mark - symbol]
+    mean = [np.mean([v["chars"][i] for v in references.values()]) for i in range(6)]
+    count = Counter(w.strip(".,;:!?'\"()-").lower() for w in ws)
+    share = [count[w] / max(len(ws), 1) for w in known["list"]] if known else []
+    theirs = known["words"] if known else []
+    rest = lambda x: [*x, max(0.0, 1 - sum(x))]
+    far = distance([0.0] * len(theirs) + [1.0], rest(theirs))
+    return distance([c / n for c in chars], known["chars"] if known else mean), distance(rest(share), rest(theirs)), far
+
+
+def test_quality_distances_equal_plain_ones(docs, local):
+    rules, references = quality.QualityRules(), quality.fixed_references()
+    out = {r["doc_id"]: r for r in quality.digest(docs).collect()}
+    for d, t, lang in zip(local.doc_id, local.text, local.lang, strict=True):
+        r, (chars, common, far) = out[d], plain_distances(t or "", lang, references)
+        assert (r["char_distance"], r["word_distance"]) == pytest.approx((chars, common), abs=1e-4)
+        odd_chars = len(t or "") >= rules.min_chars and chars > rules.max_char_distance
+        odd_words = r["n_words"] >= rules.min_words and far > 0 and common > rules.max_word_share * far
+        assert r["kept"] == (not r["base_failed"] and not odd_chars and not odd_words)
+
+
 def test_quality_repeats_of_many_kinds(spark):
     rng = np.random.default_rng(3)
     texts = [" ".join(f"v{x}" for x in rng.integers(0, k, n)) for k in (2, 4, 9, 20) for n in (0, 1, 2, 3, 7, 60, 400)]
