@@ -71,6 +71,12 @@ def test_toxicity_on_held_out_rows(spark, docs, data):
     assert np.mean([r["predicted"] == r["toxic"] for r in held]) >= 0.9
 
 
+def test_toxicity_features_fold_all_scripts():
+    lexicon = toxicity.Lexicon(np.array([common.word_key("ärger")], np.uint64), np.array([3.0]), np.zeros(0, np.uint64), np.zeros(0))
+    rows = toxicity.features(pa.array(["viel ärger hier", "viel Ärger hier", "VIEL ÄRGER HIER", "nichts davon hier", "İx ÄRGER"]), lexicon)
+    assert rows[:, 5].tolist() == [3, 3, 3, 0, 3]  # the best odds
+
+
 def test_toxicity_cases(spark, odd, docs, data):
     labels = spark.read.parquet(f"{data}/labels.parquet")
     assert toxicity.score_documents(odd, labels).count() == odd.count()
@@ -297,6 +303,26 @@ def test_compaction(spark, docs, odd):
     assert empty.read(schema=docs.schema).count() == 0
 
 
+def test_orphans_and_conflicting_merges(spark, docs):
+    store = shard_store.ShardStore(spark, common.shared_folder(spark), fanout=2)
+    store.append(docs.limit(5))
+    orphan = f"{store.folder}/runs/orphan"
+    docs.limit(3).write.parquet(orphan)
+    store.vacuum(grace_seconds=3600)
+    assert store._fs.exists(store._path("runs/orphan"))
+    store.vacuum(grace_seconds=-60)
+    assert not store._fs.exists(store._path("runs/orphan")) and store.read().count() == 5
+    store.append(docs.limit(4))
+    stale = store.manifest()
+    merged = store._run(stale["runs"][0]["id"])
+    docs.limit(9).write.parquet(f"{store.folder}/runs/merged")
+    store.append(docs.limit(2))  # another writer is faster
+    with pytest.raises(shard_store.Conflict):
+        store._commit(stale, [])
+    store._swap({r["id"] for r in stale["runs"]}, store._run("runs/merged") | {"tier": merged["tier"] + 1})
+    assert store.read().count() == 11 and len(store.manifest()["runs"]) == 2
+
+
 # -- 5
 
 
@@ -439,6 +465,16 @@ def test_word_encoder_on_hard_words():
         assert [ids[a:b].tolist() for a, b in zip(at, at[1:], strict=False)] == reference_ids(texts)
 
 
+def test_other_splitters_get_whole_texts(tmp_path):
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    t = Tokenizer(models.BPE({"a": 0, "b": 1, "Ġ": 2, "Ġb": 3}, [("Ġ", "b")]))
+    t.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+    t.save(str(tmp_path / "other.json"))
+    ids, at = token_store.WordEncoder(str(tmp_path / "other.json"), end_id=9).encode(pa.array(["a b", None, "ab"]))
+    assert [ids[x:y].tolist() for x, y in zip(at, at[1:], strict=False)] == [[0, 3, 9], [9], [0, 1, 9]]
+
+
 def test_token_store_cases(spark, odd):
     out = token_store.encode_and_read(odd, vocabulary("word_bpe_49k.json")).collect()
     assert len(out) == odd.count() and sum(r["n_tokens"] == 1 for r in out) == 3

@@ -5,7 +5,9 @@ rows, bytes and tier; version v + 1 is committed by one rename that fails if tha
 both commit it and readers see whole versions. Arrivals are appended as small runs. Whenever `fanout` runs are in one size
 tier, they're read together and written as one run of files of about `target_bytes`: Spark packs and splits their files by
 size, so a merge needs no shuffle, no key and has no skew. Data files are written by Spark's committer, so lost executors
-only repeat tasks; a run that was written but not committed is unreferenced and `vacuum` removes it.
+only repeat tasks. A run that was written but not committed is unreferenced; `vacuum` removes such runs once they are older
+than `grace_seconds`, as a writer may be about to commit a younger one. The rename is atomic on HDFS and on local disks; on
+an object store without atomic rename, give one writer the store or use its conditional put in place of `_commit`.
 
 Cases: nulls, empty and very long texts, ties and repeated rows are stored as they are, all columns too. Appending an empty
 table adds no run; reading a store without runs needs a schema and gives an empty table.
@@ -122,20 +124,42 @@ class ShardStore:
             out = self._run(name) | {"merged": len(merged)}
             out["tier"] = max(out["tier"], ready[0] + 1)
             gone = {r["id"] for r in merged}
-            self._commit(base, [r for r in base["runs"] if r["id"] not in gone] + [out])
+            try:
+                self._commit(base, [r for r in base["runs"] if r["id"] not in gone] + [out])
+            except Conflict:
+                self._swap(gone, out)
             self.vacuum(keep_versions)
 
-    def vacuum(self, keep_versions: int = 1) -> None:
-        """Delete manifests before the last `keep_versions` and runs that only they hold."""
+    def _swap(self, gone: set[str], out: dict, tries: int = 20) -> None:
+        """Commit a merged run on whatever version is the last now, as long as all runs that it replaces are live."""
+        for _ in range(tries):
+            base = self.manifest()
+            if not gone <= {r["id"] for r in base["runs"]}:
+                break  # another compaction took them; the merged run is an orphan
+            try:
+                self._commit(base, [r for r in base["runs"] if r["id"] not in gone] + [out])
+                return
+            except Conflict:
+                continue
+        self._fs.delete(self._path(out["id"]), True)
+
+    def vacuum(self, keep_versions: int = 1, grace_seconds: int = 3600) -> None:
+        """Delete manifests before the last `keep_versions`, runs that only they hold, and older runs that none holds."""
         last = self.version()
+        old = [v for v in range(1, last - keep_versions + 1) if self._fs.exists(self._path(f"manifest/v{v:08d}.json"))]
         live = {r["id"] for v in range(max(1, last - keep_versions + 1), last + 1) for r in self.manifest(v)["runs"]}
-        for v in range(1, last - keep_versions + 1):
-            path = self._path(f"manifest/v{v:08d}.json")
-            if self._fs.exists(path):
-                for r in self.manifest(v)["runs"]:
-                    if r["id"] not in live:
-                        self._fs.delete(self._path(r["id"]), True)
-                self._fs.delete(path, False)
+        dropped = {r["id"] for v in old for r in self.manifest(v)["runs"]} - live
+        before = self._jvm.java.lang.System.currentTimeMillis() - 1000 * grace_seconds
+        for path in dropped | {x for x in self._written(before) if not any(k == x or k.startswith(x + "/") for k in live)}:
+            self._fs.delete(self._path(path), True)
+        for v in old:
+            self._fs.delete(self._path(f"manifest/v{v:08d}.json"), False)
+
+    def _written(self, before: int) -> set[str]:
+        """Folders of runs that were last changed before a time."""
+        if not self._fs.exists(self._path("runs")):
+            return set()
+        return {f"runs/{s.getPath().getName()}" for s in self._fs.listStatus(self._path("runs")) if s.getModificationTime() < before}
 
 
 def compacted_copy(docs: DataFrame, folder: str, batches: int = 16, target_bytes: int = 64 << 20) -> ShardStore:

@@ -45,7 +45,7 @@ _SPLITTER = json.dumps(
 class WordEncoder:
     """Ids of words by a tokenizer file, kept for words seen before; the memory is emptied when it is full.
 
-    Where the file's normaliser and splitter are the ones that this holds for, ASCII letters are lower-cased and closing marks
+    That holds for files with the normaliser and splitter below; with any other, whole texts go to the library. ASCII letters are lower-cased and closing marks
     parted from words at once, and words of plain letters, which the splitter leaves whole, go to the library in long lines
     by a second tokenizer with the same model that splits at spaces only; tokens that end a word part the ids again.
     """
@@ -87,7 +87,7 @@ class WordEncoder:
         self.place.update(zip(words, range(k, k + n), strict=True))
 
     def _learn(self, words: pa.Array) -> None:
-        easy = pc.match_substring_regex(words, _PLAIN) if self.lines else pa.array(np.zeros(len(words), bool))
+        easy = pc.match_substring_regex(words, _PLAIN)
         plain, other = words.filter(easy).to_pylist(), words.filter(pc.invert(easy)).to_pylist()
         if plain:
             lines = [" ".join(plain[i : i + 64]) for i in range(0, len(plain), 64)]
@@ -112,7 +112,10 @@ class WordEncoder:
     def encode(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the rows, each row ended by the end id, and the n+1 offsets of the rows."""
         column = column.cast(pa.large_string()).fill_null("")
-        if self.lines and not pc.any(pc.match_substring(column, "<|")).as_py():  # special tokens are written so
+        if not self.lines:  # its words may span blanks, or depend on what is around them
+            rows = [np.array([*e.ids, self.end_id], np.uint32) for e in self.tokenizer.encode_batch_fast(column.to_pylist(), add_special_tokens=False)]
+            return np.concatenate([np.zeros(0, np.uint32), *rows]), np.concatenate([[0], np.cumsum([len(x) for x in rows])]).astype(np.int64)
+        if not pc.any(pc.match_substring(column, "<|")).as_py():  # special tokens are written so
             column = pc.ascii_lower(pc.replace_substring_regex(column, _CLOSED, r"\1 \2\3"))  # in this order: ascii_lower misreads slices
         lists = pc.ascii_split_whitespace(column)
         flat = lists.flatten()

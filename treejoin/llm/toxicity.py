@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, byte_slices, id_remainder, small_batches, span_keys, trimmed_spans, word_key
+from .common import Words, byte_slices, id_remainder, small_batches, span_keys, text_bytes, trimmed_spans, word_key
 
 # Insults and second-person words of four languages.
 INSULTS = "idiot stupid moron loser pathetic disgusting scum trash worthless clown idiotisch dumm blöd abschaum versager stupide débile ordure estúpido idiota basura imbécil".split()
@@ -60,17 +60,30 @@ _FIXED = np.sort(np.array([word_key(w) for w in INSULTS], np.uint64))
 _SECOND = np.sort(np.array([word_key(w) for w in SECOND_PERSON], np.uint64))
 
 
+def _lowered(column: pa.Array, w: Words, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Lower-cased bytes with the word spans in them; letters of all scripts are folded, as the lexicon's are."""
+    if not (w.raw >= 128).any():
+        return w.raw, a, b  # span keys fold ASCII letters
+    low = pc.utf8_lower(column.cast(pa.large_string()).fill_null(""))
+    raw, offsets = text_bytes(low)
+    if len(raw) == len(w.raw) and np.array_equal(offsets, w.offsets):
+        return raw, a, b
+    other = Words(low)  # lower-casing has moved a byte
+    return other.raw, *trimmed_spans(other)
+
+
 def features(column: pa.Array, lexicon: Lexicon) -> np.ndarray:
     """One row of FEATURES for each text."""
     w = Words(column)
     raw, rows = w.raw, w.rows
     a, b = trimmed_spans(w)
     row = w.row_of_word()
-    keys = span_keys(raw, a, b)
-    head_to = _head_end(raw, a, b)
-    has_head = head_to > a
+    low, la, lb = _lowered(column, w, a, b)
+    keys = span_keys(low, la, lb)
+    head_to = _head_end(low, la, lb)
+    has_head = head_to > la
     head_odds = np.zeros(len(a))
-    head_odds[has_head] = _weights(span_keys(raw, a[has_head], head_to[has_head]), lexicon.heads, lexicon.head_odds)
+    head_odds[has_head] = _weights(span_keys(low, la[has_head], head_to[has_head]), lexicon.heads, lexicon.head_odds)
     odds = np.maximum(_weights(keys, lexicon.words, lexicon.word_odds), head_odds)
     fixed = np.isin(keys, _FIXED)
     second = np.isin(keys, _SECOND)
