@@ -8,7 +8,7 @@ with a smaller id; windows are judged on the input.
 2. A minimizer that only one representative has can't lie in a shared window. The others are sent back to the documents
    that have them, which cut themselves into runs of consecutive windows with one minimizer. Equal windows have equal
    minimizers, so shards made by minimizer can be searched alone.
-3. Equal runs are one, with their smallest id, aggregated map side first. A shard's task builds an FM-index over its distinct
+3. Equal runs are one, with their smallest id; a task sends a run once. A shard's task builds an FM-index over its distinct
    runs (suffix order, BWT in a wavelet matrix, and the border bits of suffix classes with equal first `width` words) and
    streams the runs backwards through it; matching statistics capped at `width` give, for each window, its class and so
    the smallest id that has it.
@@ -175,10 +175,12 @@ def _profile(docs: DataFrame, width: int, gram: int) -> DataFrame:
 def _runs(texts: DataFrame, width: int, gram: int, with_words: bool) -> DataFrame:
     """Runs of consecutive windows whose minimizer is in the row's `cold` list, and single windows whose hash is in its `wide` list.
 
-    (g, digest, doc_id, th, start[, words]): the minimizer or the window's hash, a digest of the words, and where they stand.
+    (g, digest, doc_id, and words or th, start): the minimizer or the window's hash, a digest of the words, and where they
+    stand. With words a task sends a run once, and again only for a smaller id.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sent: dict[bytes, int] = {}
         for whole in batches:
             for batch in byte_slices(whole):
                 w = Words(batch.column("text"))
@@ -199,8 +201,16 @@ def _runs(texts: DataFrame, width: int, gram: int, with_words: bool) -> DataFram
                 a, b = at[start], at[np.append(start[1:], len(at)) - 1] + width
                 raw = w.hash.tobytes()
                 words = [raw[8 * x : 8 * y] for x, y in zip(a.tolist(), b.tolist(), strict=True)]
+                digest = [hashlib.blake2b(x, digest_size=16).digest() for x in words]
+                if with_words:
+                    keep = []
+                    for i, (x, d) in enumerate(zip(digest, batch.column("doc_id").take(pa.array(row[a])).to_pylist(), strict=True)):
+                        if d < sent.get(x, _FAR):
+                            sent[x] = d
+                            keep.append(i)
+                    start, a, words, digest = start[keep], a[keep], [words[i] for i in keep], [digest[i] for i in keep]
                 take = pa.array(row[a])
-                out = {"g": pa.array(key[start].view(np.int64)), "digest": pa.array([hashlib.blake2b(x, digest_size=16).digest() for x in words], pa.binary()), "doc_id": batch.column("doc_id").take(take)}
+                out = {"g": pa.array(key[start].view(np.int64)), "digest": pa.array(digest, pa.binary()), "doc_id": batch.column("doc_id").take(take)}
                 if with_words:
                     out["words"] = pa.array(words, pa.binary())
                 else:
@@ -214,7 +224,7 @@ FOUND = "digest binary, found array<struct<i:bigint,j:bigint,least:bigint>>"
 
 
 def search_shards(runs: DataFrame, width: int, shard_symbols: int = SHARD_SYMBOLS) -> DataFrame:
-    """For distinct runs (g, digest, least, words) the smallest id of each window, as stretches (i, j, least) of windows.
+    """For runs (g, digest, doc_id, words) the smallest id of each window, as stretches (i, j, least) of windows, by digest.
 
     A shard's FM-index is built in its task and searched there; runs of one g are never parted.
     """
@@ -232,7 +242,9 @@ def search_shards(runs: DataFrame, width: int, shard_symbols: int = SHARD_SYMBOL
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, symbols, last = [], 0, None
         for batch in batches:
-            for g, *row in zip(*(batch.column(c).to_pylist() for c in ("g", "digest", "least", "words")), strict=True):
+            for g, *row in zip(*(batch.column(c).to_pylist() for c in ("g", "digest", "doc_id", "words")), strict=True):
+                if held and held[-1][0] == row[0]:
+                    continue  # the same run with a larger id
                 if symbols >= shard_symbols and g != last:
                     yield search(held)
                     held, symbols = [], 0
@@ -242,7 +254,7 @@ def search_shards(runs: DataFrame, width: int, shard_symbols: int = SHARD_SYMBOL
         if held:
             yield search(held)
 
-    return runs.repartition("g").sortWithinPartitions("g").mapInArrow(run, FOUND)
+    return runs.repartition("g").sortWithinPartitions("g", "digest", "doc_id").mapInArrow(run, FOUND)
 
 
 def _hot_windows(texts: DataFrame, width: int, gram: int) -> DataFrame:
@@ -284,8 +296,7 @@ def find_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, hot: int
     twice = windows.groupBy("h").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where(F.col("a") < F.col("b")).select("h")
     wide = windows.join(twice, "h").groupBy("doc_id", "th").agg(F.collect_set("h").alias("wide"))
     ready = chosen.join(wide, ["doc_id", "th"], "left").withColumn("wide", F.coalesce("wide", F.array().cast("array<bigint>")))
-    distinct = _runs(ready, width, gram, True).groupBy("g", "digest").agg(F.min("doc_id").alias("least"), F.first("words").alias("words"))
-    places = _runs(ready, width, gram, False).drop("g").join(search_shards(distinct, width), "digest")
+    places = _runs(ready, width, gram, False).drop("g").join(search_shards(_runs(ready, width, gram, True), width), "digest")
     late = F.filter("found", lambda x: x["least"] < F.col("doc_id"))
     marks = places.select("doc_id", "th", F.transform(late, lambda x: F.struct((F.col("start") + x["i"]).alias("s"), (F.col("start") + x["j"] - 1 + width).alias("e"))).alias("spans")).where(F.size("spans") > 0)
     by_doc = marks.groupBy("doc_id", "th").agg(F.flatten(F.collect_list("spans")).alias("spans"), F.lit(False).alias("every"))
