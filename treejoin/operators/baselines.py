@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..model import REGION, is_child, is_descendant, prefixed
 from ..storage import cut, shared_path
-from .joins import theta_pairs
+from .joins import kernel_pairs, theta_pairs
 from .kernels import Regions, stack_desc
 from .window_joins import child_pairs
 
@@ -24,14 +24,14 @@ def with_parents(nodes: DataFrame) -> DataFrame:
     return nodes.drop("parent_start").join(up, ["doc", "s"], "left")
 
 
-def nav_up(nodes: DataFrame, anc: DataFrame, desc: DataFrame, axis: str = "descendant", max_depth: int = 64) -> tuple[DataFrame, int]:
-    """Pairs, and nodes visited: from each descendant from parent to parent, one join a level."""
+def nav_up(nodes: DataFrame, anc: DataFrame, desc: DataFrame, axis: str = "descendant") -> tuple[DataFrame, int]:
+    """Pairs, and nodes visited: from each descendant from parent to parent, one join a level until none is left."""
     step = nodes.select("doc", F.col("s").alias("at"), F.col("parent_start").alias("up"))
     names = [F.col(c) for c in ("doc", "s", "e", "level")]
     front = desc.select(*names).join(step, (F.col("s") == F.col("at")) & (step["doc"] == desc["doc"])).select(desc["doc"], "s", "e", "level", "up").where("up is not null")
     found, visited = [], 0
     targets = prefixed(anc.select(*REGION), "a_").withColumnRenamed("doc", "_doc")
-    for _ in range(1 if axis == "child" else max_depth):
+    while True:
         front = cut(front)
         n = front.count()
         if not n:
@@ -39,18 +39,20 @@ def nav_up(nodes: DataFrame, anc: DataFrame, desc: DataFrame, axis: str = "desce
         visited += n
         hit = front.join(targets, (F.col("doc") == F.col("_doc")) & (F.col("up") == F.col("a_s")))
         found.append(hit.select("doc", "a_s", "a_e", "a_level", F.col("s").alias("d_s"), F.col("e").alias("d_e"), F.col("level").alias("d_level")))
+        if axis == "child":
+            break
         s2 = step.select(F.col("doc").alias("_doc"), "at", F.col("up").alias("_up"))
         front = front.join(s2, (F.col("doc") == F.col("_doc")) & (F.col("up") == F.col("at"))).select("doc", "s", "e", "level", F.col("_up").alias("up")).where("up is not null")
     return _union(found, anc), visited
 
 
-def nav_down(nodes: DataFrame, anc: DataFrame, desc: DataFrame, axis: str = "descendant", max_depth: int = 64) -> tuple[DataFrame, int]:
+def nav_down(nodes: DataFrame, anc: DataFrame, desc: DataFrame, axis: str = "descendant") -> tuple[DataFrame, int]:
     """Pairs, and nodes visited: from each ancestor to its children, or on through its whole subtree."""
     kids = nodes.select(F.col("doc").alias("_doc"), F.col("parent_start").alias("_up"), F.col("s").alias("_s"))
     front = prefixed(anc.select(*REGION), "a_").withColumn("at", F.col("a_s"))
     targets = prefixed(desc.select(*REGION), "d_").withColumnRenamed("doc", "_doc")
     found, visited = [], 0
-    for _ in range(1 if axis == "child" else max_depth):
+    while True:
         front = front.join(kids, (F.col("doc") == F.col("_doc")) & (F.col("at") == F.col("_up"))).select("doc", "a_s", "a_e", "a_level", F.col("_s").alias("at"))
         front = cut(front)
         n = front.count()
@@ -58,6 +60,8 @@ def nav_down(nodes: DataFrame, anc: DataFrame, desc: DataFrame, axis: str = "des
             break
         visited += n
         found.append(front.join(targets, (F.col("doc") == F.col("_doc")) & (F.col("at") == F.col("d_s"))).select(*PAIR))
+        if axis == "child":
+            break
     return _union(found, anc), visited
 
 
@@ -66,24 +70,41 @@ def _union(found: list[DataFrame], like: DataFrame) -> DataFrame:
     return reduce(DataFrame.unionByName, found, empty)
 
 
-def theta_nested_loop(anc: DataFrame, desc: DataFrame, axis: str = "descendant", max_rows: int = 2_000_000) -> DataFrame:
-    """Inequalities only, documents too, so every row meets every row; refused beyond max_rows comparisons' square root."""
-    if anc.count() * desc.count() > max_rows**2:
+def theta_nested_loop(anc: DataFrame, desc: DataFrame, axis: str = "descendant", max_comparisons: int = 2_000_000_000) -> DataFrame:
+    """Inequalities only, documents too, so every row meets every row; refused beyond max_comparisons."""
+    if anc.count() * desc.count() > max_comparisons:
         raise ValueError("lists too large for a nested loop")
     a, d = prefixed(anc, "a_"), prefixed(desc, "d_").withColumnRenamed("doc", "_doc")
     test = is_child() if axis == "child" else is_descendant()
     return a.join(d, (F.col("doc") <= F.col("_doc")) & (F.col("doc") >= F.col("_doc")) & test).drop("_doc")
 
 
-def theta_ranged(anc: DataFrame, desc: DataFrame, axis: str = "descendant", files: int = 8) -> DataFrame:
-    """The native join over copies ranged and sorted by (doc, s, e), the counterpart of an index on positions."""
-    spark = anc.sparkSession
-    out = []
-    for df in (anc, desc):
-        path = shared_path(spark, "ranged")
-        df.repartitionByRange(files, "doc", "s", "e").sortWithinPartitions("doc", "s", "e").write.parquet(path)
-        out.append(spark.read.schema(df.schema).parquet(path))
-    return theta_pairs(*out, axis)
+def ranged_layout(df: DataFrame, files: int = 8) -> DataFrame:
+    """A copy ranged and sorted by (doc, s, e), the counterpart of an index on positions, read back."""
+    path = shared_path(df.sparkSession, "ranged")
+    df.repartitionByRange(files, "doc", "s", "e").sortWithinPartitions("doc", "s", "e").write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def theta_ranged(anc: DataFrame, desc: DataFrame, axis: str = "descendant") -> DataFrame:
+    """The native join over ranged copies."""
+    return theta_pairs(ranged_layout(anc), ranged_layout(desc), axis)
+
+
+def covering_layout(df: DataFrame, name: str, buckets: int = 8) -> DataFrame:
+    """A covering copy, bucketed by doc and sorted, as the table `name`."""
+    df.write.bucketBy(buckets, "doc").sortBy("doc", "s").mode("overwrite").saveAsTable(name)
+    return df.sparkSession.table(name)
+
+
+def theta_covering(anc: DataFrame, desc: DataFrame, axis: str = "descendant", name: str = "covering") -> DataFrame:
+    """The native join over covering copies: both are bucketed alike, so nothing is exchanged."""
+    return theta_pairs(covering_layout(anc, f"{name}_a"), covering_layout(desc, f"{name}_d"), axis, "merge")
+
+
+def merge_scan(anc: DataFrame, desc: DataFrame, axis: str = "descendant") -> DataFrame:
+    """The multi-predicate merge join: equality of documents and both inequalities in one merge, ancestors outside."""
+    return kernel_pairs(anc, desc, "sweep_anc", axis)
 
 
 def cursor_stack(anc: DataFrame, desc: DataFrame, axis: str = "descendant", max_rows: int = 5_000_000) -> tuple[np.ndarray, np.ndarray]:
@@ -117,6 +138,22 @@ def recursive_sql(spark: SparkSession, edges: DataFrame) -> DataFrame:
     return spark.sql("WITH RECURSIVE up(anc, desc) AS (SELECT anc, desc FROM tree_edges UNION ALL SELECT up.anc, e.desc FROM up JOIN tree_edges e ON up.desc = e.anc) SELECT anc, desc FROM up")
 
 
+def store_closure(edges: DataFrame) -> DataFrame:
+    """The ancestor table: all (anc, desc) pairs, made once, written ranged by ancestor, and read back."""
+    path = shared_path(edges.sparkSession, "closure")
+    iterated_child_joins(edges).repartitionByRange("anc").sortWithinPartitions("anc", "desc").write.parquet(path)
+    return edges.sparkSession.read.schema(edges.select("anc", "desc").schema).parquet(path)
+
+
+def inverted_only(postings: DataFrame, left: str, right: str) -> DataFrame:
+    """(doc, a_s, d_s): what an index of word starts alone can say: the right word comes after the left one.
+
+    Without ends it can't tell a word inside from one behind, so it gives more pairs than there are.
+    """
+    a, d = (postings.where(F.col("word") == w).select("doc", F.col("s").alias(c)) for w, c in ((left, "a_s"), (right, "d_s")))
+    return a.join(d, "doc").where("a_s < d_s")
+
+
 def closure_join(closure: DataFrame, anc: DataFrame, desc: DataFrame) -> DataFrame:
     """Pairs by two equi-joins with a stored table of all (anc, desc) pairs; lists have an id."""
     return closure.join(anc.select(F.col("id").alias("anc")), "anc").join(desc.select(F.col("id").alias("desc")), "desc").select("anc", "desc")

@@ -28,8 +28,10 @@ def kernel_pairs(anc: DataFrame, desc: DataFrame, algorithm: str, axis: str, sli
     metrics: rows (measure, value) of counters, one set a task, instead of pairs; options go to the kernel.
     """
     require(anc), require(desc)
-    table = slicing.cuts(desc, slices)
-    a, d = slicing.assign(anc.where("s < e"), desc, table)
+    anc = anc.where("s < e")
+    if slices is None and slicing.largest(anc, desc) <= slicing.ROWS:
+        slices = 1
+    a, d = slicing.assign(anc, desc, slicing.cuts(anc, desc, slices))
     a_cols, d_cols = [c for c in anc.columns if c != "doc"], [c for c in desc.columns if c != "doc"]
     types = {("a", c): a.schema[c].dataType for c in a_cols} | {("d", c): d.schema[c].dataType for c in d_cols}
     mine = lambda df, side, cols, role: df.select("doc", "slice", F.col("s").alias("_s"), F.lit(role).alias("_role"), *[(F.col(c) if side == k else F.lit(None).cast(types[k, c])).alias(f"{k}_{c}") for k, c in types])
@@ -86,27 +88,29 @@ def theta_pairs(anc: DataFrame, desc: DataFrame, axis: str = "descendant", hint:
     return a.join(d.hint(hint) if hint else d, (F.col("doc") == F.col("_doc")) & test).drop("_doc")
 
 
-def structural_join(anc: DataFrame, desc: DataFrame, *, axis: str = "descendant", algorithm: str = "auto", order: str = "none", how: str = "inner", slices: int | None = None) -> DataFrame:
+def structural_join(anc: DataFrame, desc: DataFrame, *, axis: str = "descendant", algorithm: str = "auto", order: str = "none", how: str = "inner", slices: int | None = None, slice_rows: int | None = None) -> DataFrame:
     """Pairs (doc, a_*, d_*) of nodes of two region lists, or rows of one list for how = semi/anti.
 
     algorithm: auto, level_window, dyadic, theta, or a kernel (sweep_anc, sweep_desc, stack_desc, stack_anc).
     order: none, or a total order by ancestor or descendant (range-partitioned sort).
     how: inner, left (all ancestors), right (all descendants), full, left_semi/left_anti (ancestors), right_semi/right_anti.
-    slices: for the kernels, how many slices a document is cut into; None cuts giant documents only.
+    slices: for the kernels, how many slices a document is cut into; None counts rows first and cuts giant documents only.
+    slice_rows: for windows and existence tests, documents of more rows are cut; auto cuts where its statistics ask for it.
     """
     if axis not in ("child", "descendant"):
         raise ValueError(f"axis {axis!r}")
     require(anc), require(desc)
     if how in ("left_semi", "left_anti"):
-        return window_joins.semi_anc(anc, desc, axis, how.endswith("anti"))
+        return window_joins.semi_anc(anc, desc, axis, how.endswith("anti"), slice_rows)
     if how in ("right_semi", "right_anti"):
-        return window_joins.semi_desc(anc, desc, axis, how.endswith("anti"))
+        return window_joins.semi_desc(anc, desc, axis, how.endswith("anti"), slice_rows)
     if algorithm == "auto":
         from ..plans.choose import choose_algorithm
 
-        algorithm = choose_algorithm(anc, desc, axis, order).algorithm
+        choice = choose_algorithm(anc, desc, axis, order)
+        algorithm, slice_rows = choice.algorithm, slice_rows or choice.slice_rows
     if algorithm == "level_window":
-        pairs = window_joins.child_pairs(anc, desc) if axis == "child" else window_joins.descendant_pairs(anc, desc)
+        pairs = window_joins.child_pairs(anc, desc, slice_rows) if axis == "child" else window_joins.descendant_pairs(anc, desc, slice_rows)
     elif algorithm == "dyadic":
         pairs = dyadic.dyadic_pairs(anc, desc)
         pairs = pairs.where(is_child()) if axis == "child" else pairs
@@ -117,9 +121,9 @@ def structural_join(anc: DataFrame, desc: DataFrame, *, axis: str = "descendant"
     else:
         raise ValueError(f"algorithm {algorithm!r}")
     if how in ("left", "full"):
-        alone = prefixed(window_joins.semi_anc(anc, desc, axis, anti=True), "a_")
+        alone = prefixed(window_joins.semi_anc(anc, desc, axis, anti=True, slice_rows=slice_rows), "a_")
         pairs = pairs.unionByName(alone, allowMissingColumns=True)
     if how in ("right", "full"):
-        alone = prefixed(window_joins.semi_desc(anc, desc, axis, anti=True), "d_")
+        alone = prefixed(window_joins.semi_desc(anc, desc, axis, anti=True, slice_rows=slice_rows), "d_")
         pairs = pairs.unionByName(alone, allowMissingColumns=True)
     return pairs.orderBy(*ORDERS[order]) if order in ORDERS else pairs

@@ -95,12 +95,12 @@ def stack_desc(a: Regions, d: Regions, child: bool = False, count: Counter | Non
     """One pass over both lists with the chain of open ancestors; a descendant meets all of them, or the innermost."""
     left: list[int] = []
     right: list[int] = []
-    steps = height = 0
+    steps = height = first = 0
     _, as_, ae, al = a.lists()
     _, ds, de, dl = d.lists()
     for a0, a1, d0, d1 in _ranges(a.doc, d.doc):
         open_: list[int] = []
-        i = a0
+        i, before, first_at = a0, len(left), 0
         for j in range(d0, d1):
             pos = ds[j]
             while i < a1 and as_[i] < pos:
@@ -127,9 +127,13 @@ def stack_desc(a: Regions, d: Regions, child: bool = False, count: Counter | Non
                     left += open_
                     right += [j] * len(open_)
                     steps += len(open_)
+            if not first_at and len(left) > before:
+                first_at = i - a0 + j - d0 + 1
+        first = max(first, first_at)
     if count is not None:
         count.update(steps=steps)
         count["height"] = max(count["height"], height)
+        count["first_output"] = max(count["first_output"], first)
     return np.array(left, np.int64), np.array(right, np.int64)
 
 
@@ -174,14 +178,15 @@ def stack_anc(a: Regions, d: Regions, child: bool = False, eager_bottom: bool =
     """
     left: list[int] = []
     right: list[int] = []
-    held = peak = total = steps = first_at = seen = 0
+    held = peak = total = steps = first = 0
     _, as_, ae, al = a.lists()
     _, ds, de, dl = d.lists()
     for a0, a1, d0, d1 in _ranges(a.doc, d.doc):
         open_: list[tuple[int, _Chain, _Chain]] = []
+        seen, before, first_at = 0, len(left), 0
 
         def close() -> None:
-            nonlocal held
+            nonlocal held, first_at
             i, own, passed = open_.pop()
             own.take(passed)
             if open_:
@@ -191,6 +196,8 @@ def stack_anc(a: Regions, d: Regions, child: bool = False, eager_bottom: bool =
                 for x, y in own.pairs():
                     left.append(x)
                     right.append(y)
+                if not first_at and len(left) > before:
+                    first_at = seen
 
         i = a0
         for j in range(d0, d1):
@@ -224,15 +231,16 @@ def stack_anc(a: Regions, d: Regions, child: bool = False, eager_bottom: bool =
                     held += 1
                     total += 1
                     peak = max(peak, held)
-                if not first_at and left:
+                if not first_at and len(left) > before:
                     first_at = seen
         while open_:
             close()
             steps += 1
+        first = max(first, first_at)
     if count is not None:
         count.update(steps=steps, held_total=total)
         count["held_peak"] = max(count["held_peak"], peak)
-        count["first_output"] = first_at
+        count["first_output"] = max(count["first_output"], first)
     return np.array(left, np.int64), np.array(right, np.int64)
 
 

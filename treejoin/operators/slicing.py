@@ -7,32 +7,51 @@ each pair is found once, in its descendant's slice.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+ROWS = 200_000
 
-def cuts(desc: DataFrame, slices: int | None, rows: int = 200_000) -> DataFrame | None:
-    """(doc, cuts): positions that part a document's descendants evenly.
 
-    slices: so many for every document; None: only documents of more than `rows` descendants, one slice per `rows`.
+def cuts(anc: DataFrame, desc: DataFrame, slices: int | None = None, rows: int = ROWS) -> DataFrame | None:
+    """(doc, cuts): positions that part the rows of both lists of a document evenly, for documents that are cut at all.
+
+    slices: so many for every document; None: one slice for every `rows` rows. Rows are counted by stretches of positions
+    and only the stretches are summed up in a document's window; a stretch holds rows / 8 starts of a list at most.
     """
     if slices == 1:
         return None
-    per_doc = desc.groupBy("doc").agg(F.count(F.lit(1)).alias("n"), F.min("s").alias("lo"), F.max("s").alias("hi"))
-    if slices is None:
-        per_doc = per_doc.where(F.col("n") > rows)
-        parts = F.ceil(F.col("n") / rows).cast("long")
-    else:
-        parts = F.lit(slices).cast("long")
-    width = F.greatest(F.ceil((F.col("hi") - F.col("lo") + 1) / parts), F.lit(1)).cast("long")
-    return per_doc.select("doc", F.transform(F.sequence(F.lit(1).cast("long"), parts - 1), lambda i: F.col("lo") + i * width).alias("cuts") if slices is None or slices > 1 else F.array().cast("array<bigint>").alias("cuts"))
+    width = 1 if slices else max(rows // 8, 1)
+    starts = anc.select("doc", "s").union(desc.select("doc", "s"))
+    counted = starts.groupBy("doc", F.floor(F.col("s") / width).alias("at")).agg(F.count(F.lit(1)).alias("n"))
+    whole = Window.partitionBy("doc")
+    before = F.coalesce(F.sum("n").over(whole.orderBy("at").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    summed = counted.withColumns({"before": before, "total": F.sum("n").over(whole)})
+    number = F.col("before") * slices / F.col("total") if slices else F.col("before") / rows
+    placed = summed.withColumn("slice", F.floor(number)).where("slice > 0")
+    firsts = placed.groupBy("doc", "slice").agg((F.min("at") * width).cast("long").alias("cut"))
+    return firsts.groupBy("doc").agg(F.array_sort(F.collect_list("cut")).alias("cuts"))
+
+
+def largest(anc: DataFrame, desc: DataFrame) -> int:
+    """Rows of the document that has most: one aggregate."""
+    n = anc.select("doc").union(desc.select("doc")).groupBy("doc").agg(F.count(F.lit(1)).alias("n"))
+    return n.agg(F.max("n")).first()[0] or 0
+
+
+def _slice_of(position: str) -> Column:
+    return F.size(F.filter(F.coalesce("cuts", F.array().cast("array<bigint>")), lambda x: x <= F.col(position)))
 
 
 def assign(anc: DataFrame, desc: DataFrame, table: DataFrame | None) -> tuple[DataFrame, DataFrame]:
     """Both lists with a `slice` column, ancestors once for each slice that they reach into."""
     if table is None:
         return anc.withColumn("slice", F.lit(0)), desc.withColumn("slice", F.lit(0))
-    at = lambda c: F.size(F.filter(F.coalesce("cuts", F.array().cast("array<bigint>")), lambda x: x <= F.col(c)))
-    d = desc.join(table, "doc", "left").withColumn("slice", at("s")).drop("cuts")
-    a = anc.join(table, "doc", "left").withColumn("slice", F.explode(F.sequence(at("s"), at("e")))).drop("cuts")
+    d = desc.join(table, "doc", "left").withColumn("slice", _slice_of("s")).drop("cuts")
+    a = anc.join(table, "doc", "left").withColumn("slice", F.explode(F.sequence(_slice_of("s"), _slice_of("e")))).drop("cuts")
     return a, d
+
+
+def sliced(anc: DataFrame, desc: DataFrame, slice_rows: int | None) -> tuple[DataFrame, DataFrame]:
+    """Both lists with a `slice` column: giant documents cut at every slice_rows rows, or nothing cut."""
+    return assign(anc, desc, cuts(anc, desc, None, slice_rows) if slice_rows else None)
