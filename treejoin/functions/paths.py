@@ -44,8 +44,16 @@ def near_pairs(left: DataFrame, right: DataFrame, k: int) -> DataFrame:
 def common_ancestors(nodes: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
     """(doc, x_s, y_s, a_s): the lowest node of `nodes` above each pair of a node of left and one of right that share one.
 
-    Pairs are made under their lowest common node only, so the result is as large as what is asked for.
+    Below each node both lists are grouped by the branch that they're in; only groups of different branches are paired, so
+    the work is that of the result.
     """
-    up = lambda df, name: descendant_pairs(nodes.select(*REGION), df.select(*REGION)).select("doc", "a_s", "a_level", F.col("d_s").alias(name))
-    both = up(left, "x_s").join(up(right, "y_s"), ["doc", "a_s", "a_level"])
-    return both.groupBy("doc", "x_s", "y_s").agg(F.max("a_s").alias("a_s"))
+
+    def grouped(df: DataFrame, name: str) -> DataFrame:
+        up = descendant_pairs(nodes.select(*REGION), df.select(*REGION))
+        branch = F.lead("a_s").over(Window.partitionBy("doc", "d_s").orderBy("a_level"))  # null: no node of `nodes` between
+        return up.withColumn("branch", branch).groupBy("doc", "a_s", "branch").agg(F.collect_list("d_s").alias(name))
+
+    x, y = grouped(left, "xs"), grouped(right, "ys").withColumnsRenamed({"doc": "_doc", "a_s": "_a", "branch": "_branch"})
+    apart = F.col("branch").isNull() | F.col("_branch").isNull() | (F.col("branch") != F.col("_branch"))
+    both = x.join(y, (F.col("doc") == F.col("_doc")) & (F.col("a_s") == F.col("_a")) & apart)
+    return both.select("doc", "a_s", F.explode("xs").alias("x_s"), "ys").select("doc", "x_s", F.explode("ys").alias("y_s"), "a_s")

@@ -104,14 +104,49 @@ def _worst(shape: str, n: int) -> str:
     return "SELECT " + ", ".join(f"CAST({v} AS BIGINT) AS {k}" for v, k in zip(values, names, strict=True))
 
 
+def _counter_sql(lists: str) -> dict[str, str]:
+    """The kernels' counters as sums over pairs and open nodes.
+
+    on: ancestors that a stack takes up, those before their document's last descendant; top: an open node without an open
+    node above it; ad, pc: pairs, with the top node of the ancestor's chain.
+    """
+    out = {}
+    base = f"""WITH {HTML}, {lists}, lasts AS (SELECT doc, max(s) AS last FROM d GROUP BY doc),
+      a2 AS (SELECT a.*, (SELECT min(o.s) FROM a o WHERE o.doc = a.doc AND o.s <= a.s AND a.e <= o.e) AS top, (SELECT count(*) FROM a o WHERE o.doc = a.doc AND o.s <= a.s AND a.e <= o.e) AS depth FROM a),
+      met AS (SELECT a2.*, last FROM a2 JOIN lasts USING (doc) WHERE a2.s < last), read_d AS (SELECT d.* FROM d WHERE doc IN (SELECT doc FROM a)),
+      ad AS (SELECT a.doc, a.s AS a_s, a.top, d.s AS d_s, a.level AS al, d.level AS dl FROM a2 a JOIN d ON {_INSIDE}), pc AS (SELECT * FROM ad WHERE dl = al + 1)"""
+    rows = lambda parts: base + " " + " UNION ALL ".join(f"SELECT '{k}' AS measure, CAST(({v}) AS BIGINT) AS value" for k, v in parts.items())
+    pushes, pops, seen = "SELECT count(*) FROM met", "SELECT count(*) FROM met WHERE e < last", "SELECT count(*) FROM read_d"
+    range_of = "FROM a JOIN d ON a.doc = d.doc AND a.s <= d.s AND d.s < a.e"
+    scanned = f"SELECT count(*) {range_of}"
+    # a descendant in n ranges is read again n - 1 times
+    again = f"SELECT coalesce(sum(n - 1), 0) FROM (SELECT count(*) AS n {range_of} GROUP BY d.doc, d.s)"
+    swept = "SELECT count(*) FROM d JOIN (SELECT doc, s, max(e) OVER (PARTITION BY doc ORDER BY s) AS reach FROM a) o ON o.doc = d.doc AND o.s < d.s AND o.reach >= d.s"
+    held = lambda pairs: f"SELECT count(*) FROM {pairs} WHERE a_s <> top"
+    peak = lambda pairs, test: f"SELECT coalesce(max(n), 0) FROM (SELECT count(*) AS n FROM {pairs} WHERE {test} GROUP BY doc, top)"
+    for short, pairs in (("ad", "ad"), ("pc", "pc")):
+        out[f"counters_sweep_anc_{short}"] = rows({"inspected": scanned, "spooled": scanned, "rereads": again})
+        out[f"counters_sweep_desc_{short}"] = rows({"inspected": swept, "spooled": swept})
+        out[f"counters_stack_desc_{short}"] = rows({"steps": f"SELECT ({pushes}) + ({pops}) + ({seen})" + (" + (SELECT count(*) FROM ad)" if short == "ad" else ""), "height": "SELECT max(depth) FROM met"})
+        out[f"counters_stack_anc_{short}"] = rows({"steps": f"SELECT 2 * ({pushes}) + ({seen}) + (SELECT count(*) FROM {pairs})", "held_total": held(pairs), "held_peak": peak(pairs, "a_s <> top")})
+    out["counters_stack_anc_lazy"] = rows({"steps": f"SELECT 2 * ({pushes}) + ({seen}) + (SELECT count(*) FROM ad)", "held_total": "SELECT count(*) FROM ad", "held_peak": peak("ad", "true")})
+    alone = f"SELECT count(*) {range_of} WHERE EXISTS (SELECT 1 FROM (SELECT doc, s, lead(s) OVER (PARTITION BY doc ORDER BY s) AS next FROM a) x JOIN d y ON y.doc = x.doc AND y.s >= x.next AND y.s < a.e WHERE x.doc = a.doc AND x.s = a.s)"
+    out["counters_sweep_anc_lookahead"] = rows({"inspected": scanned, "spooled": alone, "rereads": again})
+    first = "SELECT max(n) FROM (SELECT f.doc, (SELECT count(*) FROM a WHERE a.doc = f.doc AND a.s < f.at) + (SELECT count(*) FROM d WHERE d.doc = f.doc AND d.s <= f.at) AS n FROM (SELECT doc, min(d_s) AS at FROM ad GROUP BY doc) f)"
+    late = "SELECT max(n) FROM (SELECT f.doc, (SELECT count(*) FROM a WHERE a.doc = f.doc AND a.s < f.e AND a.s < (SELECT last FROM lasts WHERE lasts.doc = f.doc)) + (SELECT count(*) FROM d WHERE d.doc = f.doc AND d.s < f.e) AS n FROM (SELECT a.doc, min(a.e) AS e FROM a JOIN (SELECT DISTINCT doc, top FROM ad) t ON t.doc = a.doc AND t.top = a.s GROUP BY a.doc) f)"
+    out["first_output"] = base + " " + " UNION ALL ".join(f"SELECT '{k}' AS algorithm, CAST(({v}) AS BIGINT) AS \"rows\"" for k, v in (("stack_desc", first), ("stack_anc", first), ("stack_anc_lazy", late)))
+    return out
+
+
 def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
     out = {name: org_pairs(*edge) for name, edge in org_edges.items()}
     for algorithm in ("sweep_anc", "sweep_desc", "stack_desc", "stack_anc", "level_window", "dyadic", "theta"):
         out[f"{algorithm}_ad"] = org_pairs("manager", "employee", "descendant")
         out[f"{algorithm}_pc"] = org_pairs("manager", "employee", "child")
+    out["merge_scan_ad"], out["merge_scan_pc"] = org_pairs("manager", "employee", "descendant"), org_pairs("manager", "employee", "child")
     out["sliced_ad"] = org_pairs("department", "employee", "descendant")
     keys = org("SELECT ak AS a_k, k AS d_k FROM up WHERE atag = 'manager' AND tag = 'employee'")
-    for name in ("nav_up_descendant", "nav_down_descendant", "theta_merge", "theta_shuffle_hash", "theta_broadcast", "theta_ranged", "theta_nested_loop", "iterated_child_joins", "recursive_sql", "ancestor_table"):
+    for name in ("nav_up_descendant", "nav_down_descendant", "theta_merge", "theta_shuffle_hash", "theta_broadcast", "theta_ranged", "theta_covering", "cursor_stack", "theta_nested_loop", "iterated_child_joins", "recursive_sql", "ancestor_table"):
         out[name] = keys
     for name in ("nav_up_child", "nav_down_child"):
         out[name] = keys + " AND hops = 1"
@@ -121,7 +156,7 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
         for axis in ("child", "descendant"):
             out[f"{how}_{axis}"] = _exists(how, axis)
     chain = "SELECT e.{up} AS k0, e.k AS k1, m.k AS k2 FROM {e} e JOIN org m ON m.tag = 'email' AND m.ptag = 'employee' AND m.pk = e.k WHERE e.tag = 'employee' AND e.{tag} = 'manager'"
-    for suffix in ("", "_a2", "_d2"):
+    for suffix in ("", "_a2", "_d2", "_a2_sweep", "_d2_sweep", "_auto"):
         out[f"qc1{suffix}"] = org(chain.format(up="pk", e="org", tag="ptag"))
         out[f"qc2{suffix}"] = org(chain.format(up="ak", e="up", tag="atag"))
     below = "FROM org o LEFT JOIN up ON up.tag = 'employee' AND up.atag = 'department' AND {on} WHERE o.tag = '{tag}' GROUP BY o.k"
@@ -130,7 +165,9 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
     near = "SELECT {f}(ak, hops) AS a_k, k AS d_k FROM up WHERE tag = 'employee' AND atag = 'department' GROUP BY k"
     out["nearest_ancestor"] = org(near.format(f="arg_min"))
     out["outermost_ancestor"] = org(near.format(f="arg_max"))
-    out["encode_org"] = org("SELECT o.tag, o.k, 1 + count(up.hops) AS level FROM org o LEFT JOIN up ON up.tag = o.tag AND up.k = o.k WHERE o.tag <> 'email' GROUP BY o.tag, o.k")
+    sized = "SELECT o.tag, o.k, (SELECT 1 + count(*) FROM up WHERE up.tag = o.tag AND up.k = o.k) AS level, (SELECT 1 + count(*) FROM up WHERE up.atag = o.tag AND up.ak = o.k{kind}) AS size FROM org o WHERE o.tag {tags}"
+    out["encode_org"] = org(sized.format(kind="", tags="<> 'email'"))
+    out["edges_forest"] = org(sized.format(kind=" AND up.tag IN ('manager', 'department')", tags="IN ('manager', 'department')"))
     out["org_list_stats"] = org("SELECT tag, count(*) AS n FROM org GROUP BY tag")
     out["selectivity"] = org("SELECT CAST(sum(CASE WHEN tag = 'employee' AND k % 10 = 0 THEN 1 ELSE 0 END) AS BIGINT) AS n, count(*) AS total, round(avg(CASE WHEN tag = 'employee' AND k % 10 = 0 THEN 1.0 ELSE 0.0 END), 6) AS share FROM org")
 
@@ -139,6 +176,7 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
     joined = "FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
     sums = "count(*) AS n, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS quantity"
     out["fk_desc_region_lineitem"] = f"SELECT r_name, {sums} {joined} GROUP BY r_name"
+    out["one_document_ad"] = out["fk_desc_region_lineitem"]
     out["rollup_revenue"] = f"SELECT r_name, n_name, {sums} {joined} GROUP BY ROLLUP (r_name, n_name)"
     out["fk_desc_nation_urgent"] = "SELECT n_name, o_orderkey FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey WHERE o_orderpriority = '1-URGENT'"
     out["encode_fk"] = "SELECT c_custkey, CAST(1 AS BIGINT) AS s, CAST(2 * (1 + count(DISTINCT o_orderkey) + count(l_orderkey)) AS BIGINT) AS e, 1 AS level FROM customer LEFT JOIN orders ON o_custkey = c_custkey LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY c_custkey"
@@ -194,9 +232,11 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
       SELECT word, doc_id AS doc, count(*) AS n, CAST(min(s) AS BIGINT) AS first FROM numbered GROUP BY word, doc_id"""
     part = "SELECT CAST({f} AS BIGINT) AS fanout, CAST({r} AS DOUBLE) AS root_share, (WITH RECURSIVE {org} SELECT count(*) FROM up WHERE atag = 'manager' AND tag = 'department') AS n"
     out["gen_sweep"] = " UNION ALL ".join(part.format(f=f, r=r, org=shaped(f, r)) for f, r in SHAPES)
-    out["edges_forest"] = org("SELECT o.tag, o.k, 1 + count(up.hops) AS level FROM org o LEFT JOIN up ON up.tag = o.tag AND up.k = o.k WHERE o.tag IN ('manager', 'department') GROUP BY o.tag, o.k")
     href = "regexp_extract(d.tok, 'href\\s*=\\s*[\"'']?([^\"'' >]*)', 1)"
-    out["value_join"] = html(f"SELECT {href} AS href, count(*) AS n FROM nodes d WHERE d.tag = 'a' AND EXISTS (SELECT 1 FROM nodes a WHERE a.tag = 'li' AND {_INSIDE}) GROUP BY 1 HAVING count(*) > 1")
+    inside = f"inside AS (SELECT {href} AS href, doc, count(*) AS n FROM nodes d WHERE d.tag = 'a' AND EXISTS (SELECT 1 FROM nodes a WHERE a.tag = 'li' AND {_INSIDE}) GROUP BY 1, 2)"
+    out["value_join"] = f"WITH {HTML}, {inside} SELECT a.href, a.doc AS doc_a, b.doc AS doc_b, a.n * b.n AS n FROM inside a JOIN inside b ON a.href = b.href AND a.doc < b.doc"
+    out["inverted_only"] = f"WITH {HTML}, {lists} SELECT (SELECT count(*) FROM a JOIN d ON a.doc = d.doc AND a.s < d.s) AS by_starts, (SELECT count(*) FROM a JOIN d ON {_INSIDE}) AS by_regions"
+    out |= _counter_sql(lists)
     for n in (10, 100, 1000):
         out[f"worst_chain_{n}"], out[f"worst_star_{n}"] = _worst("chain", n), _worst("star", n)
     return out

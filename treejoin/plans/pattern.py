@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..model import REGION
 from ..operators.joins import kernel_pairs, structural_join
-from ..operators.window_joins import semi_anc
+from ..operators.window_joins import count_descendants, semi_anc, semi_desc
 
 
 @dataclass
@@ -137,11 +137,26 @@ def _chain_heads(nodes: DataFrame, step: Step) -> DataFrame:
     return semi_anc(out, _chain_heads(nodes, step.next), step.next.edge) if step.next else out
 
 
+def choose_order(steps: list[tuple[Step, DataFrame]]) -> str:
+    """D2 or A2 by the pairs that the first join of each makes, counted without building them."""
+    if len(steps) < 3:
+        return "D2"
+
+    def pairs(i: int) -> int:
+        a, d = steps[i][1], steps[i + 1][1]
+        if steps[i + 1][0].edge == "child":
+            return semi_desc(a, d, "child").count()
+        return count_descendants(a, d).agg(F.sum("n")).first()[0] or 0
+
+    return "A2" if pairs(len(steps) - 2) < pairs(0) else "D2"
+
+
 def match(nodes: DataFrame, pattern: Step | str, strategy: str = "stitch", algorithm: str = "auto") -> DataFrame:
     """(doc, n0, n1, ...): starts of the nodes on the main path of every match.
 
     stitch: pairs of each edge, joined on the shared node. A2: joins from the last edge up, each with an ancestor-ordered
     stack; D2: from the first edge down, each with a descendant-ordered stack; the results are piped into the next join.
+    algorithm="sweep" takes the sweeps of the same orders instead. auto: A2 or D2, whichever makes fewer pairs on the way.
     """
     first = parse(pattern) if isinstance(pattern, str) else pattern
     steps = []
@@ -158,17 +173,20 @@ def match(nodes: DataFrame, pattern: Step | str, strategy: str = "stitch", algor
             pairs = pairs.select("doc", F.col("a_s").alias(f"n{i}"), F.col("d_s").alias(f"n{i + 1}"))
             out = pairs if out is None else out.join(pairs, ["doc", f"n{i}"])
         return out.select("doc", *[f"n{i}" for i in range(len(steps))])
+    family = "sweep" if algorithm == "sweep" else "stack"
+    if strategy == "auto":
+        strategy = choose_order(steps)
     if strategy == "D2":
         held = steps[0][1].withColumn("n0", F.col("s"))
         for i in range(1, len(steps)):
-            got = kernel_pairs(held, steps[i][1], "stack_desc", steps[i][0].edge)
+            got = kernel_pairs(held, steps[i][1], f"{family}_desc", steps[i][0].edge)
             held = got.select("doc", *[F.col(f"d_{c}").alias(c) for c in REGION[1:]], *[F.col(f"a_n{j}").alias(f"n{j}") for j in range(i)], F.col("d_s").alias(f"n{i}"))
         return held.select("doc", *[f"n{i}" for i in range(len(steps))])
     if strategy == "A2":
         last = len(steps) - 1
         held = steps[last][1].withColumn(f"n{last}", F.col("s"))
         for i in range(last - 1, -1, -1):
-            got = kernel_pairs(steps[i][1], held, "stack_anc", steps[i + 1][0].edge)
+            got = kernel_pairs(steps[i][1], held, f"{family}_anc", steps[i + 1][0].edge)
             held = got.select("doc", *[F.col(f"a_{c}").alias(c) for c in REGION[1:]], *[F.col(f"d_n{j}").alias(f"n{j}") for j in range(i + 1, last + 1)], F.col("a_s").alias(f"n{i}"))
         return held.select("doc", *[f"n{i}" for i in range(len(steps))])
     raise ValueError(f"strategy {strategy!r}")

@@ -89,7 +89,8 @@ def encode_relational(levels: list[Level]) -> dict[str, DataFrame]:
 
 
 def fk_forest(spark: SparkSession, sf_dir: str, root: str = "region") -> dict[str, DataFrame]:
-    """region > nation > supplier, customer > orders > lineitem; root="customer" makes a small document a customer."""
+    """region > nation > supplier, customer > orders > lineitem; root="customer" makes a small document a customer, root="world"
+    puts all regions into one document."""
     t = lambda n: table(spark, sf_dir, n)
     line = t("lineitem")
     order = ["l_linenumber", *[c for c in line.columns if c not in ("l_orderkey", "l_linenumber")]]
@@ -99,9 +100,13 @@ def fk_forest(spark: SparkSession, sf_dir: str, root: str = "region") -> dict[st
     ]
     if root == "customer":
         return encode_relational([Level("customer", t("customer"), "c_custkey", None, None, ["c_custkey"], ["c_custkey", "c_mktsegment"]), *tail])
+    top = [Level("region", t("region"), "r_regionkey", None, None, ["r_regionkey"], ["r_regionkey", "r_name"])]
+    if root == "world":
+        world = Level("world", spark.range(1).withColumnRenamed("id", "w_key"), "w_key", None, None, ["w_key"], ["w_key"])
+        top = [world, Level("region", t("region").withColumn("w", F.lit(0)), "r_regionkey", "world", "w", ["r_regionkey"], ["r_regionkey", "r_name"])]
     return encode_relational(
         [
-            Level("region", t("region"), "r_regionkey", None, None, ["r_regionkey"], ["r_regionkey", "r_name"]),
+            *top,
             Level("nation", t("nation"), "n_nationkey", "region", "n_regionkey", ["n_nationkey"], ["n_nationkey", "n_name"]),
             Level("supplier", t("supplier"), "s_suppkey", "nation", "s_nationkey", ["s_suppkey"], ["s_suppkey"], "s_suppkey"),
             Level("customer", t("customer"), "c_custkey", "nation", "c_nationkey", ["c_custkey"], ["c_custkey", "c_mktsegment"], "c_custkey"),
@@ -110,10 +115,6 @@ def fk_forest(spark: SparkSession, sf_dir: str, root: str = "region") -> dict[st
     )
 
 
-# The order of tags among siblings.
-ORG_TAGS = ["manager", "department", "employee", "email"]
-
-
 def encode_paths(nodes: DataFrame) -> DataFrame:
     """Regions of nodes with (doc, path array<bigint>, ...): the path of sibling ranks from the root to the node."""
     level = F.size("path")

@@ -8,39 +8,41 @@ from pyspark.sql import functions as F
 _long = lambda c: c.cast("long")
 
 
-def encode_text(df: DataFrame, doc: str = "doc_id", text: str = "text") -> dict[str, DataFrame]:
-    """doc > line > word as lists (doc, s, e, level, ...): positions are closed forms of line and word counts.
+def encode_text(df: DataFrame, doc: str = "doc_id", text: str = "text", keep: tuple[str, ...] = ()) -> dict[str, DataFrame]:
+    """doc > line > word as lists (doc, s, e, level, ..., keep): positions are closed forms of line and word counts.
 
-    Lines are split at line feeds, words at blanks; a word has text, a line its number.
+    Lines are split at line feeds, words at blanks; a word has text, a line its number. A text is one flat array of line marks
+    and words; what stands at place p in line j starts at p + j + 1.
     """
-    base = df.select(_long(F.col(doc)).alias("doc"), F.split(F.coalesce(F.col(text), F.lit("")), "\n").alias("_lines"))
-    counted = base.withColumn("_sizes", F.transform("_lines", lambda x: F.size(F.filter(F.split(x, " "), lambda w: w != ""))))
-    total = lambda c: F.aggregate(c, F.lit(0), lambda a, x: a + x)
-    docs = counted.select("doc", F.lit(1).cast("long").alias("s"), _long(2 * F.size("_lines") + total(F.col("_sizes")) + 2).alias("e"), F.lit(1).alias("level"))
-    lines = counted.select("doc", "_sizes", F.posexplode("_lines").alias("_j", "_line"))
-    j = F.col("_j") + 1
-    before = total(F.slice("_sizes", F.lit(1), F.col("_j")))
-    lines = lines.withColumns({"line": j, "_before": before, "_n": F.get("_sizes", F.col("_j"))})
-    line = lines.select("doc", _long(2 * F.col("line") + F.col("_before")).alias("s"), _long(2 * F.col("line") + F.col("_before") + F.col("_n") + 1).alias("e"), F.lit(2).alias("level"), "line")
-    words = lines.select("doc", "line", "_before", F.posexplode(F.filter(F.split("_line", " "), lambda w: w != "")).alias("_i", "text"))
-    at = _long(2 * F.col("line") + F.col("_before") + F.col("_i") + 1)
-    word = words.select("doc", at.alias("s"), at.alias("e"), F.lit(3).alias("level"), "text", "line")
+    words = lambda x: F.filter(F.split(x, " "), lambda w: w != "")
+    base = df.select(_long(F.col(doc)).alias("doc"), *keep, F.split(F.coalesce(F.col(text), F.lit("")), "\n").alias("_lines"))
+    counted = base.withColumn("_sizes", F.transform("_lines", lambda x: F.size(words(x))))
+    total = F.aggregate("_sizes", F.lit(0), lambda a, x: a + x)
+    docs = counted.select("doc", F.lit(1).cast("long").alias("s"), _long(2 * F.size("_lines") + total + 2).alias("e"), F.lit(1).alias("level"), *keep)
+    none = F.lit(None)
+    token = lambda j, w, n: F.struct((j + 1).alias("line"), w.cast("string").alias("text"), n.cast("int").alias("n"))
+    of_line = lambda x, j: F.concat(F.array(token(j, none, F.size(words(x)))), F.transform(words(x), lambda w: token(j, w, none)))
+    flat = base.select("doc", *keep, F.posexplode(F.flatten(F.transform("_lines", of_line))).alias("_p", "_t"))
+    at = _long(F.col("_p") + F.col("_t.line") + 1)
+    line = flat.where(F.col("_t.text").isNull()).select("doc", at.alias("s"), _long(at + F.col("_t.n") + 1).alias("e"), F.lit(2).alias("level"), F.col("_t.line").alias("line"), *keep)
+    word = flat.where(F.col("_t.text").isNotNull()).select("doc", at.alias("s"), at.alias("e"), F.lit(3).alias("level"), F.col("_t.text").alias("text"), F.col("_t.line").alias("line"), *keep)
     return {"doc": docs, "line": line, "word": word}
 
 
 def encode_turns(df: DataFrame) -> dict[str, DataFrame]:
-    """conversation > turn > line > word; each turn is a text tree shifted behind the ones before it."""
-    per_turn = F.size(F.split(F.coalesce("text", F.lit("")), "\n")) * 2 + F.size(F.filter(F.flatten(F.transform(F.split(F.coalesce("text", F.lit("")), "\n"), lambda x: F.split(x, " "))), lambda w: w != "")) + 2
+    """conversation > turn > line > word; each turn is a text tree shifted behind the ones before it.
+
+    Rows that repeat a turn's number are turns of their own, in the order of their texts' hashes.
+    """
+    lines = F.split(F.coalesce("text", F.lit("")), "\n")
+    per_turn = 2 * F.size(lines) + F.size(F.filter(F.flatten(F.transform(lines, lambda x: F.split(x, " "))), lambda w: w != "")) + 2
+    order = Window.partitionBy("conv_id").orderBy("turn", F.xxhash64("text")).rowsBetween(Window.unboundedPreceding, -1)
     sized = df.withColumn("_size", _long(per_turn))
-    order = Window.partitionBy("conv_id").orderBy("turn").rowsBetween(Window.unboundedPreceding, -1)
-    sized = sized.withColumn("_base", 1 + F.coalesce(F.sum("_size").over(order), F.lit(0))).withColumn("_key", F.struct("conv_id", "turn", "_base"))
+    sized = sized.withColumn("_base", 1 + F.coalesce(F.sum("_size").over(order), F.lit(0)))
     shifted = {}
-    raw = sized.select(F.col("_key").alias("_k"), F.xxhash64("conv_id", "turn").alias("doc_id"), "text")
-    keys = raw.select(F.col("doc_id").alias("_d"), "_k")
-    for name, part in encode_text(raw).items():
-        part = part.join(keys, F.col("doc") == F.col("_d"))
-        cols = [c for c in part.columns if c not in ("doc", "s", "e", "level", "_d", "_k")]
-        shifted["turn" if name == "doc" else name] = part.select(_long(F.col("_k.conv_id")).alias("doc"), (F.col("s") + F.col("_k._base")).alias("s"), (F.col("e") + F.col("_k._base")).alias("e"), (F.col("level") + 1).alias("level"), F.col("_k.turn").alias("turn"), *cols)
+    for name, part in encode_text(sized, "conv_id", "text", ("turn", "_base")).items():
+        moved = part.withColumns({"s": F.col("s") + F.col("_base"), "e": F.col("e") + F.col("_base"), "level": F.col("level") + 1})
+        shifted["turn" if name == "doc" else name] = moved.drop("_base")
     conv = sized.groupBy(_long(F.col("conv_id")).alias("doc")).agg(F.lit(1).cast("long").alias("s"), (2 + F.sum("_size")).alias("e")).withColumn("level", F.lit(1))
     return shifted | {"conv": conv}
 

@@ -13,13 +13,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir. Only a session on one machine may do without."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         import tempfile
 
-        folder = tempfile.mkdtemp(prefix="treejoin")  # only where none is named, as in tests
+        folder = tempfile.mkdtemp(prefix="treejoin")
         spark.conf.set("spark.checkpoint.dir", folder)
-    return folder
+    return folder.rstrip("/")
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -31,7 +34,13 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
-    return f"{checkpoint_folder(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    """A folder to make, below one in spark.checkpoint.dir that goes when the application ends."""
+    above = f"{checkpoint_folder(spark)}/runs-{spark.sparkContext.applicationId}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(above)
+    system = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    system.mkdirs(path)  # only what exists can be marked
+    system.deleteOnExit(path)
+    return f"{above}/{name}-{uuid.uuid4().hex}"
 
 
 def write_nodes(nodes: DataFrame, path: str, buckets: int = 16) -> None:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from . import oracle
 from .functions import paths
 from .model import REGION, to_prepost
-from .operators import baselines, measures
+from .operators import baselines, measures, slicing
 from .operators.joins import kernel_pairs, structural_join, theta_pairs
 from .operators.window_joins import count_ancestors, count_descendants, nearest_ancestor
 from .plans.choose import list_stats
@@ -47,7 +47,7 @@ def _both(nodes: DataFrame, a: str, d: str, *more: str) -> tuple[DataFrame, Data
 @query
 def fk_child_customer_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
-    pairs = structural_join(fk["customer"], fk["orders"], axis="child")
+    pairs = structural_join(fk["customer"], fk["orders"], axis="child", slice_rows=slicing.ROWS)
     return pairs.select(F.col("a_c_custkey").alias("c_custkey"), F.col("d_o_orderkey").alias("o_orderkey"))
 
 
@@ -61,17 +61,25 @@ def fk_child_returned_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def fk_desc_region_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
-    pairs = structural_join(fk["region"], fk["lineitem"], algorithm="level_window")
+    pairs = structural_join(fk["region"], fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window", slice_rows=slicing.ROWS)
     return pairs.groupBy(F.col("a_r_name").alias("r_name")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d_l_quantity").cast("long")).cast("long").alias("quantity"))
 
 
 @query
 def fk_desc_nation_urgent(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
-    pairs = structural_join(fk["nation"], fk["orders"].where("o_orderpriority = '1-URGENT'"))
+    pairs = structural_join(fk["nation"], fk["orders"].where("o_orderpriority = '1-URGENT'"), algorithm="level_window", slice_rows=slicing.ROWS)
     return pairs.select(F.col("a_n_name").alias("n_name"), F.col("d_o_orderkey").alias("o_orderkey"))
 
 
+@query
+def one_document_ad(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All tables under one root: one document of any size, joined in slices."""
+    fk = relational.fk_forest(spark, sf_dir, root="world")
+    pairs = structural_join(fk["region"], fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window", slice_rows=10_000)
+    return pairs.groupBy(F.col("a_r_name").alias("r_name")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d_l_quantity").cast("long")).cast("long").alias("quantity"))
+
+
 @query
 def encode_fk(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir, root="customer")
@@ -84,7 +92,7 @@ def rollup_revenue(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
     nations = structural_join(fk["region"], fk["nation"], axis="child")
     nations = nations.select("doc", *[F.col(f"d_{c}").alias(c) for c in REGION[1:]], F.col("a_r_name").alias("r_name"), F.col("d_n_name").alias("n_name"))
-    lines = structural_join(nations, fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window")
+    lines = structural_join(nations, fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window", slice_rows=slicing.ROWS)
     return lines.rollup(F.col("a_r_name").alias("r_name"), F.col("a_n_name").alias("n_name")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d_l_quantity").cast("long")).cast("long").alias("quantity"))
 
 
@@ -97,7 +105,10 @@ def _org(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _org_pairs(spark: SparkSession, sf_dir: str, a: str, d: str, axis: str, algorithm: str = "auto", **options) -> DataFrame:
     left, right = _both(_org(spark, sf_dir), a, d, "k", "ptag")
-    pairs = structural_join(left, right, axis=axis, algorithm=algorithm, **options)
+    if algorithm == "merge_scan":
+        pairs = baselines.merge_scan(left, right, axis)
+    else:
+        pairs = structural_join(left, right, axis=axis, algorithm=algorithm, **options)
     return pairs.select(F.col("a_k").alias("a_k"), F.col("d_k").alias("d_k"), F.col("d_ptag").alias("d_ptag"))
 
 
@@ -117,9 +128,9 @@ QUERIES["left_pairs"] = partial(_org_pairs, a="department", d="employee", axis="
 QUERIES["right_pairs"] = partial(_org_pairs, a="manager", d="department", axis="child", how="right")
 
 
-def _org_chain(spark: SparkSession, sf_dir: str, first: str, strategy: str) -> DataFrame:
+def _org_chain(spark: SparkSession, sf_dir: str, first: str, strategy: str, algorithm: str = "auto") -> DataFrame:
     nodes = _org(spark, sf_dir).withColumns({"kind": F.lit("elem"), "text": F.lit(None).cast("string"), "attrs": F.create_map().cast("map<string,string>")})
-    found = match(nodes, first, strategy)
+    found = match(nodes, first, strategy, algorithm)
     keys = nodes.select("doc", F.col("s").alias("_s"), "k")
     for i in range(3):
         found = found.join(keys.select("doc", F.col("_s").alias(f"n{i}"), F.col("k").alias(f"k{i}")), ["doc", f"n{i}"])
@@ -128,6 +139,9 @@ def _org_chain(spark: SparkSession, sf_dir: str, first: str, strategy: str) -> D
 
 for _strategy in ("stitch", "A2", "D2"):
     QUERIES["qc1" if _strategy == "stitch" else f"qc1_{_strategy.lower()}"] = partial(_org_chain, first="manager/employee/email", strategy=_strategy)
+    if _strategy != "stitch":
+        QUERIES[f"qc1_{_strategy.lower()}_sweep"] = partial(_org_chain, first="manager/employee/email", strategy=_strategy, algorithm="sweep")
+        QUERIES[f"qc2_{_strategy.lower()}_sweep"] = partial(_org_chain, first="manager//employee/email", strategy=_strategy, algorithm="sweep")
     QUERIES["qc2" if _strategy == "stitch" else f"qc2_{_strategy.lower()}"] = partial(_org_chain, first="manager//employee/email", strategy=_strategy)
 
 
@@ -136,6 +150,10 @@ def _org_list(spark: SparkSession, sf_dir: str, a: str, d: str, axis: str, how:
     return structural_join(left, right, axis=axis, how=how).select("k", "ptag")
 
 
+QUERIES["qc1_auto"] = partial(_org_chain, first="manager/employee/email", strategy="auto")
+QUERIES["qc2_auto"] = partial(_org_chain, first="manager//employee/email", strategy="auto")
+for _axis, _short in (("descendant", "ad"), ("child", "pc")):
+    QUERIES[f"merge_scan_{_short}"] = partial(_org_pairs, a="manager", d="employee", axis=_axis, algorithm="merge_scan")
 for _how in ("left_semi", "left_anti", "right_semi", "right_anti"):
     for _axis in ("child", "descendant"):
         QUERIES[f"{_how}_{_axis}"] = partial(_org_list, a="department", d="employee" if _how[0] == "l" else "department", axis=_axis, how=_how)
@@ -183,11 +201,11 @@ for _way in ("up", "down"):
 
 def _org_theta(spark: SparkSession, sf_dir: str, hint: str) -> DataFrame:
     a, d = _both(_org(spark, sf_dir), "manager", "employee", "k")
-    pairs = {"ranged": baselines.theta_ranged, "nested_loop": baselines.theta_nested_loop}.get(hint, partial(theta_pairs, hint=hint))(a, d)
+    pairs = {"ranged": baselines.theta_ranged, "covering": baselines.theta_covering, "nested_loop": baselines.theta_nested_loop}.get(hint, partial(theta_pairs, hint=hint))(a, d)
     return pairs.select("a_k", "d_k")
 
 
-for _hint in ("merge", "shuffle_hash", "broadcast", "ranged", "nested_loop"):
+for _hint in ("merge", "shuffle_hash", "broadcast", "ranged", "covering", "nested_loop"):
     QUERIES[f"theta_{_hint}"] = partial(_org_theta, hint=_hint)
 
 
@@ -201,7 +219,8 @@ def _org_ids(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
 
 def _org_closure(spark: SparkSession, sf_dir: str, way: str) -> DataFrame:
     edges, nodes = _org_ids(spark, sf_dir)
-    closure = baselines.iterated_child_joins(edges) if way != "sql" else baselines.recursive_sql(spark, edges)
+    ways = {"loop": baselines.iterated_child_joins, "sql": partial(baselines.recursive_sql, spark), "table": baselines.store_closure}
+    closure = ways[way](edges)
     found = baselines.closure_join(closure, nodes.where("tag = 'manager'"), nodes.where("tag = 'employee'"))
     key = lambda c: F.substring_index(c, ":", -1).cast("long")
     return found.select(key("anc").alias("a_k"), key("desc").alias("d_k"))
@@ -214,8 +233,31 @@ QUERIES["ancestor_table"] = partial(_org_closure, way="table")
 
 @query
 def encode_org(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Depth and subtree size of every node, which the codes of the forest must agree with."""
-    return _org(spark, sf_dir).where("tag <> 'email'").select("tag", "k", F.col("level").cast("long").alias("level"))
+    """Depth and subtree size of every node, by its codes."""
+    return _coded(_org(spark, sf_dir).where("tag <> 'email'"))
+
+
+def _coded(nodes: DataFrame) -> DataFrame:
+    return nodes.select("tag", "k", F.col("level").cast("long").alias("level"), ((F.col("e") - F.col("s") + 1) / 2).cast("long").alias("size"))
+
+
+@query
+def cursor_stack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both lists fetched row by row and joined in the driver, the baseline that pulls tuples out of the engine."""
+    a, d = _both(_org(spark, sf_dir), "manager", "employee", "k")
+    rows = [df.orderBy("doc", "s").select("k") for df in (a, d)]
+    keys = [[r["k"] for r in df.toLocalIterator()] for df in rows]
+    left, right = baselines.cursor_stack(a, d)
+    return spark.createDataFrame([(keys[0][i], keys[1][j]) for i, j in zip(left.tolist(), right.tolist(), strict=True)], "a_k long, d_k long")
+
+
+@query
+def inverted_only(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs b//p as starts alone allow them, and as regions have them: starts can't decide nesting."""
+    a, d = _both(_html(spark, sf_dir), "b", "p")
+    postings = a.select("doc", "s", F.lit("b").alias("word")).union(d.select("doc", "s", F.lit("p")))
+    count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    return count(baselines.inverted_only(postings, "b", "p"), "by_starts").join(F.broadcast(count(structural_join(a, d), "by_regions")))  # rows of one number each
 
 
 @query
@@ -413,11 +455,23 @@ for _n in (10, 100, 1000):
 
 def _counters(spark: SparkSession, sf_dir: str, algorithm: str, axis: str, **options) -> DataFrame:
     a, d = _both(_html(spark, sf_dir), "b", "p")
-    rows = kernel_pairs(a, d, algorithm, axis, metrics=True, **options)
-    peak = F.col("measure").isin("height", "held_peak", "first_output")
+    rows = kernel_pairs(a, d, algorithm, axis, slices=1, metrics=True, **options).where("measure <> 'first_output'")
+    peak = F.col("measure").isin("height", "held_peak")
     return rows.groupBy("measure").agg(F.when(F.first(peak), F.max("value")).otherwise(F.sum("value")).alias("value"))
 
 
+@query
+def first_output(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of a document read before its first pair leaves, the most over all documents: the stacks, and the one that blocks."""
+    a, d = _both(_html(spark, sf_dir), "b", "p")
+    out = None
+    for name, algorithm, options in (("stack_desc", "stack_desc", {}), ("stack_anc", "stack_anc", {}), ("stack_anc_lazy", "stack_anc", {"eager_bottom": False})):
+        rows = kernel_pairs(a, d, algorithm, "descendant", slices=1, metrics=True, **options).where("measure = 'first_output'")
+        one = rows.agg(F.max("value").alias("rows")).select(F.lit(name).alias("algorithm"), "rows")
+        out = one if out is None else out.union(one)
+    return out
+
+
 for _algorithm in ("sweep_anc", "sweep_desc", "stack_desc", "stack_anc"):
     for _axis, _short in (("descendant", "ad"), ("child", "pc")):
         QUERIES[f"counters_{_algorithm}_{_short}"] = partial(_counters, algorithm=_algorithm, axis=_axis)
@@ -448,20 +502,22 @@ def gen_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def edges_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same forest from its parent edges alone, one join a level: levels of managers and departments."""
+    """The same forest from its parent edges alone, one join a level: levels and subtree sizes of managers and departments."""
     edges = relational.org_edges(spark, sf_dir).where("tag in ('manager', 'department')")
     code = lambda t, k: F.when(t == "department", k + (1 << 40)).otherwise(k)
     ids = edges.select("tag", "k", code(F.col("tag"), F.col("k")).alias("id"), F.when(F.col("ptag").isNotNull(), code(F.col("ptag"), F.col("pk"))).alias("parent"))
-    return relational.encode_edges(ids, "id").select("tag", "k", F.col("level").cast("long").alias("level"))
+    return _coded(relational.encode_edges(ids, "id"))
 
 
 @query
 def value_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Links of list items that point to one target, within and across pages: structure first, then a join by value."""
+    """Links of list items in two pages that point to one target: structure first, then a join by value of each page's targets."""
     nodes = _html(spark, sf_dir)
     links = nodes.where("tag = 'a'").select(*REGION, F.element_at("attrs", "href").alias("href"))
-    inside = structural_join(_tag(nodes, "li"), links, how="right_semi").groupBy("href").agg(F.count(F.lit(1)).alias("n"))
-    return inside.where("n > 1")
+    inside = structural_join(_tag(nodes, "li"), links, how="right_semi").groupBy("href", "doc").agg(F.count(F.lit(1)).alias("n"))
+    other = inside.select(F.col("href").alias("_href"), F.col("doc").alias("doc_b"), F.col("n").alias("_n"))
+    both = inside.join(other, (F.col("href") == F.col("_href")) & (F.col("doc") < F.col("doc_b")))
+    return both.select("href", F.col("doc").alias("doc_a"), "doc_b", (F.col("n") * F.col("_n")).alias("n"))
 
 
 def _visited(spark: SparkSession, sf_dir: str) -> DataFrame:
