@@ -43,6 +43,13 @@ def shared_path(spark: SparkSession, name: str) -> str:
     return f"{above}/{name}-{uuid.uuid4().hex}"
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """df written once to the shared folder and read back, for lists that several steps read."""
+    path = shared_path(df.sparkSession, "stored")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def write_nodes(nodes: DataFrame, path: str, buckets: int = 16) -> None:
     """A node store: files by hashed tag, ranged and sorted by (doc, s), so a tag's scan skips other files' row groups."""
     keyed = nodes.withColumn("tag_bucket", F.pmod(F.xxhash64("tag"), F.lit(buckets)).cast("int"))

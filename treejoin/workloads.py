@@ -17,7 +17,7 @@ from .operators.window_joins import count_ancestors, count_descendants, nearest_
 from .plans.choose import list_stats
 from .plans.pattern import match
 from .sources import markup, relational, synthetic, text
-from .storage import cut, table
+from .storage import cut, stored, table
 from .streaming import regions as streaming
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -47,7 +47,7 @@ def _both(nodes: DataFrame, a: str, d: str, *more: str) -> tuple[DataFrame, Data
 @query
 def fk_child_customer_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
-    pairs = structural_join(fk["customer"], fk["orders"], axis="child", slice_rows=slicing.ROWS)
+    pairs = structural_join(stored(fk["customer"]), stored(fk["orders"].select(*REGION, "o_orderkey")), axis="child", slice_rows=slicing.ROWS)
     return pairs.select(F.col("a_c_custkey").alias("c_custkey"), F.col("d_o_orderkey").alias("o_orderkey"))
 
 
@@ -61,14 +61,14 @@ def fk_child_returned_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query
 def fk_desc_region_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
-    pairs = structural_join(fk["region"], fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window", slice_rows=slicing.ROWS)
+    pairs = structural_join(stored(fk["region"]), stored(fk["lineitem"].select(*REGION, "l_quantity")), algorithm="level_window", slice_rows=slicing.ROWS)
     return pairs.groupBy(F.col("a_r_name").alias("r_name")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d_l_quantity").cast("long")).cast("long").alias("quantity"))
 
 
 @query
 def fk_desc_nation_urgent(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
-    pairs = structural_join(fk["nation"], fk["orders"].where("o_orderpriority = '1-URGENT'"), algorithm="level_window", slice_rows=slicing.ROWS)
+    pairs = structural_join(stored(fk["nation"]), stored(fk["orders"].where("o_orderpriority = '1-URGENT'").select(*REGION, "o_orderkey")), algorithm="level_window", slice_rows=slicing.ROWS)
     return pairs.select(F.col("a_n_name").alias("n_name"), F.col("d_o_orderkey").alias("o_orderkey"))
 
 
@@ -76,7 +76,7 @@ def fk_desc_nation_urgent(spark: SparkSession, sf_dir: str) -> DataFrame:
 def one_document_ad(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All tables under one root: one document of any size, joined in slices."""
     fk = relational.fk_forest(spark, sf_dir, root="world")
-    pairs = structural_join(fk["region"], fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window", slice_rows=10_000)
+    pairs = structural_join(stored(fk["region"]), stored(fk["lineitem"].select(*REGION, "l_quantity")), algorithm="level_window", slice_rows=10_000)
     return pairs.groupBy(F.col("a_r_name").alias("r_name")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d_l_quantity").cast("long")).cast("long").alias("quantity"))
 
 
@@ -92,7 +92,7 @@ def rollup_revenue(spark: SparkSession, sf_dir: str) -> DataFrame:
     fk = relational.fk_forest(spark, sf_dir)
     nations = structural_join(fk["region"], fk["nation"], axis="child")
     nations = nations.select("doc", *[F.col(f"d_{c}").alias(c) for c in REGION[1:]], F.col("a_r_name").alias("r_name"), F.col("d_n_name").alias("n_name"))
-    lines = structural_join(nations, fk["lineitem"].select(*REGION, "l_quantity"), algorithm="level_window", slice_rows=slicing.ROWS)
+    lines = structural_join(stored(nations), stored(fk["lineitem"].select(*REGION, "l_quantity")), algorithm="level_window", slice_rows=slicing.ROWS)
     return lines.rollup(F.col("a_r_name").alias("r_name"), F.col("a_n_name").alias("n_name")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("d_l_quantity").cast("long")).cast("long").alias("quantity"))
 
 
