@@ -222,6 +222,13 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
     out["turn_word"] = "SELECT conv_id AS doc, turn, count(*) AS n FROM (SELECT conv_id, turn, unnest(regexp_split_to_array(text, '[ \\n]')) AS w FROM conversations) WHERE w = 'the' GROUP BY conv_id, turn"
     out["good_quality_words"] = "SELECT doc_id AS doc, CAST(len(list_filter(regexp_split_to_array(text, '[ \\n]'), lambda w: w = 'and')) AS BIGINT) AS n FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1)"
     out["day_event"] = "SELECT user_id AS doc, strftime(ts, '%Y-%m-%d') AS day, event_id FROM events"
+    out["stream_day_event"] = """WITH marked AS (SELECT user_id, event_id, ts, date_trunc('day', ts) IS DISTINCT FROM lag(date_trunc('day', ts)) OVER w AS day, date_trunc('hour', ts) IS DISTINCT FROM lag(date_trunc('hour', ts)) OVER w AS hour, row_number() OVER w AS i
+        FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+      opened AS (SELECT user_id, i, sum(CAST(day AS INT)) OVER w AS days, sum(CAST(day OR hour AS INT)) OVER w AS hours FROM marked WINDOW w AS (PARTITION BY user_id ORDER BY i)),
+      placed AS (SELECT user_id, days, 2 * (days + hours) + 2 * i - 2 AS s FROM opened)
+      SELECT user_id AS doc, CAST(min(s) OVER (PARTITION BY user_id, days) - 2 AS BIGINT) AS a_s, CAST(s AS BIGINT) AS d_s FROM placed"""
+    seen = {("child", "up"): "org WHERE tag = 'email'", ("child", "down"): "org WHERE ptag = 'employee'", ("descendant", "up"): "up WHERE tag = 'email'", ("descendant", "down"): "up WHERE atag = 'employee'"}
+    out["nodes_visited"] = org(" UNION ALL ".join(f"SELECT '{axis}' AS axis, '{way}' AS way, (SELECT count(*) FROM {rows}) AS visited" for (axis, way), rows in seen.items()))
     out["hour_event"] = "SELECT user_id AS doc, strftime(ts, '%Y-%m-%d %H') AS hour, count(*) AS n FROM events GROUP BY ALL"
     out["session_session"] = """WITH gaps AS (SELECT user_id, event_id, ts, epoch_us(ts) - lag(epoch_us(ts)) OVER w AS gap FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
       numbered AS (SELECT user_id, sum(CASE WHEN gap IS NULL OR gap > 21600000000 THEN 1 ELSE 0 END) OVER w AS o, sum(CASE WHEN gap IS NULL OR gap > 3600000000 THEN 1 ELSE 0 END) OVER w AS i FROM gaps WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))
