@@ -2,7 +2,7 @@
 
 Runs on $BENCH_SF_DIR with local[$BENCH_CPUS]; lists are encoded once and read back from Parquet, each join is timed warm: the
 first run is dropped, the others averaged, results go to the noop sink. Prints one JSON line. Keys exp1 to exp4 are the
-reference's experiments at its size; they aren't in the total.
+reference's experiments at its size; they aren't in the total, and none is begun after $BENCH_SECONDS.
 """
 
 from __future__ import annotations
@@ -24,6 +24,7 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 RUNS = int(os.environ.get("BENCH_RUNS", "3"))
 NODES = int(os.environ.get("BENCH_NODES", "6300000"))
+SECONDS = float(os.environ.get("BENCH_SECONDS", "600"))
 ALGORITHMS = ("level_window", "dyadic", "stack_desc", "stack_anc", "sweep_anc", "sweep_desc", "theta")
 
 
@@ -52,7 +53,11 @@ def main() -> None:
 
     times: dict[str, float] = {}
 
+    begun = time.perf_counter()
+
     def timed(name: str, make, runs: int = RUNS) -> None:
+        if name.startswith("exp") and time.perf_counter() - begun > SECONDS:
+            return
         took = []
         for _ in range(runs):
             start = time.perf_counter()
