@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ..model import is_child, is_descendant, prefixed, require
 from . import dyadic, slicing, window_joins
 from .kernels import KERNELS, Regions
+from .pieces import group_keys, picked, pieces
 
 ORDERS = {"ancestor": ["doc", "a_s", "d_s"], "descendant": ["doc", "d_s", "a_s"]}
 
@@ -25,7 +26,9 @@ def _schema(anc: DataFrame, desc: DataFrame) -> str:
 def kernel_pairs(anc: DataFrame, desc: DataFrame, algorithm: str, axis: str, slices: int | None = None, metrics: bool = False, **options) -> DataFrame:
     """One of the list-merging kernels: tagged union, one exchange by (doc, slice), local sort, Arrow kernel.
 
-    metrics: rows (measure, value) of counters, one set a task, instead of pairs; options go to the kernel.
+    A task keeps a batch and the open ancestors for kernels that write by descendant, and what lies under one outermost
+    ancestor for those that write by ancestor; pairs leave in batches of bounded size.
+    metrics: rows (measure, value) of counters over whole documents, one set a task, instead of pairs; options go to the kernel.
     """
     require(anc), require(desc)
     anc = anc.where("s < e")
@@ -34,47 +37,26 @@ def kernel_pairs(anc: DataFrame, desc: DataFrame, algorithm: str, axis: str, sli
     a, d = slicing.assign(anc, desc, slicing.cuts(anc, desc, slices))
     a_cols, d_cols = [c for c in anc.columns if c != "doc"], [c for c in desc.columns if c != "doc"]
     types = {("a", c): a.schema[c].dataType for c in a_cols} | {("d", c): d.schema[c].dataType for c in d_cols}
-    mine = lambda df, side, cols, role: df.select("doc", "slice", F.col("s").alias("_s"), F.lit(role).alias("_role"), *[(F.col(c) if side == k else F.lit(None).cast(types[k, c])).alias(f"{k}_{c}") for k, c in types])
-    both = mine(a, "a", a_cols, 1).unionByName(mine(d, "d", d_cols, 0)).repartition("doc", "slice").sortWithinPartitions("doc", "slice", "_s", "_role")
+    mine = lambda df, side, role: df.select("doc", "slice", F.col("s").alias("_s"), F.col("e").alias("_e"), F.lit(role).alias("_role"), *[(F.col(c) if side == k else F.lit(None).cast(types[k, c])).alias(f"{k}_{c}") for k, c in types])
+    both = mine(a, "a", 1).unionByName(mine(d, "d", 0)).repartition("doc", "slice").sortWithinPartitions("doc", "slice", "_s", "_role")
     kernel, child = KERNELS[algorithm], axis == "child"
-    out_cols = ["doc", *[f"a_{c}" for c in a_cols], *[f"d_{c}" for c in d_cols]]
+    until = "group" if metrics else "open" if algorithm.endswith("_desc") else "closed"
 
-    def solve(t: pa.Table, count: Counter) -> pa.RecordBatch | None:
-        role = t.column("_role").to_numpy()
-        key = np.cumsum(np.concatenate([[0], (np.diff(t.column("doc").to_numpy()) != 0) | (np.diff(t.column("slice").to_numpy()) != 0)]))
+    def solve(t: pa.Table, count: Counter) -> Iterator[pa.RecordBatch]:
+        role, key = t.column("_role").to_numpy(), group_keys(t)
         ia, id_ = np.flatnonzero(role == 1), np.flatnonzero(role == 0)
-        ta, td = t.take(pa.array(ia)), t.take(pa.array(id_))
-        number = lambda x, c: x.column(c).to_numpy().astype(np.int64) if len(x) else np.zeros(0, np.int64)
-        ra = Regions(key[ia], *(number(ta, f"a_{c}") for c in ("s", "e", "level")))
-        rd = Regions(key[id_], *(number(td, f"d_{c}") for c in ("s", "e", "level")))
+        number = lambda rows, c: t.column(c).take(pa.array(rows)).to_numpy().astype(np.int64)
+        ra = Regions(key[ia], *(number(ia, c) for c in ("_s", "_e", "a_level")))
+        rd = Regions(key[id_], *(number(id_, c) for c in ("_s", "_e", "d_level")))
         left, right = kernel(ra, rd, child, count=count, **options)
-        if metrics or not len(left):
-            return None
-        ta, td = ta.take(pa.array(left)), td.take(pa.array(right))
-        picked = {c: (ta if k <= len(a_cols) else td).column(c) for k, c in enumerate(out_cols)}
-        return pa.table(picked).combine_chunks().to_batches()[0]
+        if not metrics and len(left):
+            up, low = ia[left], id_[right]
+            yield from picked([("doc", t, "doc", up), *((f"a_{c}", t, f"a_{c}", up) for c in a_cols), *((f"d_{c}", t, f"d_{c}", low) for c in d_cols)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
         count: Counter = Counter()
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            doc, part = batch.column("doc").to_numpy(), batch.column("slice").to_numpy()
-            new = np.flatnonzero((np.diff(doc) != 0) | (np.diff(part) != 0)) + 1
-            if held:
-                last = held[-1].slice(held[-1].num_rows - 1, 1)
-                if last.column("doc")[0].as_py() != doc[0] or last.column("slice")[0].as_py() != part[0]:
-                    new = np.concatenate([[0], new])
-            if len(new):
-                cut = int(new[-1])  # groups before it are whole
-                if out := solve(pa.Table.from_batches([*held, batch.slice(0, cut)]), count) if held or cut else None:
-                    yield out
-                held = [batch.slice(cut)]
-            else:
-                held.append(batch)
-        if held and (out := solve(pa.Table.from_batches(held), count)):
-            yield out
+        for t in pieces(batches, until):
+            yield from solve(t, count)
         if metrics:
             yield pa.RecordBatch.from_pydict({"measure": pa.array(list(count), pa.string()), "value": pa.array([int(v) for v in count.values()], pa.int64())})
 

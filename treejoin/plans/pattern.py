@@ -9,7 +9,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import REGION
-from ..operators.joins import kernel_pairs, structural_join
+from ..operators.chains import chain_pairs
+from ..operators.joins import structural_join
 from ..operators.window_joins import count_descendants, semi_anc, semi_desc
 
 
@@ -155,7 +156,7 @@ def match(nodes: DataFrame, pattern: Step | str, strategy: str = "stitch", algor
     """(doc, n0, n1, ...): starts of the nodes on the main path of every match.
 
     stitch: pairs of each edge, joined on the shared node. A2: joins from the last edge up, each with an ancestor-ordered
-    stack; D2: from the first edge down, each with a descendant-ordered stack; the results are piped into the next join.
+    stack; D2: from the first edge down, each with a descendant-ordered stack; the whole chain takes one exchange.
     algorithm="sweep" takes the sweeps of the same orders instead. auto: A2 or D2, whichever makes fewer pairs on the way.
     """
     first = parse(pattern) if isinstance(pattern, str) else pattern
@@ -176,17 +177,6 @@ def match(nodes: DataFrame, pattern: Step | str, strategy: str = "stitch", algor
     family = "sweep" if algorithm == "sweep" else "stack"
     if strategy == "auto":
         strategy = choose_order(steps)
-    if strategy == "D2":
-        held = steps[0][1].withColumn("n0", F.col("s"))
-        for i in range(1, len(steps)):
-            got = kernel_pairs(held, steps[i][1], f"{family}_desc", steps[i][0].edge)
-            held = got.select("doc", *[F.col(f"d_{c}").alias(c) for c in REGION[1:]], *[F.col(f"a_n{j}").alias(f"n{j}") for j in range(i)], F.col("d_s").alias(f"n{i}"))
-        return held.select("doc", *[f"n{i}" for i in range(len(steps))])
-    if strategy == "A2":
-        last = len(steps) - 1
-        held = steps[last][1].withColumn(f"n{last}", F.col("s"))
-        for i in range(last - 1, -1, -1):
-            got = kernel_pairs(steps[i][1], held, f"{family}_anc", steps[i + 1][0].edge)
-            held = got.select("doc", *[F.col(f"a_{c}").alias(c) for c in REGION[1:]], *[F.col(f"d_n{j}").alias(f"n{j}") for j in range(i + 1, last + 1)], F.col("a_s").alias(f"n{i}"))
-        return held.select("doc", *[f"n{i}" for i in range(len(steps))])
+    if strategy in ("A2", "D2"):
+        return chain_pairs([x for _, x in steps], [x.edge for x, _ in steps[1:]], strategy, family)
     raise ValueError(f"strategy {strategy!r}")
