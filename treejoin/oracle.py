@@ -203,6 +203,10 @@ def build(org_edges: dict, html_edges: dict, patterns: dict) -> dict[str, str]:
     out["html_tag_counts"] = html("SELECT tag, count(*) AS n FROM nodes GROUP BY tag")
     out["html_list_stats"] = f"WITH {HTML}, {lists}, per AS (SELECT doc, count(*) AS n, count(DISTINCT level) AS l FROM d GROUP BY doc) SELECT CAST(sum(n) AS BIGINT) AS rows, count(*) AS docs, max(n) AS largest, max(l) AS levels, EXISTS (SELECT 1 FROM d x JOIN d y ON x.doc = y.doc AND x.s < y.s AND y.e < x.e) AS nested FROM per"
     out["cube_tags"] = html(f"SELECT a.tag AS tag_a, d.tag AS tag_d, count(*) AS n FROM nodes a JOIN nodes d ON {_test('child')} GROUP BY CUBE (a.tag, d.tag)")
+    out["grouping_sets_tags"] = html(f"SELECT a.tag AS tag_a, d.tag AS tag_d, count(*) AS n FROM nodes a JOIN nodes d ON {_test('child')} GROUP BY GROUPING SETS ((a.tag), (d.tag), ())")
+    sizes = "(SELECT a.doc, a.s, a.tag, 1 + count(d.s) AS n FROM nodes a LEFT JOIN nodes d ON a.doc = d.doc AND a.s < d.s AND d.e < a.e GROUP BY a.doc, a.s, a.tag)"
+    out["subtree_percentiles"] = html(f"SELECT tag, count(*) AS nodes, quantile_disc(n, 0.5) AS median, quantile_disc(n, 0.9) AS p90 FROM {sizes} GROUP BY tag")
+    out["subtree_quartiles"] = html(f"SELECT doc, s, ntile(4) OVER (PARTITION BY doc ORDER BY n, s) AS quarter FROM {sizes}")
     out["topk_subtrees"] = html("SELECT a.doc, a.s, 1 + count(d.s) AS n FROM nodes a LEFT JOIN nodes d ON a.doc = d.doc AND a.s < d.s AND d.e < a.e WHERE a.level > 1 GROUP BY a.doc, a.s ORDER BY n DESC, a.doc, a.s LIMIT 10")
     out["node_paths"] = html("SELECT d.doc, d.s, coalesce(string_agg(a.tag, '/' ORDER BY a.s) || '/', '') || any_value(d.tag) AS path FROM nodes d LEFT JOIN nodes a ON a.doc = d.doc AND a.s < d.s AND d.e < a.e GROUP BY d.doc, d.s")
     parents = f"kids AS (SELECT d.doc, d.s, a.s AS up FROM nodes d LEFT JOIN nodes a ON {_test('child')})"

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracle
@@ -340,6 +340,30 @@ def cube_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pairs.cube(F.col("a_tag").alias("tag_a"), F.col("d_tag").alias("tag_d")).agg(F.count(F.lit(1)).alias("n"))
 
 
+@query
+def grouping_sets_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Child edges by upper tag, by lower tag and in all."""
+    nodes = _html(spark, sf_dir).select(*REGION, "tag")
+    pairs = structural_join(nodes, nodes, axis="child").select(F.col("a_tag").alias("tag_a"), F.col("d_tag").alias("tag_d"))
+    return pairs.groupingSets([["tag_a"], ["tag_d"], []], "tag_a", "tag_d").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query
+def subtree_percentiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes of each tag, and the median and 90th percentile of their subtrees' sizes."""
+    nodes = _html(spark, sf_dir)
+    sized = paths.subtree_sizes(nodes).join(nodes.select("doc", "s", "tag"), ["doc", "s"])
+    at = lambda q: F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY n)").cast("long")
+    return sized.groupBy("tag").agg(F.count(F.lit(1)).alias("nodes"), at(0.5).alias("median"), at(0.9).alias("p90"))
+
+
+@query
+def subtree_quartiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The quarter of its document that each node is in by subtree size."""
+    place = F.ntile(4).over(Window.partitionBy("doc").orderBy("n", "s"))
+    return paths.subtree_sizes(_html(spark, sf_dir)).select("doc", "s", place.alias("quarter"))
+
+
 @query
 def topk_subtrees(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The ten largest subtrees below the roots."""
