@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from treejoin.operators import slicing
+from treejoin.operators import baselines, slicing
 
 DDL = "doc long, s long, e long, level int"
 
@@ -21,3 +21,14 @@ def test_rows_find_their_slice_by_a_join(spark):
     under = left.selectExpr("doc", "s as a_s", "e as a_e", "slice").join(right.select("doc", "slice", "s"), ["doc", "slice"])
     n = {(r["doc"], r["a_s"]): r["n"] for r in under.where("a_s < s and s < a_e").groupBy("doc", "a_s").agg(F.count(F.lit(1)).alias("n")).collect()}
     assert n == {(1, 1): 4000, (1, 3000): 499, (2, 1): 1}
+
+
+def test_recursion_has_no_row_limit(spark):
+    edges = spark.createDataFrame([(str(i), str(i + 1)) for i in range(30)], "anc string, desc string")
+    limit = "spark.sql.cteRecursionRowLimit"
+    spark.conf.set(limit, "100")
+    try:
+        assert baselines.recursive_sql(spark, edges).distinct().count() == 30 * 31 // 2
+        assert spark.conf.get(limit) == "100"
+    finally:
+        spark.conf.unset(limit)
