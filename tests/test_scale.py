@@ -32,3 +32,12 @@ def test_recursion_has_no_row_limit(spark):
         assert spark.conf.get(limit) == "100"
     finally:
         spark.conf.unset(limit)
+
+
+def test_nested_loop_takes_lists_of_any_size(spark):
+    """50,000 documents of one ancestor and one descendant, 2.5 x 10^9 pairs of rows, and one document of many blocks."""
+    rows = lambda s, e, level: spark.range(50_000).selectExpr("id as doc", f"{s}L as s", f"{e}L as e", f"{level} as level")
+    long = spark.range(3_000).selectExpr("7L as doc", "10 + id as s", "10 + id as e", "2 as level")
+    pairs = baselines.theta_nested_loop(rows(1, 9000, 1), rows(2, 2, 2).union(long))
+    assert pairs.columns == ["doc", "a_s", "a_e", "a_level", "d_s", "d_e", "d_level"]
+    assert pairs.distinct().count() == pairs.count() == 53_000
