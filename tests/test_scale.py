@@ -3,6 +3,7 @@
 from pyspark.sql import functions as F
 
 from treejoin.operators import baselines, slicing
+from treejoin.sources import synthetic
 
 DDL = "doc long, s long, e long, level int"
 
@@ -41,3 +42,15 @@ def test_nested_loop_takes_lists_of_any_size(spark):
     pairs = baselines.theta_nested_loop(rows(1, 9000, 1), rows(2, 2, 2).union(long))
     assert pairs.columns == ["doc", "a_s", "a_e", "a_level", "d_s", "d_e", "d_level"]
     assert pairs.distinct().count() == pairs.count() == 53_000
+
+
+def test_worst_cases_are_rows_of_a_table(spark):
+    """Documents of n keys, the last one shorter, keys with gaps: chains and stars as in the closed forms."""
+    rows = spark.createDataFrame([(k,) for k in (0, 1, 3, 4, 5, 6, 7)], "p long")
+    a, d = synthetic.chain(rows, "p", 4)
+    nodes = lambda df: sorted(map(tuple, df.collect()))
+    assert nodes(a.where("doc = 0")) == [(0, 1, 12, 1), (0, 3, 10, 2), (0, 5, 8, 3)] and a.where("doc = 1").count() == 4
+    assert nodes(d.where("doc = 0")) == [(0, 2, 2, 2), (0, 4, 4, 3), (0, 6, 6, 4), (0, 7, 7, 4), (0, 9, 9, 3), (0, 11, 11, 2)]
+    a, d = synthetic.star(rows, "p", 4)
+    assert nodes(a.where("doc = 0")) == [(0, 1, 11, 1), (0, 2, 4, 2), (0, 5, 7, 2), (0, 8, 10, 2)]
+    assert nodes(d.where("doc = 0")) == [(0, 3, 3, 3), (0, 6, 6, 3), (0, 9, 9, 3)]
