@@ -1,7 +1,10 @@
 """What must hold at any size: slices found by a join, no limits on rows, worst cases on rows of a table."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
+from treejoin.llm.components import smallest_reachable
+from treejoin.llm.jaccard import signatures
 from treejoin.operators import baselines, slicing
 from treejoin.sources import synthetic
 
@@ -54,3 +57,24 @@ def test_worst_cases_are_rows_of_a_table(spark):
     a, d = synthetic.star(rows, "p", 4)
     assert nodes(a.where("doc = 0")) == [(0, 1, 11, 1), (0, 2, 4, 2), (0, 5, 7, 2), (0, 8, 10, 2)]
     assert nodes(d.where("doc = 0")) == [(0, 3, 3, 3), (0, 6, 6, 3), (0, 9, 9, 3)]
+
+
+def test_components_of_a_task():
+    rng = np.random.default_rng(3)
+    for size in (0, 1, 5, 40):
+        for _ in range(20):
+            a, b = rng.integers(-20, 40, size), rng.integers(-20, 40, size)
+            label = {x: x for x in [*a.tolist(), *b.tolist()]}
+            for _ in range(size):
+                for x, y in zip(a.tolist(), b.tolist(), strict=True):
+                    label[x] = label[y] = min(label[x], label[y])
+            node, component = smallest_reachable(a, b)
+            assert dict(zip(node.tolist(), component.tolist(), strict=True)) == label
+
+
+def test_signatures_do_not_grow_with_the_fill_of_the_table():
+    """A set of 100 rare tokens has 11 signatures, whether its cells count one occurrence or a few."""
+    flat, at = np.sort(np.random.default_rng(4).integers(0, 2**63, 300).astype(np.uint64)).reshape(1, -1)[0], np.array([0, 100, 200, 300])
+    for seen in (1, 2, 8):
+        sig, row = signatures(flat, at, np.full(1 << 18, seen, np.uint8), 90)
+        assert np.bincount(row).tolist() == [11, 11, 11] and (sig & np.uint64(1)).all()

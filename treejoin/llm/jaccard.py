@@ -4,8 +4,8 @@ Tokens are a document's distinct k-word shingles as 64-bit hashes. A corpus-wide
 into two classes: a token whose cell counts at most RARE occurrences is rare, and it is in at most so many sets; all others
 are frequent. A set of n tokens can differ from a similar set in at most d of its own.
 
-* A set with more than d rare tokens is indexed by single tokens: its first d + 1 rare ones, rarest first. A token whose cell
-  counts one occurrence is in no other set and isn't sent.
+* A set with more than d rare tokens is indexed by single tokens: its first d + 1 rare ones, rarest first. So rows depend on
+  the set's size, and not on how full the table is.
 * A set with d rare tokens or fewer is indexed by all of them, and its prefix is extended over its frequent tokens, which are
   indexed in combinations only: they are dealt by token hash into more groups than two similar sets can differ in, and each
   group's tokens are one combination of k tokens. Groups are numbered within size classes (a set also enters the next class
@@ -192,8 +192,7 @@ def signatures(flat: np.ndarray, at: np.ndarray, table: np.ndarray, percent: int
     rare = np.flatnonzero((seen <= RARE) & usable[owner])
     many = np.bincount(owner[rare], minlength=len(n)) > differ
     first = _prefixes(flat[rare], seen[rare], owner[rare], np.where(many, differ + 1, n))
-    first = rare[first]
-    first = first[seen[first] > 1]  # others are in no other set
+    first = rare[first]  # also tokens that no other set has: only a table with room for all tokens tells them
     sigs, sets = [mix64(flat[first]) | np.uint64(1)], [owner[first]]
     frequent = (seen > RARE) & (usable & ~many)[owner]
     flat, owner, seen = flat[frequent], owner[frequent], seen[frequent]
