@@ -130,18 +130,20 @@ def _norms(logits: np.ndarray) -> np.ndarray:
 def slot_log10(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray, batch: int = 8192) -> np.ndarray:
     """log10 P(slot | context) of each token; the normaliser of equal contexts is computed once."""
     cls, me = slots // MEMBERS, slots % MEMBERS
-    out = np.zeros(len(slots))
-    keys, back = np.unique(_class_key(prev, skip), return_inverse=True)
-    norm = [_norms(model.class_logits(*np.divmod(keys[i : i + batch], SLOTS + 1))) for i in range(0, len(keys), batch)]
-    out -= np.concatenate(norm)[back] if norm else 0.0
     keys, back = np.unique(_member_key(prev, skip, cls), return_inverse=True)
-    norm = [_norms(model.member_logits(*_split_member(keys[i : i + batch]))) for i in range(0, len(keys), batch)]
-    out -= np.concatenate(norm)[back] if norm else 0.0
-    out += model.by_class[0, cls]
-    for r in model.class_rows(prev, skip):
-        out += model.by_class[r, cls]
-    for r in model.member_rows(prev, skip, cls):
-        out += model.by_member[r, me]
+    if not len(keys):
+        return np.zeros(0)
+    p, k, c = _split_member(keys)  # what doesn't depend on the member is taken once for each of these
+    norm = [_norms(model.member_logits(*(x[i : i + batch] for x in (p, k, c)))) for i in range(0, len(keys), batch)]
+    fixed = model.by_class[0, c] - np.concatenate(norm).astype(np.float64)
+    for r in model.class_rows(p, k):
+        fixed += model.by_class[r, c]
+    wide, at = np.unique(_class_key(p, k), return_inverse=True)
+    norm = [_norms(model.class_logits(*np.divmod(wide[i : i + batch], SLOTS + 1))) for i in range(0, len(wide), batch)]
+    fixed -= np.concatenate(norm)[at]
+    out = fixed[back]
+    for r in model.member_rows(p, k, c):
+        out += model.by_member[r[back], me]
     return out / LN10
 
 
@@ -178,13 +180,15 @@ def expected(model: Model, slots: np.ndarray, prev: np.ndarray, skip: np.ndarray
         logits *= (n / (logits @ np.ones(logits.shape[1], logits.dtype)))[:, None].astype(np.float32)
         return logits
 
-    keys, n = np.unique(_class_key(prev, skip), return_counts=True)
-    for i in range(0, len(keys), batch):
-        p, k = np.divmod(keys[i : i + batch], SLOTS + 1)
-        x = shares(model.class_logits(p, k), n[i : i + batch])
+    keys, n = np.unique(_member_key(prev, skip, slots // MEMBERS), return_counts=True)
+    p, k, _ = _split_member(keys)
+    wide, at = np.unique(_class_key(p, k), return_inverse=True)
+    total = np.bincount(at, n, len(wide))
+    for i in range(0, len(wide), batch):
+        p, k = np.divmod(wide[i : i + batch], SLOTS + 1)
+        x = shares(model.class_logits(p, k), total[i : i + batch])
         for r in model.class_rows(p, k):
             _add_rows(out[0], r, x)
-    keys, n = np.unique(_member_key(prev, skip, slots // MEMBERS), return_counts=True)
     for i in range(0, len(keys), batch):
         p, k, c = _split_member(keys[i : i + batch])
         y = shares(model.member_logits(p, k, c), n[i : i + batch])
